@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kroutes.llm.textkit import Powers, blocks, mix
+from kroutes.llm.textkit import bounded_batches, Powers, blocks, mix
 
 SPECIAL = "<|endoftext|>"
 WINDOW, MASK = 24, 127  # a hit each 128 places on average
@@ -182,4 +182,5 @@ def round_trip_digests(docs: DataFrame, ranks_path: str) -> DataFrame:
                 back.append(hashlib.sha256(own.decode(ids).decode(errors="replace").encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(hashed, pa.string()), pa.array(back, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
+    bounded_batches(docs.sparkSession)
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

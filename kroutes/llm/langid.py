@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from kroutes.llm.textkit import blocks, gram_sums, grams
+from kroutes.llm.textkit import bounded_batches, blocks, gram_sums, grams
 
 BITS, DIM, SIZES, TRAIN_ROWS, UNKNOWN = 15, 16, (3, 4), 4000, "und"
 #: ASCII that is not a letter becomes a blank; bytes of non-ASCII characters stay.
@@ -135,6 +135,7 @@ def predict(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
             found = np.array([*model.langs, UNKNOWN], object)[np.where(letter, best, len(model.langs))]
             yield pa.RecordBatch.from_arrays([*batch.columns[2:], pa.array(found, pa.string()), pa.array(score), pa.array(~letter | (score < model.threshold))], [*names, "lang_pred", "score", "rejected"])
 
+    bounded_batches(docs.sparkSession)
     letter = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
     frame = docs.select(F.lower(F.coalesce("text", F.lit(""))).alias("folded"), letter.alias("letter"), *(F.col(f"`{c}`").alias(x) for c, x in zip(keep, names, strict=True)))
     schema = T.StructType([*frame.schema.fields[2:], T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("rejected", T.BooleanType())])

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kroutes.llm.textkit import blocks, mix, shingles
+from kroutes.llm.textkit import bounded_batches, blocks, mix, shingles
 from kroutes.plans.lineage import Scratch, small_enough
 
 BANDS, ROWS, THRESHOLD = 25, 5, 0.8
@@ -137,6 +137,7 @@ def _verify(threshold: float):
 
 def signed(docs: DataFrame) -> DataFrame:
     """(doc_id, shape, bare, bands, parts): the signature of every whole text."""
+    bounded_batches(docs.sparkSession)
     text = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text"))
     return text.mapInArrow(_sign, "doc_id long, shape long, bare boolean, bands array<bigint>, parts array<int>")
 

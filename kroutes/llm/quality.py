@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from kroutes.llm.textkit import blocks, gram_sums, grams
+from kroutes.llm.textkit import bounded_batches, blocks, gram_sums, grams
 
 BITS, SIZES, TRAIN_ROWS = 16, (1, 2, 3), 6000
 LABELLERS = ("symbols", "capitals", "bars", "repeats", "stops", "word_length", "length")
@@ -152,5 +152,6 @@ def quality_scores(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
             post = model.posterior(seen)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(post), pa.array(score), pa.array(score >= threshold)], ["doc_id", "posterior", "score", "kept"])
 
+    bounded_batches(docs.sparkSession)
     frame = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), votes(F.col("text")).alias("v"))
     return frame.mapInArrow(run, "doc_id long, posterior double, score double, kept boolean")

@@ -43,7 +43,22 @@ class Powers:
         return cls.up[:n], cls.down[:n]
 
 
-def blocks(column: pa.Array, most_bytes: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+BATCH_BYTES, BATCH_ROWS = 8 << 20, 2000
+
+
+def bounded_batches(spark) -> None:
+    """Keep the session's Arrow batches small: whole texts differ in length by orders of magnitude.
+
+    These are runtime settings; a session that already has smaller ones keeps them.
+    """
+    for name, most in (("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES), ("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)):
+        now = spark.conf.get(name, None)
+        digits = "".join(c for c in now or "" if c.isdigit())
+        if not digits or not 0 < int(digits) <= most:
+            spark.conf.set(name, str(most))
+
+
+def blocks(column: pa.Array, most_bytes: int = 1 << 19) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Cut a string column into runs of rows of about ``most_bytes``.
 
     Yields (first row, end row, bytes, offsets of the rows in those bytes).
