@@ -13,7 +13,9 @@ packed each. An empty table gives an empty result. A sequence is padded to
 
 from __future__ import annotations
 
+import json
 import re
+import struct
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -24,21 +26,53 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kroutes.llm.textkit import bounded_batches
+
 CAPACITY, END_ID, GROUP = 4096, 2, 8192
 #: Characters on which lower-casing, composition and the split pattern act on each word alone.
 PLAIN = re.compile("[\x00-\x7f\xc0-\xd6\xd8-\xf6\xf8-\xff]*")
 SPLIT = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\xdf-\xf6\xf8-\xff]+|[0-9]|[^ \t\n\x0b\x0c\ra-z0-9\xdf-\xf6\xf8-\xff]+")
 
 
+END_MARK = b"\xff"  # never part of UTF-8; stands for the vocabulary's end-of-word suffix
+SUFFIX = "</w>"
+
+
+def byte_alphabet() -> dict[str, int]:
+    """The printable stand-ins of byte-level vocabularies: visible Latin-1 stands for itself, others follow from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in set(shown)]
+    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
+
+
+def word_ranks(path: str) -> dict[bytes, int]:
+    """The vocabulary as byte ranks. A suffixed entry ends in END_MARK; merging a last byte with the mark comes first, as its ids precede all merges."""
+    with open(path, encoding="utf-8") as f:
+        vocabulary = json.load(f)["model"]["vocab"]
+    alphabet, ranks = byte_alphabet(), {}
+    for entry, number in vocabulary.items():
+        if not entry.startswith("<|"):
+            ends = entry.endswith(SUFFIX) and entry != SUFFIX
+            ranks[bytes(alphabet[c] for c in (entry[: -len(SUFFIX)] if ends else entry)) + END_MARK * ends] = number
+    ranks[END_MARK] = 1 << 20  # always merged away
+    return ranks
+
+
 class WordCoder:
-    """Ids of whole texts as little-endian bytes. Words are encoded once by the library and then looked up."""
+    """Ids of whole texts as little-endian bytes.
+
+    Each word is encoded once, over the vocabulary's byte ranks, and then looked up. Texts with characters
+    outside PLAIN, or with a special token's string, go through the library as a whole.
+    """
 
     def __init__(self, path: str, most_words: int = 400_000):
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
+        self.merge = tiktoken.Encoding("words", pat_str=".+", mergeable_ranks=word_ranks(path), special_tokens={})._core_bpe.encode_single_piece
         self.words: dict[str, bytes] = {}
         self.most_words = most_words
 
@@ -55,9 +89,10 @@ class WordCoder:
         except KeyError:
             if len(words) > self.most_words:
                 words.clear()
-            new = [w for w in set(pieces) if w not in words]
-            for w, e in zip(new, self.library.encode_batch(new, add_special_tokens=False), strict=True):
-                words[w] = np.array(e.ids, "<u4").tobytes()
+            for w in pieces:
+                if w not in words:
+                    ids = self.merge(w.encode() + END_MARK)
+                    words[w] = struct.pack(f"<{len(ids)}I", *ids)
             return b"".join(map(words.__getitem__, pieces))
 
 
@@ -109,6 +144,7 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = E
             columns = list(zip(*out, strict=True)) or [()] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "salt"])
 
+    bounded_batches(docs.sparkSession)
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, salt long")
 
 

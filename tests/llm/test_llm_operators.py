@@ -388,6 +388,14 @@ def test_packing(spark, rows):
     assert packing.pack(frame(spark, []), queries.tokenizer_file("word_bpe_49k.json")).count() == 0
 
 
+def test_word_coder_equals_the_library():
+    own, t = packing.coder(queries.tokenizer_file("word_bpe_49k.json")), library("word_bpe_49k.json")
+    rng = random.Random(4)
+    letters = "abcdefghijklmnopqrstuvwxyzABCéüñßÀÿ0123456789'.,!#&*()-_ \n\t"
+    texts = ["".join(rng.choice(letters) for _ in range(rng.randint(0, 60))) for _ in range(3000)]
+    assert [own.encode(x) for x in texts] == [np.array(e.ids, "<u4").tobytes() for e in t.encode_batch(texts, add_special_tokens=False)]
+
+
 def test_tournament_tree_is_first_fit():
     rng = np.random.default_rng(1)
     lengths = rng.integers(1, 4097, 300)
