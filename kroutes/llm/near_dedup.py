@@ -7,12 +7,14 @@ shingle that arrived first. A shingle stops as soon as its next arrival is
 later than all registers. Two texts agree in a register with the probability
 Jaccard similarity of their weighted shingles.
 
-Registers are hashed in bands. In every bucket of a band each member is
-compared with the bucket's leader (its least doc_id); members that are not
-alike stay, are parted by one more register, and get a new leader, until no
-bucket has two members. So a bucket of n members costs n comparisons a round
-and never n * n. A pair is a link if the exact Jaccard of its shingle sets is
-``threshold`` or more; classes are the connected components of the links.
+Registers are hashed in bands. In every bucket of a band each member is first
+compared with the bucket's leader (its least doc_id), which joins a group of
+copies in as many comparisons as it has members. Members unlike their leader
+stay. Their buckets are parted by further registers until they are small, and
+inside each part the signatures of members of different classes are compared
+(``ESTIMATE`` lies four deviations below the threshold); only pairs that pass are emitted. A pair is a
+link if the exact Jaccard of its shingle sets is ``threshold`` or more;
+classes are the connected components of the links.
 
 Texts with the same shingles are one node from the start. Null counts as empty;
 texts without words are alike only when identical. Repeated rows of one doc_id
@@ -25,6 +27,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -33,6 +36,7 @@ from kroutes.llm.textkit import bounded_batches, blocks, mix, shingles
 from kroutes.plans.lineage import Scratch, small_enough
 
 BANDS, ROWS, THRESHOLD = 25, 5, 0.8
+ESTIMATE, PART_ROWS = 0.65, 2048
 REGISTERS = BANDS * ROWS
 
 
@@ -93,11 +97,11 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             band = np.zeros((n, BANDS), np.uint64)
             for j in range(ROWS):
                 band = mix(band * np.uint64(3) + sig[:, j::ROWS] + np.uint64(j + 1))
-            part = mix(sig[:, :BANDS]).view(np.int64).astype(np.int32)
+            low = (mix(sig) >> np.uint64(56)).astype(np.uint8)
             lists = lambda x, t: pa.ListArray.from_arrays(pa.array(np.arange(0, n * BANDS + 1, BANDS), pa.int32()), pa.array(x.ravel(), t))
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0).slice(first, n), pa.array(sets.view(np.int64)), pa.array(bare), lists(band.view(np.int64), pa.int64()), lists(part, pa.int32())],
-                ["doc_id", "shape", "bare", "bands", "parts"],
+                [batch.column(0).slice(first, n), pa.array(sets.view(np.int64)), pa.array(bare), lists(band.view(np.int64), pa.int64()), pa.array([x.tobytes() for x in low], pa.binary())],
+                ["doc_id", "shape", "bare", "bands", "registers"],
             )
 
 
@@ -136,23 +140,22 @@ def _verify(threshold: float):
 
 
 def signed(docs: DataFrame) -> DataFrame:
-    """(doc_id, shape, bare, bands, parts): the signature of every whole text."""
+    """(doc_id, shape, bare, bands, registers): the signature of every whole text; a byte of each register."""
     bounded_batches(docs.sparkSession)
     text = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text"))
-    return text.mapInArrow(_sign, "doc_id long, shape long, bare boolean, bands array<bigint>, parts array<int>")
+    return text.mapInArrow(_sign, "doc_id long, shape long, bare boolean, bands array<bigint>, registers binary")
 
 
 def verified(docs: DataFrame, pairs: DataFrame, n_pairs: int, scratch: Scratch, threshold: float) -> DataFrame:
-    """(member, leader, alike) of node pairs, from whole texts."""
-    ids = scratch.keep(pairs.select(F.explode(F.array("member", "leader")).alias("doc_id")).distinct())
-    wanted = F.broadcast(ids) if small_enough(scratch.rows(ids), 16) else ids
+    """(member, leader, alike) of node pairs, from whole texts. Only texts of paired nodes are shuffled."""
+    ids = pairs.select(F.explode(F.array("member", "leader")).alias("doc_id")).distinct()
+    wanted = F.broadcast(ids) if small_enough(2 * n_pairs, 16) else ids
     texts = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text")).join(wanted, "doc_id", "left_semi")
-    texts = scratch.keep(texts.groupBy("doc_id").agg(F.first("text").alias("text")) if not docs_unique(docs, scratch) else texts)
+    texts = scratch.keep(texts if docs_unique(docs, scratch) else texts.groupBy("doc_id").agg(F.first("text").alias("text")))
     wide = pairs.join(texts.select(F.col("doc_id").alias("member"), F.col("text").alias("a")), "member")
     wide = wide.join(texts.select(F.col("doc_id").alias("leader"), F.col("text").alias("b")), "leader")
-    del n_pairs
     out = scratch.keep(wide.select("member", "leader", "a", "b").mapInArrow(_verify(threshold), "member long, leader long, alike boolean"))
-    scratch.drop(ids, texts)
+    scratch.drop(texts)
     return out
 
 
@@ -163,39 +166,61 @@ def docs_unique(docs: DataFrame, scratch: Scratch) -> bool:
     return scratch.unique_ids
 
 
+def _likely(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Pairs of different classes in one part whose registers agree often enough; compared in blocks."""
+    pdf = pdf.sort_values("node")
+    node, group = pdf["node"].to_numpy(), pdf["class"].to_numpy()
+    low = np.frombuffer(b"".join(pdf["registers"]), np.uint8).reshape(len(pdf), REGISTERS)
+    need = REGISTERS * (ESTIMATE + (1 - ESTIMATE) / 256)
+    found = []
+    for i in range(0, len(pdf), 32):
+        same = (low[i : i + 32, None, :] == low[None, :, :]).sum(2)
+        a, b = np.nonzero((same >= need) & (group[i : i + 32, None] != group[None, :]))
+        keep = a + i > b
+        found.append(np.stack([node[a[keep] + i], node[b[keep]]], 1))
+    pairs = np.concatenate(found) if found else np.zeros((0, 2), np.int64)
+    return pd.DataFrame({"member": pairs[:, 0], "leader": pairs[:, 1]})
+
+
 def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float = THRESHOLD) -> DataFrame:
-    """Verified links (member, leader) between nodes of different shingles, each once."""
-    rows = nodes.select(F.col("node"), F.posexplode("bands").alias("band", "key"), "parts")
-    rows = rows.select("node", "band", "key", F.get("parts", F.pmod(F.col("band") + 1, F.lit(BANDS))).alias("p1"), "parts")
-    counted = rows.groupBy("band", "key").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "key", "leader")
-    active = scratch.keep(rows.drop("p1").join(counted, ["band", "key"]))
-    known = found = None
-    turn = 0
-    while scratch.rows(active):
-        turn += 1
-        pairs = active.where("node <> leader").select(F.col("node").alias("member"), "leader").distinct()
-        if known is not None:
-            pairs = pairs.join(known, ["member", "leader"], "left_anti")
-        pairs = scratch.keep(pairs)
-        n = scratch.rows(pairs)
-        fresh = verified(docs, pairs, n, scratch, threshold) if n else None
-        scratch.drop(pairs)
-        if fresh is not None:
-            known = fresh if known is None else known.unionByName(fresh)
-        if known is None:
+    """Verified links (member, leader) between nodes of different shingles.
+
+    Nodes that the leaders' links already put in one class need no comparison with each other.
+    """
+    rows = nodes.select("node", F.posexplode("bands").alias("band", "key"))
+    heads = rows.groupBy("band", "key").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "key", "leader")
+    active = scratch.keep(rows.join(heads, ["band", "key"]).where("node <> leader"))
+    pairs = scratch.keep(active.select(F.col("node").alias("member"), "leader").distinct())
+    n = scratch.rows(pairs)
+    if not n:
+        return docs.sparkSession.createDataFrame([], "member long, leader long")
+    known = verified(docs, pairs, n, scratch, threshold)
+    label = components(known.where("alike"), scratch)
+    unlike = active.withColumnRenamed("node", "member").join(known.where("not alike"), ["member", "leader"], "left_semi").select(F.col("member").alias("node"), "band", "key")
+    rest = unlike.join(label, "node", "left").select("node", "band", "key", F.coalesce("class", "node").alias("class")).join(nodes.select("node", "registers"), "node")
+    parted, used = scratch.keep(rest), 0
+    scratch.drop(pairs, active)
+    while True:
+        sizes = scratch.keep(parted.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.min("class").alias("low"), F.max("class").alias("high")).where("low < high").select("band", "key", "n"))
+        if sizes.where(F.col("n") > PART_ROWS).isEmpty() or used >= REGISTERS - ROWS:
             break
-        left = active.where("node <> leader").withColumnRenamed("node", "member").join(known.where("not alike"), ["member", "leader"], "left_semi").withColumnRenamed("member", "node")
-        # those unlike their leader: parted by one more register, new leader
-        finer = left.withColumn("key", F.xxhash64("key", F.get("parts", F.pmod(F.col("band") + turn, F.lit(BANDS))))).drop("leader")
-        heads = finer.groupBy("band", "key").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "key", "leader")
-        following = scratch.keep(finer.join(heads, ["band", "key"]))
-        scratch.drop(active)
-        active = following
-        found = known
-    return (found if found is not None else docs.sparkSession.createDataFrame([], "member long, leader long, alike boolean")).where("alike").select("member", "leader")
-
-
-def components(nodes: DataFrame, edges: DataFrame, scratch: Scratch) -> DataFrame:
+        # parts over the bound take as many more registers as halve them down to an eighth of it
+        more = F.when(F.col("n") > PART_ROWS, F.ceil(F.log2(F.col("n") * 8 / PART_ROWS))).otherwise(0).cast("int")
+        next_bytes = F.substring(F.concat("registers", "registers"), F.pmod((F.col("band") + 1) * ROWS + used, F.lit(REGISTERS)).cast("int") + 1, more)
+        finer = parted.join(sizes, ["band", "key"]).withColumn("key", F.when(F.col("n") > PART_ROWS, F.xxhash64("key", next_bytes)).otherwise(F.col("key"))).drop("n")
+        used += 8
+        following = scratch.keep(finer)
+        scratch.drop(parted, sizes)
+        parted = following
+    likely = parted.join(sizes.drop("n"), ["band", "key"], "left_semi").groupBy("band", "key").applyInPandas(_likely, "member long, leader long")
+    pairs = scratch.keep(likely.distinct().join(known, ["member", "leader"], "left_anti"))
+    n = scratch.rows(pairs)
+    if n:
+        known = known.unionByName(verified(docs, pairs, n, scratch, threshold))
+    return known.where("alike").select("member", "leader")
+
+
+def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     """(node, class): the least node of each connected component, for nodes that have an edge."""
     both = scratch.keep(edges.select(F.col("member").alias("u"), F.col("leader").alias("v")).unionByName(edges.select(F.col("leader").alias("u"), F.col("member").alias("v"))).distinct())
     label = scratch.keep(both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("node"), F.least("u", "m").alias("class")))
@@ -220,9 +245,9 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     scratch = Scratch(docs.sparkSession, "near-dedup")
     made = scratch.keep(signed(docs))
     reps = scratch.keep(made.groupBy("shape").agg(F.min("doc_id").alias("node"), F.countDistinct("doc_id").alias("same")))
-    nodes = made.join(reps.select("shape", F.col("node").alias("doc_id")), ["shape", "doc_id"], "left_semi").where("not bare").select(F.col("doc_id").alias("node"), "bands", "parts")
+    nodes = made.join(reps.select("shape", F.col("node").alias("doc_id")), ["shape", "doc_id"], "left_semi").where("not bare").select(F.col("doc_id").alias("node"), "bands", "registers")
     edges = scratch.keep(links(docs, nodes, scratch, threshold).distinct())
-    classes = components(nodes, edges, scratch)
+    classes = components(edges, scratch)
     degree = edges.select(F.explode(F.array("member", "leader")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     per_shape = reps.join(classes.withColumnRenamed("class", "c"), "node", "left").join(degree, "node", "left")
     per_shape = scratch.keep(per_shape.select("shape", F.coalesce("c", "node").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), "same"))
