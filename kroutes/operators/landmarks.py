@@ -95,7 +95,7 @@ def build(g: Graph, count: int = COUNT, start: int | None = None, scratch: Scrat
     if start is None:
         edges = scratch.keep(g.edges.select("src", "dst", "w"))
         if 0 < scratch.rows(edges) <= most_edges:
-            table = scratch.keep(edges.groupBy(F.lit(0)).applyInPandas(lambda pdf: _pick_group(count, pdf), "node long, d array<bigint>"))
+            table = scratch.keep(edges.withColumn("graph", F.lit(0)).groupBy("graph").applyInPandas(lambda pdf: _pick_group(count, pdf), "node long, d array<bigint>"))
             own = table.select(F.posexplode("d").alias("pos", "dist"), "node").where("dist = 0")
             return own.groupBy("pos").agg(F.min("node").alias("node")), table
     chosen, found = pick(g, count, start, scratch)

@@ -108,7 +108,7 @@ def vectors(spark: SparkSession, sf_dir: str, near: int = 4) -> Graph:
 
 def handoffs(spark: SparkSession, sf_dir: str) -> Graph:
     """Users linked to the user of the next event; weight is the least gap in milliseconds. Directed, with zero weights."""
-    events = table(spark, sf_dir, "events").select("event_id", "ts", "user_id")
+    events = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id")
     order = Window.partitionBy(F.to_date("ts")).orderBy("ts", "event_id")
     seen = events.select(F.to_date("ts").alias("day"), "event_id", F.col("user_id").alias("src"), "ts", F.lead("user_id").over(order).alias("dst"), F.lead("ts").over(order).alias("next_ts"))
     inside = seen.where("dst is not null").select("src", "dst", (F.unix_millis("next_ts") - F.unix_millis("ts")).alias("w"))
