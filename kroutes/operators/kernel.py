@@ -446,7 +446,7 @@ METHODS: dict[str, Callable[..., tuple[list, Counter]]] = {
     "escalate_fore": lambda p, alpha: escalate_fore(p, alpha),
     "escalate_fore_nl": lambda p, alpha: escalate_fore(p, alpha, landmarks=False),
 }
-COUNTERS = ("searches", "probes_hit", "probes_miss", "floors", "nodes", "edges", "queued", "peak", "tree", "targets_inside", "tau_steps", "last_tau")
+COUNTERS = ("searches", "probes_hit", "probes_miss", "floors", "nodes", "edges", "queued", "peak", "tree", "targets_inside", "tau_steps", "last_tau", "micros")
 
 
 def adjacency(src: Iterable[int], dst: Iterable[int], w: Iterable[int]) -> tuple[Adjacency, Adjacency]:

@@ -13,6 +13,7 @@ set-at-a-time engine (``waves``), which keeps no query in one task.
 
 from __future__ import annotations
 
+import time
 from functools import partial
 
 import pandas as pd
@@ -39,8 +40,13 @@ def _solve_group(method: str, alpha: float, edges: pd.DataFrame, params: pd.Data
         table = {int(x["node"]): list(x["d"]) for x in p["lm"]}
     problem = kernel.Problem(out, into, [int(x) for x in p["starts"]], frozenset(int(x) for x in p["dest"]), int(p["k"]), table)
     routes, count = kernel.METHODS[method](problem, alpha)
-    rows = [(int(p["qid"]), i + 1, r[0], r[1], r[2][-1], list(r[2]), *[0] * len(kernel.COUNTERS)) for i, r in enumerate(routes)]
-    rows.append((int(p["qid"]), 0, None, None, None, [], *[int(count[c]) for c in kernel.COUNTERS]))
+    return _rows(int(p["qid"]), routes, count)
+
+
+def _rows(qid: int, routes: list, count) -> pd.DataFrame:
+    """Routes of a query by rank, and its counters as rank 0."""
+    rows = [(qid, i + 1, r[0], r[1], r[2][-1], list(r[2]), *[0] * len(kernel.COUNTERS)) for i, r in enumerate(routes)]
+    rows.append((qid, 0, None, None, None, [], *[int(count[c]) for c in kernel.COUNTERS]))
     return pd.DataFrame(rows, columns=["qid", "rank", "length", "hops", "dest", "path", *kernel.COUNTERS]).astype({"length": "Int64", "hops": "Int32", "dest": "Int64", "rank": "int32"})
 
 
@@ -52,6 +58,37 @@ def grouped(edges: DataFrame, params: DataFrame, method: str, alpha: float) -> D
     return edges.groupBy("qid").cogroup(params.groupBy("qid")).applyInPandas(lambda e, p: _solve_group(method, alpha, e, p) if len(p) else pd.DataFrame(columns=["qid", "rank", "length", "hops", "dest", "path", *kernel.COUNTERS]), RESULT)
 
 
+_SHARED: dict[int, tuple] = {}
+
+
+def shared(g_edges: DataFrame, params: DataFrame, method: str, alpha: float, lm: DataFrame | None, tasks: int) -> DataFrame:
+    """Run a kernel method on a whole small graph: the counted edge list is broadcast, each worker builds its adjacency once.
+
+    ``params``: qid, k, starts, dest. The caller has checked the size of the graph.
+    """
+    spark = g_edges.sparkSession
+    table = g_edges.select("src", "dst", "w").toPandas()
+    vectors = None if lm is None else lm.toPandas()
+    held = spark.sparkContext.broadcast((table["src"].to_numpy(), table["dst"].to_numpy(), table["w"].to_numpy(), None if vectors is None else (vectors["node"].tolist(), [list(x) for x in vectors["d"]])))
+
+    def run(frames):
+        key = id(held.value)
+        if key not in _SHARED:
+            _SHARED.clear()
+            src, dst, w, d = held.value
+            _SHARED[key] = (*kernel.adjacency(src.tolist(), dst.tolist(), w.tolist()), None if d is None else {v: [None if x is None or x != x else int(x) for x in row] for v, row in zip(*d, strict=True)})
+        out, into, table = _SHARED[key]
+        for frame in frames:
+            for p in frame.itertuples(index=False):
+                problem = kernel.Problem(out, into, [int(x) for x in p.starts], frozenset(int(x) for x in p.dest), int(p.k), table)
+                began = time.perf_counter()
+                routes, count = kernel.METHODS[method](problem, alpha)
+                count["micros"] = int((time.perf_counter() - began) * 1e6)
+                yield _rows(int(p.qid), routes, count)
+
+    return params.repartition(tasks).select("qid", "k", "starts", "dest").mapInPandas(run, RESULT)
+
+
 def _params(queries: DataFrame, nodes: DataFrame, starts: DataFrame, dest: DataFrame, lm: DataFrame | None) -> DataFrame:
     """One row a query; starts, targets and landmark vectors of its own subgraph only."""
     listed = lambda df, name: df.join(nodes, ["qid", "node"], "left_semi").groupBy("qid").agg(F.sort_array(F.collect_set("node")).alias(name))
@@ -67,8 +104,8 @@ def solve(g: Graph, queries: DataFrame, method: str = "escalate_fore", alpha: fl
 
     ``queries``: (qid, source, category, k) or (qid, source_category, category, k).
     ``lm``: landmark table (node, d), or None for zero floors. ``whole`` gives every
-    method the entire graph instead of the bounded subgraph; by default it does
-    so if the graph times the queries is below ``most_edges``, as one pass then does all.
+    method the entire graph instead of the bounded subgraph; the default for graphs
+    of at most ``most_edges``, whose counted edge list is broadcast once for all queries.
     """
     if method not in kernel.METHODS:
         raise ValueError(f"unknown method {method!r}; known: {', '.join(kernel.METHODS)}")
@@ -82,11 +119,11 @@ def solve(g: Graph, queries: DataFrame, method: str = "escalate_fore", alpha: fl
     size = scratch.rows(edges)
     if whole and size > most_edges:
         raise ValueError(f"the graph is over {most_edges} edges; whole=True is for small graphs")
-    if whole or (whole is None and size * max(1, scratch.rows(queries)) <= most_edges):
-        every = queries.select("qid").join(F.broadcast(known))
-        inside = scratch.keep(queries.select("qid").join(F.broadcast(edges)))
-        found = grouped(inside, _params(queries, every, starts, dest, use_lm), method, alpha)
-        return _only(scratch.keep(found), counters)
+    if whole or (whole is None and size <= most_edges):
+        listed = lambda df, name: df.join(known, "node", "left_semi").groupBy("qid").agg(F.sort_array(F.collect_set("node")).alias(name))
+        params = queries.select("qid", "k").join(listed(starts, "starts"), "qid").join(listed(dest, "dest"), "qid")
+        tasks = max(1, min(scratch.rows(queries), g.spark.sparkContext.defaultParallelism))
+        return _only(scratch.keep(shared(edges, params, method, alpha, use_lm, tasks)), counters)
 
     floor = no_floor
     if use_lm is not None:
