@@ -7,7 +7,7 @@ import heapq
 import math
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from kroutes.functions.expressions import pair_floor, sample_key
@@ -148,3 +148,23 @@ def bands(tree: DataFrame, groups: int = 5) -> DataFrame:
     a small ordered table, so no task sorts all nodes. Ties split by node within their distance.
     """
     return tree.withColumn("band", F.ntile(groups).over(Window.partitionBy("key").orderBy("dist", "node")))
+
+
+def two_sided(g: Graph, chosen: DataFrame, scratch: Scratch | None = None) -> DataFrame:
+    """(node, d, back): distances from and to the same landmarks, for graphs that are not symmetric."""
+    seeds = chosen.select(F.col("pos").cast("long").alias("key"), "node", F.lit(0).cast("long").alias("dist"))
+    count = chosen.count()
+    ahead = table_of(distances(g.edges, seeds, scratch=scratch).select("key", "node", "dist"), count)
+    back = table_of(distances(g.redges, seeds, scratch=scratch).select("key", "node", "dist"), count)
+    return ahead.join(back.withColumnRenamed("d", "back"), "node", "full_outer")
+
+
+def two_sided_floor(u: str, v: str) -> Column:
+    """Floor on the distance from row ``u`` to row ``v`` of two aliased two-sided tables."""
+    return F.greatest(pair_floor(F.col(f"{v}.d"), F.col(f"{u}.d")), pair_floor(F.col(f"{u}.back"), F.col(f"{v}.back")))
+
+
+def still_valid(old: DataFrame, new: DataFrame) -> bool:
+    """Whether a landmark table of the graph ``old`` still gives floors on ``new``: no edge appeared or became lighter."""
+    before = old.select("src", "dst", F.col("w").alias("was"))
+    return new.join(before, ["src", "dst"], "left").where("was is null or w < was").isEmpty()

@@ -146,3 +146,41 @@ def probe(slices: DataFrame, edges: DataFrame, dest: DataFrame, estimate: Estima
     hits = state.where("goal and not over").groupBy("qid", "sid").agg(F.min(route).cast(FOUND).alias("found"))
     cuts = state.where("over").select("qid", "sid", F.lit(True).alias("cut")).distinct()
     return slices.join(hits, ["qid", "sid"], "left").join(cuts, ["qid", "sid"], "left").withColumn("cut", F.coalesce("cut", F.lit(False)))
+
+
+def floor_naive(slices: DataFrame, estimate: Estimate = zero) -> DataFrame:
+    """Slices with ``floor`` from their tail alone: prefix length plus the tail's estimate (ablation)."""
+    tails = slices.withColumn("node", F.when(F.size("prefix") > 0, F.element_at("prefix", -1)))
+    return estimate(tails).withColumn("floor", prefix_length() + F.when(F.col("closed"), 0).otherwise(F.col("est"))).drop("node", "est")
+
+
+def floor_hops(slices: DataFrame, edges: DataFrame, estimate: Estimate, hops: int, dest: DataFrame) -> DataFrame:
+    """Slices with ``floor`` from looking ``hops`` edges out; a route that ends earlier counts with its length.
+
+    Tighter with every hop and never over the true length; the rows grow with the degree.
+    """
+    front = first_labels(slices.where(F.size("prefix") > 0), dest.limit(0)).join(slices.select("qid", "sid", F.size("prefix").alias("prefix_size"), "banned", "closed"), ["qid", "sid"])
+    goal = dest.select("qid", "node", F.lit(True).alias("at_goal"))
+    ended = None
+    for _ in range(hops):
+        here = front.join(goal, ["qid", "node"], "left")
+        stop = here.where(F.col("at_goal") & ~(F.col("closed") & (F.size("lab.path") == F.col("prefix_size")))).select("qid", "sid", F.col("lab.dist").alias("low"))
+        ended = stop if ended is None else ended.unionByName(stop)
+        front = extend(front, edges)
+    ahead = estimate(front.select("qid", "sid", "node", "lab.dist")).select("qid", "sid", (F.col("dist") + F.col("est")).alias("low"))
+    low = (ahead if ended is None else ahead.unionByName(ended)).groupBy("qid", "sid").agg(F.min("low").alias("floor"))
+    return slices.drop("floor").join(low, ["qid", "sid"])
+
+
+def holds(route: Column, size: Column) -> Column:
+    """Whether a route (array of nodes) lies in the slice of the current row."""
+    starts = F.slice(route, F.lit(1), size) == F.col("prefix")
+    onward = F.get(route, size)
+    return starts & F.when(onward.isNull(), ~F.col("closed")).otherwise(~F.array_contains("banned", onward))
+
+
+def check_partition(kids: DataFrame, routes: DataFrame) -> DataFrame:
+    """(qid, path, parts): in how many of the slices each route lies; 1 everywhere for a right division."""
+    both = routes.select("qid", "path").join(kids, "qid").where(holds(F.col("path"), F.size("prefix")))
+    counted = both.groupBy("qid", "path").agg(F.count(F.lit(1)).alias("parts"))
+    return routes.select("qid", "path").join(counted, ["qid", "path"], "left").fillna(0, ["parts"])

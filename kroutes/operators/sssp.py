@@ -51,6 +51,24 @@ def distances(edges: DataFrame, seeds: DataFrame, limit: int | None = None, limi
             return best.select("key", "node", "lab.dist", "lab.hops", "lab.parent")
 
 
+def guided(edges: DataFrame, starts: DataFrame, dest: DataFrame, floor: Floor = no_floor, first_cap: int = 1, scratch: Scratch | None = None) -> DataFrame:
+    """(qid, node, dist): the nearest target of each query by a goal-directed search; ties go to the least node.
+
+    Labels whose distance plus floor is over a cap wait; caps double until a target is settled.
+    """
+    from kroutes.operators import trees
+
+    grown = trees.forward(edges, starts, floor, scratch)
+    caps = grown.scratch.keep(starts.select("qid", F.lit(first_cap).cast("long").alias("cap")).distinct())
+    while True:
+        grown.grow(caps)
+        met = grown.settled(caps).join(dest, ["qid", "node"], "left_semi").groupBy("qid").agg(F.min(F.struct("dist", "node")).alias("m"))
+        state = grown.scratch.keep(caps.join(met, "qid", "left").join(grown.waiting().withColumn("more", F.lit(True)), "qid", "left"))
+        if state.where("m is null and more").isEmpty():
+            return state.where("m is not null").select("qid", "m.node", "m.dist")
+        caps = grown.scratch.keep(state.select("qid", F.when(F.col("m").isNull(), F.col("cap") * 2).otherwise(F.col("cap")).alias("cap")))
+
+
 def full_tree(redges: DataFrame, dest: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """(key, node, dist, hops, next): exact distance of every node to the nearest target of each key."""
     found = distances(redges, dest.select("key", "node", F.lit(0).cast("long").alias("dist")), scratch=scratch)

@@ -91,3 +91,24 @@ def latest_state(spark: SparkSession, sf_dir: str) -> DataFrame:
 def on_each_batch(edges: DataFrame, solve: Callable[[DataFrame, int], None], checkpoint: str):
     """Start a stream that hands every micro-batch of edges to the batch engine."""
     return edges.writeStream.foreachBatch(solve).option("checkpointLocation", checkpoint).start()
+
+
+def handoff_edges(batch: DataFrame) -> DataFrame:
+    """Edges between the users of consecutive events within one micro-batch of (event_id, ts, user_id)."""
+    from pyspark.sql import Window
+
+    order = Window.partitionBy(F.window("ts", "1 hour")).orderBy("ts", "event_id")
+    seen = batch.select(F.col("user_id").alias("src"), F.lead("user_id").over(order).alias("dst"), (F.unix_millis(F.lead("ts").over(order)) - F.unix_millis("ts")).alias("w"))
+    return seen.where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.min("w").alias("w"))
+
+
+def answers(events: DataFrame, queries: DataFrame, categories: DataFrame, checkpoint: str, sink: str):
+    """Answer a batch of queries on the graph of each micro-batch; answers are appended with the batch number."""
+    from kroutes.operators.graph import build_graph
+    from kroutes.operators.solver import solve
+
+    def answer(batch: DataFrame, number: int) -> None:
+        g = build_graph(handoff_edges(batch), categories)
+        solve(g, queries, "escalate_fore").withColumn("batch", F.lit(number)).write.mode("append").parquet(sink)
+
+    return events.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
