@@ -12,7 +12,8 @@ compared with the bucket's leader (its least doc_id), which joins a group of
 copies in as many comparisons as it has members. Members unlike their leader
 stay. Their buckets are parted by further registers until they are small, and
 inside each part the signatures of members of different classes are compared
-(``ESTIMATE`` lies four deviations below the threshold); only pairs that pass are emitted. A pair is a
+(``ESTIMATE`` lies four deviations below the threshold) and likely pairs are
+verified there; a part emits no more links than join its classes. A pair is a
 link if the exact Jaccard of its shingle sets is ``threshold`` or more;
 classes are the connected components of the links.
 
@@ -166,20 +167,51 @@ def docs_unique(docs: DataFrame, scratch: Scratch) -> bool:
     return scratch.unique_ids
 
 
-def _likely(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Pairs of different classes in one part whose registers agree often enough; compared in blocks."""
-    pdf = pdf.sort_values("node")
-    node, group = pdf["node"].to_numpy(), pdf["class"].to_numpy()
-    low = np.frombuffer(b"".join(pdf["registers"]), np.uint8).reshape(len(pdf), REGISTERS)
-    need = REGISTERS * (ESTIMATE + (1 - ESTIMATE) / 256)
-    found = []
-    for i in range(0, len(pdf), 32):
-        same = (low[i : i + 32, None, :] == low[None, :, :]).sum(2)
-        a, b = np.nonzero((same >= need) & (group[i : i + 32, None] != group[None, :]))
-        keep = a + i > b
-        found.append(np.stack([node[a[keep] + i], node[b[keep]]], 1))
-    pairs = np.concatenate(found) if found else np.zeros((0, 2), np.int64)
-    return pd.DataFrame({"member": pairs[:, 0], "leader": pairs[:, 1]})
+def _shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for first, end, data, offsets in blocks(batch.column(1)):
+            row, h, _ = weighted(data, offsets)
+            cut = np.searchsorted(row, np.arange(end - first + 1))
+            sets = [h[i:j].tobytes() for i, j in zip(cut, cut[1:], strict=False)]
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), pa.array(sets, pa.binary())], ["node", "shingles"])
+
+
+def _links_inside(threshold: float):
+    """Links of one part that join different classes: likely pairs by falling agreement, verified exactly, no more than join the classes."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("node")
+        node, (_, group) = pdf["node"].to_numpy(), np.unique(pdf["class"].to_numpy(), return_inverse=True)
+        low = np.frombuffer(b"".join(pdf["registers"]), np.uint8).reshape(len(pdf), REGISTERS)
+        need = REGISTERS * (ESTIMATE + (1 - ESTIMATE) / 256)
+        likely = []
+        for i in range(0, len(pdf), 32):
+            same = (low[i : i + 32, None, :] == low[None, :, :]).sum(2)
+            a, b = np.nonzero((same >= need) & (group[i : i + 32, None] != group[None, :]))
+            keep = a + i > b
+            likely.append(np.stack([same[a[keep], b[keep]], a[keep] + i, b[keep]], 1))
+        pairs = np.concatenate(likely)
+        pairs = pairs[np.argsort(-pairs[:, 0], kind="stable")]
+        parent = list(range(int(group.max()) + 1))
+
+        def root(x: int) -> int:
+            while parent[x] != x:
+                parent[x] = parent[parent[x]]
+                x = parent[x]
+            return x
+
+        sets = [np.frombuffer(x, np.uint64) for x in pdf["shingles"]]
+        out = []
+        for _, a, b in pairs.tolist():
+            x, y = root(group[a]), root(group[b])
+            if x != y:
+                both = len(np.intersect1d(sets[a], sets[b], assume_unique=True))
+                if both >= threshold * (len(sets[a]) + len(sets[b]) - both):
+                    parent[x] = y
+                    out.append((node[a], node[b]))
+        return pd.DataFrame(out, columns=["member", "leader"], dtype="int64")
+
+    return run
 
 
 def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float = THRESHOLD) -> DataFrame:
@@ -212,12 +244,17 @@ def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float
         following = scratch.keep(finer)
         scratch.drop(parted, sizes)
         parted = following
-    likely = parted.join(sizes.drop("n"), ["band", "key"], "left_semi").groupBy("band", "key").applyInPandas(_likely, "member long, leader long")
-    pairs = scratch.keep(likely.distinct().join(known, ["member", "leader"], "left_anti"))
-    n = scratch.rows(pairs)
-    if n:
-        known = known.unionByName(verified(docs, pairs, n, scratch, threshold))
-    return known.where("alike").select("member", "leader")
+    due = parted.join(sizes.drop("n"), ["band", "key"], "left_semi")
+    ids = scratch.keep(due.select(F.col("node").alias("doc_id")).distinct())
+    n = scratch.rows(ids)
+    found = known.where("alike").select("member", "leader")
+    if not n:
+        return found
+    texts = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text")).join(F.broadcast(ids) if small_enough(n, 16) else ids, "doc_id", "left_semi")
+    texts = texts if docs_unique(docs, scratch) else texts.groupBy("doc_id").agg(F.first("text").alias("text"))
+    sets = scratch.keep(texts.mapInArrow(_shingle_sets, "node long, shingles binary"))
+    inside = due.join(sets, "node").groupBy("band", "key").applyInPandas(_links_inside(threshold), "member long, leader long")
+    return found.unionByName(scratch.keep(inside.distinct()))
 
 
 def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
@@ -240,7 +277,7 @@ def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """One row per row of docs: doc_id, class_id (least doc_id of its class), n_links, class_size, kept.
 
-    ``n_links`` counts the verified links of the document's shingle set to other sets.
+    ``n_links`` counts the verified links that were needed to join the document's shingle set to others.
     """
     scratch = Scratch(docs.sparkSession, "near-dedup")
     made = scratch.keep(signed(docs))
