@@ -330,13 +330,13 @@ def best_first(run: Run, floor: Callable[[Run, Slice], float], alpha: float | No
                 put(max(key, hit[0]), hit, s)
             continue
         base = max(key, heap[0][0]) if heap else INF
-        tau = max(math.ceil(alpha * base), base + 1) if base < INF else INF
+        tau = max(math.ceil(alpha * base), base + 1) if alpha * base < INF else INF
         if before:
             before(tau)
         run.count["tau_steps"] += 1
         hit, cut = search(run, s, tau)
         run.count["probes_hit" if hit else "probes_miss"] += 1
-        run.count["last_tau"] = max(run.count["last_tau"], int(tau)) if tau < INF else run.count["last_tau"]
+        run.count["last_tau"] = max(run.count["last_tau"], min(int(tau), 1 << 62)) if tau < INF else run.count["last_tau"]
         if hit is not None:
             put(max(key, hit[0]), hit, s)
         elif cut and tau < INF:
