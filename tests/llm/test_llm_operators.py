@@ -224,12 +224,12 @@ def test_bpe_equals_the_library(spark, rows):
 
 def test_bpe_reuses_and_repairs(rows):
     own = bpe.Codec(queries.tokenizer_file("byte_bpe_50k.tiktoken"))
-    passage = rows[0][1][:3000]
+    passage = " ".join(t for _, t in sorted(rows)[:30])[:20000]
     texts = pa.array([f"{i} start {passage} end {i}" for i in range(20)])
     ids = [x for _, x in own.encode(texts)]
     assert ids == [own.plain(t) for t in texts.to_pylist()]
     assert own.reused_chars > 10 * own.encoded_chars
-    assert own.join(["ab", "cd ", " ef"]) == own.plain("abcd  ef") and own.repairs == 2
+    assert own.join(["hel", "lo wor", "ld"]) == own.plain("hello world") and own.repairs == 2
 
 
 def test_bpe_general_forms(spark):
