@@ -9,8 +9,10 @@ Jaccard similarity of their weighted shingles.
 
 Registers are hashed in bands. In every bucket of a band each member is first
 compared with the bucket's leader (its least doc_id), which joins a group of
-copies in as many comparisons as it has members. Members unlike their leader
-stay. Their buckets are parted by further registers until they are small, and
+copies in as many comparisons as it has members. Buckets whose members then
+lie in more than one class stay whole, leaders and joined members included,
+since a member unlike the leader may be like another one. They are parted by
+further registers until they are small, and
 inside each part the signatures of members of different classes are compared
 (``ESTIMATE`` lies four deviations below the threshold) and likely pairs are
 verified there; a part emits no more links than join its classes. A pair is a
@@ -221,17 +223,18 @@ def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float
     """
     rows = nodes.select("node", F.posexplode("bands").alias("band", "key"))
     heads = rows.groupBy("band", "key").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "key", "leader")
-    active = scratch.keep(rows.join(heads, ["band", "key"]).where("node <> leader"))
-    pairs = scratch.keep(active.select(F.col("node").alias("member"), "leader").distinct())
+    active = scratch.keep(rows.join(heads, ["band", "key"]))
+    pairs = scratch.keep(active.where("node <> leader").select(F.col("node").alias("member"), "leader").distinct())
     n = scratch.rows(pairs)
     if not n:
         return docs.sparkSession.createDataFrame([], "member long, leader long")
     known = verified(docs, pairs, n, scratch, threshold)
     label = components(known.where("alike"), scratch)
-    unlike = active.withColumnRenamed("node", "member").join(known.where("not alike"), ["member", "leader"], "left_semi").select(F.col("member").alias("node"), "band", "key")
-    rest = unlike.join(label, "node", "left").select("node", "band", "key", F.coalesce("class", "node").alias("class")).join(nodes.select("node", "registers"), "node")
+    classed = scratch.keep(active.join(label, "node", "left").select("node", "band", "key", F.coalesce("class", "node").alias("class")))
+    mixed = classed.groupBy("band", "key").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low < high").select("band", "key")
+    rest = classed.join(mixed, ["band", "key"], "left_semi").join(nodes.select("node", "registers"), "node")
     parted, used = scratch.keep(rest), 0
-    scratch.drop(pairs, active)
+    scratch.drop(pairs, active, classed)
     while True:
         sizes = scratch.keep(parted.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.min("class").alias("low"), F.max("class").alias("high")).where("low < high").select("band", "key", "n"))
         if sizes.where(F.col("n") > PART_ROWS).isEmpty() or used >= REGISTERS - ROWS:

@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 from kroutes.llm import bpe, chat, exact_dedup, fingerprints, langid, near_dedup, packing, pii, quality, queries, textkit, url_filters
+from kroutes.plans.lineage import Scratch
 from pyspark.sql import functions as F
 
 SF = "/root/testdata/sf0.001"
@@ -175,6 +176,15 @@ def test_near_dedup_matches_brute_force(spark, rows):
     assert kept == {r["class_id"] for r in got.values()}
 
 
+def test_a_joined_member_still_meets_members_unlike_its_leader(spark):
+    words = [f"w{i}" for i in range(124)]
+    docs = frame(spark, [" ".join(words[10 * i : 10 * i + 104]) for i in range(3)])  # 0 ~ 1 and 1 ~ 2 at 0.818, 0 and 2 at 0.667
+    alone = [(F.col("doc_id") * 100 + b).cast("long") for b in range(1, near_dedup.BANDS)]
+    nodes = near_dedup.signed(docs).select(F.col("doc_id").alias("node"), F.array(F.lit(-1).cast("long"), *alone).alias("bands"), "registers")
+    found = {tuple(sorted(r)) for r in near_dedup.links(docs, nodes, Scratch(spark, "one-bucket")).collect()}
+    assert found == {(0, 1), (1, 2)}
+
+
 def test_near_dedup_edges(spark):
     assert near_dedup.near_duplicates(frame(spark, [])).count() == 0
     assert near_dedup.near_duplicates(frame(spark, ["one two three four five six"])).first()["class_id"] == 0
