@@ -1,11 +1,12 @@
 """Near-duplicate detection: ProbMinHash signatures, banding, exact verification.
 
-A shingle is five words (runs of letters and digits, lower-cased). Its weight
-in a text is ``1 + ln(count)``. Every shingle emits a Poisson process whose
-rate is its weight; each arrival falls on one register, which keeps the
-shingle that arrived first. A shingle stops as soon as its next arrival is
-later than all registers. Two texts agree in a register with the probability
-Jaccard similarity of their weighted shingles.
+A shingle is five words (runs of letters and digits, lower-cased). Every
+distinct shingle emits a Poisson process whose rate is its weight; each arrival
+falls on one register, which keeps the shingle that arrived first. A shingle
+stops as soon as its next arrival is later than all registers. Two texts agree
+in a register with the probability Jaccard similarity of their weighted
+shingles. All weights are 1 here, however often a text repeats a shingle, so
+that is the Jaccard of the shingle sets, by which links are verified too.
 
 Registers are hashed in bands. In every bucket of a band each member is first
 compared with the bucket's leader (its least doc_id), which joins a group of
@@ -88,8 +89,8 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         text = batch.column(1)
         for first, end, data, offsets in blocks(text):
             n = end - first
-            row, h, count = weighted(data, offsets)
-            sig = signatures(row, h, 1.0 + np.log(np.maximum(count, 1)), n)
+            row, h, _ = weighted(data, offsets)
+            sig = signatures(row, h, np.ones(len(h)), n)
             sets = np.zeros(n, np.uint64)
             np.add.at(sets, row, mix(h + np.uint64(77)))
             sets = mix(sets + np.bincount(row, minlength=n).astype(np.uint64))

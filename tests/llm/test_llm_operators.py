@@ -185,6 +185,24 @@ def test_a_joined_member_still_meets_members_unlike_its_leader(spark):
     assert found == {(0, 1), (1, 2)}
 
 
+def test_near_copies_with_repeated_lines_meet(spark):
+    rng = random.Random(5)
+    texts = []
+    for _ in range(40):
+        w = [f"v{rng.randrange(10**6)}" for _ in range(99)]
+        # 95 shingles, of which 27 lie in a line that the second text holds twenty times; set Jaccard 0.83
+        own = w[:94] + [f"v{rng.randrange(10**6)}" for _ in range(5)]
+        texts += [" ".join(w), " ".join(own + own[:31] * 20)]
+    sets = [shingle_set(t) for t in texts]
+    assert all(len(a & b) >= 0.8 * len(a | b) for a, b in zip(sets[::2], sets[1::2], strict=True))
+    sig = {r["doc_id"]: r for r in near_dedup.signed(frame(spark, texts)).collect()}
+    same = [np.mean([x == y for x, y in zip(sig[i]["registers"], sig[i + 1]["registers"], strict=True)]) for i in range(0, 80, 2)]
+    exact = [len(a & b) / len(a | b) for a, b in zip(sets[::2], sets[1::2], strict=True)]
+    assert abs(np.mean(same) - np.mean(exact)) < 0.03
+    got = {r["doc_id"]: r["class_id"] for r in near_dedup.near_duplicates(frame(spark, texts)).collect()}
+    assert [got[i] for i in range(80)] == classes_by_brute_force(texts)
+
+
 def test_near_dedup_edges(spark):
     assert near_dedup.near_duplicates(frame(spark, [])).count() == 0
     assert near_dedup.near_duplicates(frame(spark, ["one two three four five six"])).first()["class_id"] == 0
