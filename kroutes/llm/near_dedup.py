@@ -12,11 +12,13 @@ Registers are hashed in bands. In every bucket of a band each member is first
 compared with the bucket's leader (its least doc_id), which joins a group of
 copies in as many comparisons as it has members. Buckets whose members then
 lie in more than one class stay whole, leaders and joined members included,
-since a member unlike the leader may be like another one. They are parted by
-further registers until they are small, and
-inside each part the signatures of members of different classes are compared
-(``ESTIMATE`` lies four deviations below the threshold) and likely pairs are
-verified there; a part emits no more links than join its classes. A pair is a
+since a member unlike the leader may be like another one. The signatures of
+members of different classes are compared (``ESTIMATE`` lies four deviations
+below the threshold) and likely pairs are verified; no more links are emitted
+than join the classes. A bucket of more than ``PART_ROWS`` rows is first parted
+by further registers, which joins most of its classes cheaply; if it still has
+more than one, it is cut into blocks and all blocks are compared with each
+other, so that no pair of different classes is left out. A pair is a
 link if the exact Jaccard of its shingle sets is ``threshold`` or more;
 classes are the connected components of the links.
 
@@ -179,44 +181,139 @@ def _shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, end - first), pa.array(sets, pa.binary())], ["node", "shingles"])
 
 
+def _likely(low: np.ndarray, group: np.ndarray, half: np.ndarray | None = None) -> np.ndarray:
+    """(agreeing registers, a, b) of the likely pairs of different groups, and of different halves if given."""
+    need = REGISTERS * (ESTIMATE + (1 - ESTIMATE) / 256)
+    first, second = (np.arange(len(low)),) * 2 if half is None else (np.flatnonzero(half == 0), np.flatnonzero(half == 1))
+    likely = [np.zeros((0, 3), np.int64)]
+    for i in range(0, len(first), 32):
+        at = first[i : i + 32]
+        same = (low[at][:, None, :] == low[second][None, :, :]).sum(2)
+        a, b = np.nonzero((same >= need) & (group[at][:, None] != group[second][None, :]))
+        keep = at[a] > second[b] if half is None else np.ones(len(a), bool)
+        likely.append(np.stack([same[a[keep], b[keep]], at[a[keep]], second[b[keep]]], 1))
+    return np.concatenate(likely)
+
+
+def _joining(pairs: np.ndarray, group: np.ndarray, sets: list[np.ndarray], threshold: float) -> list[tuple[int, int]]:
+    """Verified pairs by falling agreement, no more than join the groups."""
+    pairs = pairs[np.argsort(-pairs[:, 0], kind="stable")]
+    parent = list(range(int(group.max()) + 1))
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    out = []
+    for _, a, b in pairs.tolist():
+        x, y = root(group[a]), root(group[b])
+        if x != y:
+            both = len(np.intersect1d(sets[a], sets[b], assume_unique=True))
+            if both >= threshold * (len(sets[a]) + len(sets[b]) - both):
+                parent[x] = y
+                out.append((a, b))
+    return out
+
+
+def _registers(pdf: pd.DataFrame) -> np.ndarray:
+    return np.frombuffer(b"".join(pdf["registers"]), np.uint8).reshape(len(pdf), REGISTERS)
+
+
 def _links_inside(threshold: float):
-    """Links of one part that join different classes: likely pairs by falling agreement, verified exactly, no more than join the classes."""
+    """Links of one part that join different classes."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("node")
         node, (_, group) = pdf["node"].to_numpy(), np.unique(pdf["class"].to_numpy(), return_inverse=True)
-        low = np.frombuffer(b"".join(pdf["registers"]), np.uint8).reshape(len(pdf), REGISTERS)
-        need = REGISTERS * (ESTIMATE + (1 - ESTIMATE) / 256)
-        likely = []
-        for i in range(0, len(pdf), 32):
-            same = (low[i : i + 32, None, :] == low[None, :, :]).sum(2)
-            a, b = np.nonzero((same >= need) & (group[i : i + 32, None] != group[None, :]))
-            keep = a + i > b
-            likely.append(np.stack([same[a[keep], b[keep]], a[keep] + i, b[keep]], 1))
-        pairs = np.concatenate(likely)
-        pairs = pairs[np.argsort(-pairs[:, 0], kind="stable")]
-        parent = list(range(int(group.max()) + 1))
-
-        def root(x: int) -> int:
-            while parent[x] != x:
-                parent[x] = parent[parent[x]]
-                x = parent[x]
-            return x
-
         sets = [np.frombuffer(x, np.uint64) for x in pdf["shingles"]]
-        out = []
-        for _, a, b in pairs.tolist():
-            x, y = root(group[a]), root(group[b])
-            if x != y:
-                both = len(np.intersect1d(sets[a], sets[b], assume_unique=True))
-                if both >= threshold * (len(sets[a]) + len(sets[b]) - both):
-                    parent[x] = y
-                    out.append((node[a], node[b]))
+        out = [(node[a], node[b]) for a, b in _joining(_likely(_registers(pdf), group), group, sets, threshold)]
         return pd.DataFrame(out, columns=["member", "leader"], dtype="int64")
 
     return run
 
 
+def _likely_in_cell(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Likely pairs of different classes of one cell: between its two blocks, or inside its only one."""
+    group, sides = pdf["class"].to_numpy(), pdf["side"].to_numpy()
+    found = _likely(_registers(pdf), group, None if (sides == 2).all() else sides)
+    node = pdf["node"].to_numpy()
+    a, b = found[:, 1], found[:, 2]
+    return pd.DataFrame({"cell": pdf["cell"].iloc[0], "same": found[:, 0], "member": node[a], "leader": node[b], "c": group[a], "d": group[b]})
+
+
+def _links_of_cell(threshold: float):
+    """Links among the likely pairs of one cell that join different classes."""
+
+    def run(pairs: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
+        if not len(pairs):
+            return pd.DataFrame([], columns=["member", "leader"], dtype="int64")
+        node = held["node"].to_numpy()
+        order = np.argsort(node)
+        at = [order[np.searchsorted(node, pairs[x].to_numpy(), sorter=order)] for x in ("member", "leader")]
+        group = np.zeros(len(node), np.int64)
+        for x, c in zip(at, ("c", "d"), strict=True):
+            group[x] = pairs[c].to_numpy()
+        _, group = np.unique(group, return_inverse=True)
+        sets = [np.frombuffer(x, np.uint64) for x in held["shingles"]]
+        out = _joining(np.stack([pairs["same"].to_numpy(), *at], 1), group, sets, threshold)
+        return pd.DataFrame([(node[a], node[b]) for a, b in out], columns=["member", "leader"], dtype="int64")
+
+    return run
+
+
+def _shingles_of(docs: DataFrame, ids: DataFrame, n: int, scratch: Scratch) -> DataFrame:
+    """(node, shingles) of the n nodes of ids."""
+    texts = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text")).join(F.broadcast(ids) if small_enough(n, 16) else ids, "doc_id", "left_semi")
+    texts = texts if docs_unique(docs, scratch) else texts.groupBy("doc_id").agg(F.first("text").alias("text"))
+    return scratch.keep(texts.mapInArrow(_shingle_sets, "node long, shingles binary"))
+
+
+def _links_across(docs: DataFrame, wide: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float) -> DataFrame | None:
+    """Links that join the classes of buckets of any size; wide has (band, key, node, class).
+
+    A class of more than half a block is dealt over blocks of its own, the others
+    of a bucket share blocks, and every two blocks make a cell, but for those of
+    one class. So work falls with the pairs that are of one class already.
+    """
+    most = max(1, PART_ROWS // 2)
+    blocks_of = lambda n: F.ceil(F.col(n) / most)
+    sizes = wide.groupBy("band", "key", "class").agg(F.count(F.lit(1)).alias("n"))
+    sizes = sizes.withColumn("own", F.when(F.col("n") * 2 > most, F.col("class")))
+    sums = scratch.keep(sizes.groupBy("band", "key", "own").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("classes")))
+    mixed = sums.groupBy("band", "key").agg(F.sum("classes").alias("k")).where("k > 1").select("band", "key")
+    sums = scratch.keep(sums.join(mixed, ["band", "key"], "left_semi").select("band", "key", "own", "classes", blocks_of("n").alias("parts")))
+    if not scratch.rows(sums):
+        return None
+    block = sums.select("band", "key", "own", "classes", F.explode(F.sequence(F.lit(1), F.col("parts").cast("int"))).alias("part"))
+    block = scratch.keep(block.select("band", "key", F.coalesce("own", F.lit(-1)).alias("own"), F.col("own").isNull().alias("pool"), "classes", "part"))
+    name = lambda x: F.struct(f"{x}.pool", f"{x}.own", f"{x}.part")
+    two = block.alias("x").join(block.alias("y"), ["band", "key"])
+    apart = (name("x") < name("y")) & (F.col("x.pool") | F.col("y.pool") | (F.col("x.own") != F.col("y.own")))
+    alone = (name("x") == name("y")) & F.col("x.pool") & (F.col("x.classes") > 1)
+    cell = F.xxhash64("band", "key", name("x"), name("y"))
+    ends = F.when(alone, F.array(F.struct(F.lit(2).alias("side"), name("x").alias("block")))).otherwise(F.array(F.struct(F.lit(0).alias("side"), name("x").alias("block")), F.struct(F.lit(1).alias("side"), name("y").alias("block"))))
+    cells = two.where(apart | alone).select("band", "key", cell.alias("cell"), F.explode(ends).alias("end"))
+    cells = scratch.keep(cells.select("band", "key", "cell", "end.side", "end.block.pool", "end.block.own", "end.block.part"))
+    parts = sums.select("band", "key", F.coalesce("own", F.lit(-1)).alias("own"), F.col("own").isNull().alias("pool"), "parts")
+    big = sizes.where("own is not null").select("band", "key", "class", F.lit(True).alias("big"))
+    rows = wide.join(big, ["band", "key", "class"], "left").withColumn("pool", F.col("big").isNull()).withColumn("own", F.when(F.col("pool"), F.lit(-1)).otherwise(F.col("class")))
+    rows = rows.join(parts, ["band", "key", "own", "pool"]).withColumn("part", (F.pmod(F.xxhash64("node"), F.col("parts")) + 1).cast("int"))
+    dealt = rows.join(cells, ["band", "key", "own", "pool", "part"]).select("cell", "side", "node", "class").join(nodes.select("node", "registers"), "node")
+    likely = dealt.groupBy("cell").applyInPandas(_likely_in_cell, "cell long, same long, member long, leader long, c long, d long")
+    # a pair that meets in more than one cell is verified in one of them
+    one = F.struct(F.least("member", "leader"), F.greatest("member", "leader"))
+    likely = scratch.keep(likely.groupBy(one.alias("pair")).agg(F.min(F.struct("cell", "same", "member", "leader", "c", "d")).alias("p")).select("p.*"))
+    held = likely.select(F.col("cell").alias("place"), F.explode(F.array("member", "leader")).alias("node")).distinct()
+    ids = scratch.keep(held.select(F.col("node").alias("doc_id")).distinct())
+    n = scratch.rows(ids)
+    if not n:
+        return None
+    held = held.join(_shingles_of(docs, ids, n, scratch), "node")
+    return likely.groupBy("cell").cogroup(held.groupBy("place")).applyInPandas(_links_of_cell(threshold), "member long, leader long")
+
+
 def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float = THRESHOLD) -> DataFrame:
     """Verified links (member, leader) between nodes of different shingles.
 
@@ -235,6 +332,8 @@ def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float
     mixed = classed.groupBy("band", "key").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low < high").select("band", "key")
     rest = classed.join(mixed, ["band", "key"], "left_semi").join(nodes.select("node", "registers"), "node")
     parted, used = scratch.keep(rest), 0
+    large = parted.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > PART_ROWS)
+    wide = scratch.keep(parted.join(large, ["band", "key"], "left_semi").select("band", "key", "node"))
     scratch.drop(pairs, active, classed)
     while True:
         sizes = scratch.keep(parted.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.min("class").alias("low"), F.max("class").alias("high")).where("low < high").select("band", "key", "n"))
@@ -252,13 +351,16 @@ def links(docs: DataFrame, nodes: DataFrame, scratch: Scratch, threshold: float
     ids = scratch.keep(due.select(F.col("node").alias("doc_id")).distinct())
     n = scratch.rows(ids)
     found = known.where("alike").select("member", "leader")
-    if not n:
-        return found
-    texts = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text")).join(F.broadcast(ids) if small_enough(n, 16) else ids, "doc_id", "left_semi")
-    texts = texts if docs_unique(docs, scratch) else texts.groupBy("doc_id").agg(F.first("text").alias("text"))
-    sets = scratch.keep(texts.mapInArrow(_shingle_sets, "node long, shingles binary"))
-    inside = due.join(sets, "node").groupBy("band", "key").applyInPandas(_links_inside(threshold), "member long, leader long")
-    return found.unionByName(scratch.keep(inside.distinct()))
+    if n:
+        inside = due.join(_shingles_of(docs, ids, n, scratch), "node").groupBy("band", "key").applyInPandas(_links_inside(threshold), "member long, leader long")
+        found = found.unionByName(scratch.keep(inside.distinct()))
+    if scratch.rows(wide):
+        # what parting by registers has kept apart
+        label = components(found, scratch)
+        wide = scratch.keep(wide.join(label, "node", "left").select("band", "key", "node", F.coalesce("class", "node").alias("class")))
+        across = _links_across(docs, wide, nodes, scratch, threshold)
+        found = found if across is None else found.unionByName(scratch.keep(across.distinct()))
+    return found
 
 
 def components(edges: DataFrame, scratch: Scratch) -> DataFrame:

@@ -185,6 +185,23 @@ def test_a_joined_member_still_meets_members_unlike_its_leader(spark):
     assert found == {(0, 1), (1, 2)}
 
 
+def test_a_large_bucket_loses_no_pair(spark, monkeypatch):
+    monkeypatch.setattr(near_dedup, "PART_ROWS", 8)
+    rng = random.Random(9)
+    texts = []
+    for i in range(30):
+        w = [f"u{i}x{j}" for j in range(104)]
+        texts += [" ".join(w), " ".join([*w[rng.randrange(7, 11) :], *(f"z{i}x{j}" for j in range(2))])]
+    copies = [f"k{j}" for j in range(110)]
+    texts += [" ".join(copies[i % 7 : 100 + i % 7] + [f"e{i}"]) for i in range(25)]
+    docs = frame(spark, texts)
+    alone = [(F.col("doc_id") * 100 + b).cast("long") for b in range(1, near_dedup.BANDS)]
+    nodes = near_dedup.signed(docs).select(F.col("doc_id").alias("node"), F.array(F.lit(-1).cast("long"), *alone).alias("bands"), "registers")
+    found = near_dedup.components(near_dedup.links(docs, nodes, Scratch(spark, "large-bucket")), Scratch(spark, "large-bucket"))
+    label = {r["node"]: r["class"] for r in found.collect()}
+    assert [label.get(i, i) for i in range(len(texts))] == classes_by_brute_force(texts)
+
+
 def test_near_copies_with_repeated_lines_meet(spark):
     rng = random.Random(5)
     texts = []
