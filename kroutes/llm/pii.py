@@ -2,20 +2,23 @@
 
 Base spans are e-mail addresses, IPv4 addresses, card numbers (Luhn) and phone
 numbers. Each distinct base value is a protected entity. The corpus tells how
-strongly a nearby term reveals an entity: with ``joint`` documents that have
-the term near the entity, ``df`` documents that have the term, ``de`` that have
-the entity and N documents, the disclosure is the pointwise mutual information
-over the entity's information content,
+strongly a term (a word outside all base spans) reveals an entity: with
+``joint`` documents that have the term and the entity, ``df`` documents that
+have the term, ``de`` that have the entity and N documents, the chance of the
+entity given the term is estimated as (joint + de / N) / (df + 1), one document
+at the entity's own rate besides those seen. The disclosure is the pointwise
+mutual information over the entity's information content,
 
-    log(joint * N / (df * de)) / log(N / de),
+    log((joint * N / de + 1) / (df + 1)) / log(N / de).
 
-which is 1 if the term occurs only beside the entity. A term is disclosing
-if that is ``DISCLOSURE`` or more and at least ``SUPPORT`` different texts show
-it. It is then generalised to its first three letters, unless these disclose
-as much, in which case it is removed. Statistics cover all documents.
+A term is disclosing if that is ``DISCLOSURE`` or more, however few texts hold
+the entity. It is then generalised to its first three letters, unless these
+disclose as much, in which case it is removed, at every place in every text, for
+it tells of the entity where the entity is absent, too. Statistics cover all
+documents and whole texts.
 
 Null counts as empty. Positions are code points, ends exclusive. Repeated rows
-get the same spans. Texts without base spans are not touched, nor shuffled.
+get the same spans.
 """
 
 from __future__ import annotations
@@ -35,7 +38,8 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 GATES = {"email": "@", "phone": "+"}
-CONTEXT, SUPPORT, DISCLOSURE, STEM = 120, 3, 0.8, 3
+DISCLOSURE, STEM = 0.8, 3
+WORD = r"\p{L}{3,}+"
 SPAN = "array<struct<start:int,ord:int,kind:string,end:int,value:string>>"
 
 
@@ -54,7 +58,7 @@ def _valid(kind: str, m: Column) -> Column:
     return F.lit(True)
 
 
-def located(text: Column, pattern: str) -> Column:
+def located(text: Column, pattern: str | Column) -> Column:
     """All matches of a pattern as (value, start), from the matches and the pieces between them."""
     start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<value:string,start:int>>").alias("found"))
 
@@ -66,7 +70,7 @@ def located(text: Column, pattern: str) -> Column:
         pairs = F.zip_with(matches, F.slice(F.split(text, pattern, -1), F.lit(1), F.size(matches)), lambda m, p: F.struct(m.alias("m"), p.alias("p")))
         return F.when(F.size(matches) > 0, F.aggregate(pairs, start, step)["found"]).otherwise(F.array().cast("array<struct<value:string,start:int>>"))
 
-    return let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), walk)
+    return let(F.regexp_extract_all(text, pattern if isinstance(pattern, Column) else F.lit(pattern), F.lit(0)), walk)
 
 
 def base_spans(text: Column) -> Column:
@@ -88,78 +92,106 @@ def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", text.alias("text"), F.xxhash64(text).alias("text_key"))
 
 
-def context_terms(hits: DataFrame) -> DataFrame:
-    """(doc_id, text_key, entity, term, start, end): words near each base span, outside all base spans."""
-    word = r"\p{L}{3,}"
-    each = hits.select("doc_id", "text_key", "text", "spans", F.explode("spans").alias("s"))
-    left = F.greatest(F.lit(0), F.col("s.start") - CONTEXT)
-    sides = F.array(
-        F.struct(left.alias("from"), F.substring(F.col("text"), left + 1, F.col("s.start") - left).alias("part")),
-        F.struct(F.col("s.end").alias("from"), F.substring(F.col("text"), F.col("s.end") + 1, F.lit(CONTEXT)).alias("part")),
-    )
-    parts = each.select("doc_id", "text_key", "spans", F.concat_ws(":", "s.kind", F.lower("s.value")).alias("entity"), F.explode(sides).alias("side"), F.length("text").alias("n"))
-    size = F.length("side.part")
-    words = parts.select("doc_id", "text_key", "spans", "entity", F.col("side.from").alias("from"), size.alias("size"), "n", F.explode(located(F.col("side.part"), word)).alias("w"))
-    at = F.col("from") + F.col("w.start")
-    end = at + F.length("w.value")
-    # a word cut by the edge of the window is not a word
-    whole = ((F.col("w.start") > 0) | (F.col("from") == 0)) & ((end < F.col("from") + F.col("size")) | (end == F.col("n")))
-    placed = words.where(whole).select("doc_id", "text_key", "spans", "entity", F.lower("w.value").alias("term"), at.alias("start"), end.alias("end"))
-    return placed.where(~F.exists("spans", lambda s: (s["start"] < F.col("end")) & (s["end"] > F.col("start")))).drop("spans")
+def masked(text: Column, spans: Column) -> Column:
+    """The text with blanks for its spans: places stay, and no word reaches into a span."""
+    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+
+    def step(acc: Column, s: Column) -> Column:
+        blank = F.repeat(F.lit(" "), F.greatest(s["end"] - F.greatest(acc["at"], s["start"]), F.lit(0)))
+        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], F.substring(text, acc["at"] + 1, s["start"] - acc["at"]), blank).alias("out"))
+
+    blanked = let(F.aggregate(spans, zero, step), lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
+    return F.when(F.size(spans) > 0, blanked).otherwise(text)
+
+
+def _forms(text: Column, spans: Column) -> Column:
+    """The distinct words outside the spans as written."""
+    return F.array_distinct(F.regexp_extract_all(masked(text, spans), F.lit(WORD), F.lit(0)))
 
 
 def _stem(term: Column) -> Column:
     return F.concat(F.substring(term, 1, STEM), F.lit("*"))
 
 
-def disclosing(docs: DataFrame, near: DataFrame, scratch: Scratch) -> DataFrame:
-    """(entity, term, removed): terms over the threshold, from counts over all documents."""
-    units = near.select("doc_id", "text_key", "entity", F.explode(F.array("term", _stem(F.col("term")))).alias("term"))
-    joint = units.groupBy("entity", "term", "text_key").agg(F.countDistinct("doc_id").alias("rows")).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("texts"), F.sum("rows").alias("joint"))
-    joint = scratch.keep(joint.where(F.col("texts") >= SUPPORT))
-    entity = near.select("entity", "doc_id", "text_key").distinct().groupBy("entity").agg(F.count(F.lit(1)).alias("de"))
-    terms = scratch.keep(joint.select("term").distinct())
-    if not scratch.rows(terms):
-        return joint.select("entity", "term", F.lit(True).alias("removed"))
-    wanted = F.broadcast(terms) if small_enough(scratch.rows(terms), 32) else terms
-    words = F.array_distinct(F.filter(F.split(F.lower(F.col("text")), r"[^\p{L}]+", -1), lambda w: F.length(w) >= 3))
-    each = docs.select(F.explode(let(words, lambda w: F.concat(w, F.array_distinct(F.transform(w, _stem))))).alias("term"))
-    df = each.join(wanted, "term", "left_semi").groupBy("term").agg(F.count(F.lit(1)).alias("df"))
-    n = F.lit(float(max(docs.count(), 2)))
-    scored = joint.join(df, "term").join(entity, "entity")
-    pmi = F.log(F.col("joint") * n / (F.greatest("df", "joint") * F.col("de")))
-    scored = scored.select("entity", "term", (F.when(F.col("de") < n, pmi / F.log(n / F.col("de"))).otherwise(F.lit(0.0)) >= DISCLOSURE).alias("over"))
-    scored = scratch.keep(scored.where("over").select("entity", "term"))
+def _words(docs: DataFrame, *keys: str) -> DataFrame:
+    """keys and term: the distinct lower-cased words and their stems of each text with ``spans``."""
+    lower = F.array_distinct(F.transform(_forms(F.col("text"), F.col("spans")), F.lower))
+    return docs.select(*keys, F.explode(let(lower, lambda w: F.concat(w, F.array_distinct(F.transform(w, _stem))))).alias("term"))
+
+
+def disclosing(keyed: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame] | None:
+    """(term, removed) of the terms over the threshold, and (term) of those too frequent for it; None without entities."""
+    spanned = keyed.withColumn("spans", base_spans(F.col("text")))
+    hits = spanned.where(F.size("spans") > 0).withColumn("entities", F.array_distinct(F.transform("spans", lambda s: F.concat_ws(":", s["kind"], F.lower(s["value"])))))
+    held = hits.groupBy("doc_id", "text_key").agg(*(F.first(c).alias(c) for c in ("text", "spans", "entities")))
+    held = scratch.keep(held)
+    if not scratch.rows(held):
+        return None
+    each = held.select("doc_id", "text_key", F.explode("entities").alias("entity"))
+    entity = scratch.keep(each.groupBy("entity").agg(F.count(F.lit(1)).alias("de")))
+    # entities that one text alone holds have the same counts: one stands for all of them
+    fact = F.struct("entity", "de")
+    own = each.join(entity, "entity").groupBy("doc_id", "text_key").agg(F.collect_list(F.when(F.col("de") > 1, fact)).alias("shared"), F.min(F.when(F.col("de") == 1, fact)).alias("single"))
+    own = own.select(F.col("doc_id").alias("_d"), F.col("text_key").alias("_k"), F.filter(F.array_append("shared", F.col("single")), lambda e: e.isNotNull()).alias("facts"))
+    n = float(max(keyed.count(), 2))
+    # joint is at most de, so a term of greater df cannot be over the threshold
+    most = lambda de: (n + 1) * F.pow(de / F.lit(n), F.lit(DISCLOSURE)) - 1 + 1e-6
+    bound = entity.where(F.col("de") < n).agg(F.max(most(F.col("de")))).first()[0] or 0.0
+    df = scratch.keep(_words(spanned).groupBy("term").agg(F.count(F.lit(1)).alias("df")))
+    common = scratch.keep(df.where(F.col("df") > max(bound, n / 100)).select("term"))
+    words = _words(held, "doc_id", "text_key").join(F.broadcast(common) if small_enough(scratch.rows(common), 32) else common, "term", "left_anti")
+    words = words.join(df.where(F.col("df") <= bound), "term")
+    owned = words.join(own, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_key") == F.col("_k"))).select("term", "df", F.explode("facts").alias("f"))
+    owned = owned.select("term", "df", "f.entity", "f.de").where((F.col("de") < n) & (F.col("df") <= most(F.col("de"))))
+    joint = owned.groupBy("entity", "term", "df", "de").agg(F.count(F.lit(1)).alias("joint"))
+    score = F.log((F.col("joint") * n / F.col("de") + 1) / (F.col("df") + 1)) / F.log(n / F.col("de"))
+    scored = scratch.keep(joint.where(score >= DISCLOSURE).select("entity", "term"))
     stems = scored.where(F.col("term").endswith("*")).select(F.col("entity").alias("e"), F.col("term").alias("stem"))
     plain = scored.where(~F.col("term").endswith("*"))
     out = plain.join(stems, (plain["entity"] == stems["e"]) & (_stem(plain["term"]) == stems["stem"]), "left")
-    return scratch.keep(out.select("entity", "term", F.col("stem").isNotNull().alias("removed")))
+    return scratch.keep(out.groupBy("term").agg(F.max(F.col("stem").isNotNull()).alias("removed"))), common
 
 
-def term_spans(docs: DataFrame, scratch: Scratch) -> DataFrame:
-    """(doc_id, text_key, terms): spans that the method adds, for the documents that have some."""
+def marked_forms(docs: DataFrame, scratch: Scratch) -> DataFrame | None:
+    """(doc_id, text_key, stemmed, removed): the words to generalise and to remove, as written, of each document that has some."""
     keyed = _keyed(docs)
-    hits = keyed.where(F.col("text").rlike("[@0-9]")).withColumn("spans", base_spans(F.col("text"))).where(F.size("spans") > 0)
-    near = scratch.keep(context_terms(hits))
-    marked = disclosing(keyed, near, scratch)
-    found = near.join(marked, ["entity", "term"])
-    span = F.struct("start", F.lit(len(KINDS)).alias("ord"), F.lit("term").alias("kind"), "end", F.when(F.col("removed"), F.lit("")).otherwise(_stem(F.col("term"))).alias("value"))
-    each = found.groupBy("doc_id", "text_key", "start", "end").agg(F.min("removed").alias("kept_stem"), F.max("removed").alias("removed"), F.first("term").alias("term"))
-    return scratch.keep(each.groupBy("doc_id", "text_key").agg(F.array_sort(F.collect_list(span)).cast(SPAN).alias("terms")))
-
-
-def _joined(rows: DataFrame, terms: DataFrame, n: int) -> DataFrame:
-    side = terms.select(F.col("doc_id").alias("_d"), F.col("text_key").alias("_k"), "terms")
+    terms = disclosing(keyed, scratch)
+    if terms is None or not scratch.rows(terms[0]):
+        return None
+    marked, common = terms
+    forms = keyed.select("doc_id", "text_key", F.explode(_forms(F.col("text"), base_spans(F.col("text")))).alias("form")).withColumn("term", F.lower("form"))
+    if small_enough(scratch.rows(marked), 32):
+        found = forms.join(F.broadcast(marked), "term")
+    else:
+        found = forms.join(F.broadcast(common) if small_enough(scratch.rows(common), 32) else common, "term", "left_anti").join(marked, "term")
+    split = [F.collect_set(F.when(F.col("removed") == F.lit(x), F.col("form"))).alias(name) for name, x in (("stemmed", False), ("removed", True))]
+    return scratch.keep(found.groupBy("doc_id", "text_key").agg(*split))
+
+
+def term_spans(text: Column, base: Column) -> Column:
+    """Spans of the words in the columns ``stemmed`` and ``removed``; null if these are null."""
+    pattern = F.concat(F.lit(r"(?<!\p{L})(?:"), F.array_join(F.concat("stemmed", "removed"), "|"), F.lit(r")(?!\p{L})"))
+    value = lambda m: F.when(F.array_contains("removed", m["value"]), F.lit("")).otherwise(_stem(F.lower(m["value"])))
+    span = lambda m: F.struct(m["start"].alias("start"), F.lit(len(KINDS)).alias("ord"), F.lit("term").alias("kind"), (m["start"] + F.length(m["value"])).alias("end"), value(m).alias("value"))
+    return F.when(F.col("removed").isNotNull(), F.transform(located(masked(text, base), pattern), span).cast(SPAN))
+
+
+def _with_spans(rows: DataFrame, forms: DataFrame | None, n: int) -> DataFrame:
+    """rows, which have text and text_key, with base and terms (null if none)."""
+    rows = rows.withColumn("base", base_spans(F.col("text")))
+    if forms is None:
+        return rows.withColumn("terms", F.lit(None).cast(SPAN))
+    side = forms.select(F.col("doc_id").alias("_d"), F.col("text_key").alias("_k"), "stemmed", "removed")
     side = F.broadcast(side) if small_enough(n, 256) else side
-    return rows.join(side, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_key") == F.col("_k")), "left").drop("_d", "_k")
+    found = rows.join(side, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_key") == F.col("_k")), "left").drop("_d", "_k")
+    return found.withColumn("terms", term_spans(F.col("text"), F.col("base"))).drop("stemmed", "removed")
 
 
 def personal_spans(docs: DataFrame) -> DataFrame:
     """One row per row of docs: doc_id, base (spans), terms (added spans; null if none)."""
     scratch = Scratch(docs.sparkSession, "pii")
-    terms = term_spans(docs, scratch)
-    rows = _keyed(docs).select("doc_id", "text_key", base_spans(F.col("text")).alias("base"))
-    return _joined(rows, terms, scratch.rows(terms)).select("doc_id", "base", "terms")
+    forms = marked_forms(docs, scratch)
+    return _with_spans(_keyed(docs), forms, 0 if forms is None else scratch.rows(forms)).select("doc_id", "base", "terms")
 
 
 def written(spans: Column) -> Column:
@@ -180,19 +212,16 @@ def sanitised(text: Column, spans: Column) -> Column:
 
 def sanitise(docs: DataFrame) -> DataFrame:
     """Docs with personal data replaced; other columns stay, null texts stay null."""
-    scratch = Scratch(docs.sparkSession, "pii")
-    terms = term_spans(docs, scratch)
-    text = F.coalesce("text", F.lit(""))
-    hit = F.col("text").rlike("[@0-9]")
-    rest = docs.where(~F.coalesce(hit, F.lit(False)))
-    if "terms" in docs.columns or "text_key" in docs.columns:
-        clash = {c: f"{c}__own" for c in ("terms", "text_key") if c in docs.columns}
+    used = ("base", "terms", "text_key", "stemmed", "removed", "_d", "_k")
+    if any(c in docs.columns for c in used):
+        clash = {c: f"{c}__own" for c in used if c in docs.columns}
         return sanitise(docs.withColumnsRenamed(clash)).withColumnsRenamed({v: k for k, v in clash.items()})
-    rows = docs.where(hit).withColumn("text_key", F.xxhash64(text))
-    found = _joined(rows, terms, scratch.rows(terms))
-    spans = F.array_sort(F.concat(base_spans(F.col("text")), F.coalesce("terms", F.array().cast(SPAN))))
-    clean = found.withColumn("text", let(spans, lambda s: F.when(F.size(s) > 0, sanitised(F.col("text"), s)).otherwise(F.col("text"))))
-    return rest.unionByName(clean.select(*docs.columns))
+    scratch = Scratch(docs.sparkSession, "pii")
+    forms = marked_forms(docs, scratch)
+    rows = docs.withColumn("text_key", F.xxhash64(F.coalesce("text", F.lit(""))))
+    found = _with_spans(rows, forms, 0 if forms is None else scratch.rows(forms))
+    spans = F.array_sort(F.concat("base", F.coalesce("terms", F.array().cast(SPAN))))
+    return found.withColumn("text", let(spans, lambda s: F.when(F.size(s) > 0, sanitised(F.col("text"), s)).otherwise(F.col("text")))).select(*docs.columns)
 
 
 def span_digests(docs: DataFrame) -> DataFrame:

@@ -349,6 +349,19 @@ def test_pii_terms_that_reveal_an_entity(spark):
     assert [texts[i] for i in range(60)] == filler
 
 
+def test_pii_one_text_is_enough_and_terms_go_everywhere(spark):
+    filler = [f"plain words of other topics number{chr(97 + i % 26)}" for i in range(60)]
+    far = "Quillfeather wrote plain words. " + "of other topics " * 30 + "from me@corp.example.com and quillfeather"
+    absent = "plain words of quillfeather and other topics"
+    table = frame(spark, [*filler * 6, far, absent])
+    texts = {r["doc_id"]: r["text"] for r in pii.sanitise(table).collect()}
+    assert "quillfeather" not in texts[360].lower() and "[EMAIL]" in texts[360] and "plain words" in texts[360]
+    assert "quillfeather" not in texts[361] and "plain words of " in texts[361]
+    assert [texts[i] for i in range(360)] == filler * 6
+    spans = {r["doc_id"]: r["spans"] for r in pii.span_digests(table).collect()}
+    assert "term:0:12" in spans[360].split(",") and "term:15:27" in spans[361].split(",")
+
+
 def test_pii_edges(spark):
     table = frame(spark, ODD).withColumn("terms", F.lit("own")).withColumn("text_key", F.lit(2))
     assert {r["doc_id"]: r["text"] for r in pii.sanitise(table).collect()} == dict(enumerate(ODD))
