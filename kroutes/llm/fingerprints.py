@@ -14,20 +14,17 @@ five words is one shingle. Work is linear in a text's length.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import math
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
+from kroutes.llm.arrays import let
 from kroutes.plans.lineage import Scratch, small_enough
 
 BINS, BIN_BITS, LOW_BITS, TRIES = 256, 8, 4, 8
-
-
-def let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """Evaluate ``value`` once and use it many times inside ``body``."""
-    return F.get(F.transform(F.array(value), body), F.lit(0))
+MOST_RANGES = 1 << 15  # cut points are one literal of at most 256 KB
 
 
 def shingle_hashes(text: Column, size: int = 5) -> Column:
@@ -92,25 +89,36 @@ def with_fingerprint(df: DataFrame, text: str = "text", out: str = "fingerprint"
     return df.withColumn(out, fingerprint(F.col(text)))
 
 
+def _range_of(value: Column, cuts: list[int]) -> Column:
+    """How many cut points are at most the value (-1 for null), in two steps of about the root of their number."""
+    if not cuts:
+        return F.when(value.isNull(), F.lit(-1)).otherwise(F.lit(0)).cast("long")
+    step = math.isqrt(len(cuts) - 1) + 1
+    literal = lambda x: F.from_json(F.lit(str(x)), "array<bigint>")
+    at_most = lambda x: F.size(F.filter(x, lambda c: c <= value))
+    within = lambda g: F.when(g == 0, F.lit(0)).otherwise((g - 1) * step + at_most(F.slice(literal(cuts), (g - 1) * step + 1, F.lit(step))))
+    return F.when(value.isNull(), F.lit(-1)).otherwise(let(at_most(literal(cuts[::step])), within)).cast("long")
+
+
 def edited_fingerprints(docs: DataFrame, rows_per_range: int = 2000) -> DataFrame:
     """Fingerprint every text and its edited text, which takes its second half from the next document.
 
     The next document is the one before it in id order; the one after the least
     id is the greatest. Documents are dealt by ranges of ids of about
-    ``rows_per_range``; each text is shuffled once, and only the first document
+    ``rows_per_range`` documents, cut at quantiles of the ids, so outlying ids or gaps do
+    not fill a range; each text is shuffled once, and only the first document
     of each range once more. Equal ids follow each other by text; a null id is least.
     """
     scratch = Scratch(docs.sparkSession, "fingerprints")
     base = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    low, high, n = base.agg(F.min("doc_id"), F.max("doc_id"), F.count(F.lit(1))).first()
-    low, high = (0, 0) if low is None else (low, high)
-    width = max(1, -(-(high - low + 1) * rows_per_range // max(n, 1)))
-    parts = max(1, (high - low) // width + 1)
-    part = F.coalesce(F.floor((F.col("doc_id") - low) / width), F.lit(-1)).cast("long")
+    n = base.count()
+    parts = max(1, min(-(-n // rows_per_range), MOST_RANGES))
+    cuts = base.agg(F.percentile_approx("doc_id", [i / parts for i in range(1, parts)], max(10_000, 4 * parts))).first()[0] if parts > 1 else None
+    part = _range_of(F.col("doc_id"), sorted(set(cuts or [])))
     base = base.withColumn("part", part)
     within = Window.partitionBy("part").orderBy(F.col("doc_id").desc_nulls_last(), F.col("text").desc())
     made = base.withColumn("fingerprint", fingerprint(F.col("text")))
-    seen = made.repartition(min(parts, 1 << 15), "part").withColumn("next", F.lead(F.struct("text", "fingerprint")).over(within))
+    seen = made.repartition(parts, "part").withColumn("next", F.lead(F.struct("text", "fingerprint")).over(within))
 
     # the first document of a range follows the last one of the next higher range, and the greatest follows the least
     firsts = scratch.keep(docs.select("doc_id", part.alias("part")).groupBy("part").agg(F.max("doc_id").alias("head_id")))
