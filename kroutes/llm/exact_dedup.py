@@ -16,6 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from kroutes.llm.arrays import packed, unpacked
 from kroutes.plans.lineage import Scratch, small_enough
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -46,31 +47,50 @@ def duplicate_groups(docs: DataFrame, scratch: Scratch | None = None) -> DataFra
     return groups.where("group_size > 1").select("len", "head", "digest", F.col("top.doc_id").alias("keep_id"), "group_size", F.col("top.c").alias("rows_of_keep"))
 
 
+def _answered(rows: DataFrame, groups: DataFrame, scratch: Scratch) -> DataFrame:
+    """rows (with ``sha``) left-joined with groups (with ``digest``, ``group_size``).
+
+    Beyond the broadcast bound rows are shuffled by digest. A group of over a thousandth of the grouped rows
+    would then fill one task; there are a thousand of these at most, so they are joined by broadcast and
+    their rows are kept out of the shuffle's groups by a key of their own.
+    """
+    if small_enough(scratch.rows(groups), 96):
+        return rows.join(F.broadcast(groups), F.col("sha") == F.col("digest"), "left")
+    share = groups.agg(F.sum("group_size")).first()[0] // 1000
+    names = [c for c in groups.columns if c != "digest"]
+    hot = groups.where(F.col("group_size") > share).select(F.col("digest").alias("hot"), *(F.col(c).alias(f"hot_{c}") for c in names))
+    marked = rows.join(F.broadcast(hot), F.col("sha") == F.col("hot"), "left")
+    spread = F.when(F.col("hot").isNull(), F.col("sha")).otherwise(F.concat(F.lit("hot:"), F.xxhash64("doc_id").cast("string")))
+    rest = groups.where(F.col("group_size") <= share)
+    joined = marked.withColumn("key", spread).join(rest, F.col("key") == F.col("digest"), "left").withColumn("digest", F.coalesce("digest", "hot"))
+    return joined.select(*rows.columns, "digest", *(F.coalesce(c, f"hot_{c}").alias(c) for c in names))
+
+
 def exact_duplicates(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, keep_id, group_size, kept, text_sha256."""
     scratch = Scratch(docs.sparkSession, "exact-dedup")
-    groups = scratch.keep(duplicate_groups(docs, scratch).select("digest", F.col("keep_id").alias("k"), F.col("group_size").alias("g")))
-    if small_enough(scratch.rows(groups), 96):
-        groups = F.broadcast(groups)
-    rows = docs.select("doc_id", F.sha2(normalised(F.col("text")), 256).alias("text_sha256"))
-    joined = rows.join(groups, F.col("text_sha256") == F.col("digest"), "left")
-    keep = F.when(F.col("g").isNull(), F.col("doc_id")).otherwise(F.col("k"))
-    return joined.select("doc_id", keep.alias("keep_id"), F.coalesce("g", F.lit(1)).cast("long").alias("group_size"), keep.eqNullSafe(F.col("doc_id")).alias("kept"), "text_sha256")
+    groups = scratch.keep(duplicate_groups(docs, scratch).select("digest", "keep_id", "group_size"))
+    rows = docs.select("doc_id", F.sha2(normalised(F.col("text")), 256).alias("sha"))
+    joined = _answered(rows, groups, scratch)
+    keep = F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id"))
+    return joined.select("doc_id", keep.alias("keep_id"), F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"), keep.eqNullSafe(F.col("doc_id")).alias("kept"), F.col("sha").alias("text_sha256"))
 
 
 def drop_copies(docs: DataFrame) -> DataFrame:
-    """The documents that stay, with all their columns. Texts are shuffled only for repeated rows of a kept doc_id."""
+    """The documents that stay, with all their columns. Texts are shuffled only for repeated rows of a kept doc_id.
+
+    Columns of any name are carried inside one struct, so none can clash. Of repeated rows of a kept
+    doc_id with equal texts one stays, whichever; all other columns are that row's.
+    """
     scratch = Scratch(docs.sparkSession, "exact-dedup")
-    groups = scratch.keep(duplicate_groups(docs, scratch).select(F.col("digest").alias("_digest"), F.col("keep_id").alias("_keep"), F.col("rows_of_keep").alias("_times")))
-    n = scratch.rows(groups)
-    if not n:
+    groups = scratch.keep(duplicate_groups(docs, scratch).select("digest", "keep_id", "rows_of_keep", "group_size"))
+    if not scratch.rows(groups):
         return docs
-    if small_enough(n, 96):
-        groups = F.broadcast(groups)
-    marked = docs.withColumn("_sha", F.sha2(normalised(F.col("text")), 256))
-    joined = marked.join(groups, F.col("_sha") == F.col("_digest"), "left")
-    kept = joined.where(F.col("_digest").isNull() | F.col("doc_id").eqNullSafe(F.col("_keep")))
-    once = kept.where(F.col("_times").isNull() | (F.col("_times") == 1))
-    again = kept.where(F.col("_times") > 1).dropDuplicates(["doc_id", "_sha"])
-    out = once if groups.where("_times > 1").isEmpty() else once.unionByName(again)
-    return out.select(*docs.columns)
+    rows = docs.select("doc_id", packed(docs).alias("own"), F.sha2(normalised(F.col("text")), 256).alias("sha"))
+    joined = _answered(rows, groups, scratch)
+    kept = joined.where(F.col("digest").isNull() | F.col("doc_id").eqNullSafe(F.col("keep_id")))
+    out = kept
+    if not groups.where("rows_of_keep > 1").isEmpty():
+        once = kept.where(F.col("rows_of_keep").isNull() | (F.col("rows_of_keep") == 1))
+        out = once.unionByName(kept.where(F.col("rows_of_keep") > 1).dropDuplicates(["doc_id", "sha"]))
+    return unpacked(out, "own", docs.columns)
