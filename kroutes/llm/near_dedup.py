@@ -24,8 +24,11 @@ classes are the connected components of the links.
 
 Texts with the same shingles are one node from the start. Null counts as empty;
 texts without words are alike only when identical. Repeated rows of one doc_id
-are one document. With bands of 5 of 125 registers a pair of likeness 0.8
-meets in some band with probability 0.99995.
+are one document with the greatest of its texts. A row of a null doc_id is a
+document of its own that is never compared: class_id null, no links, kept.
+Columns other than doc_id and text are not read; ``drop_near_copies`` carries
+them along, whatever their names. With bands of 5 of 125 registers a pair of
+likeness 0.8 meets in some band with probability 0.99995.
 """
 
 from __future__ import annotations
@@ -35,14 +38,15 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from kroutes.llm.arrays import packed, unpacked
 from kroutes.llm.textkit import bounded_batches, blocks, mix, shingles
 from kroutes.plans.lineage import Scratch, small_enough
 
 BANDS, ROWS, THRESHOLD = 25, 5, 0.8
-ESTIMATE, PART_ROWS = 0.65, 2048
+ESTIMATE, PART_ROWS, SPREAD_ROWS = 0.65, 2048, 2048
 REGISTERS = BANDS * ROWS
 
 
@@ -152,26 +156,35 @@ def signed(docs: DataFrame) -> DataFrame:
     return text.mapInArrow(_sign, "doc_id long, shape long, bare boolean, bands array<bigint>, registers binary")
 
 
+def plain_texts(docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """(doc_id, text) of every document that has an id, one row each."""
+    rows = docs.where("doc_id is not null").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    if rows.groupBy("doc_id").count().where("count > 1").isEmpty():
+        return rows
+    return scratch.keep(rows.groupBy("doc_id").agg(F.max("text").alias("text")))
+
+
 def verified(docs: DataFrame, pairs: DataFrame, n_pairs: int, scratch: Scratch, threshold: float) -> DataFrame:
-    """(member, leader, alike) of node pairs, from whole texts. Only texts of paired nodes are shuffled."""
+    """(member, leader, alike) of node pairs, from whole texts. Only texts of paired nodes are shuffled.
+
+    The text of a leader of more than SPREAD_ROWS members, and more than a thousandth of all pairs, is sent to as
+    many tasks as its members fill; there are a thousand such leaders at most.
+    """
     ids = pairs.select(F.explode(F.array("member", "leader")).alias("doc_id")).distinct()
     wanted = F.broadcast(ids) if small_enough(2 * n_pairs, 16) else ids
-    texts = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text")).join(wanted, "doc_id", "left_semi")
-    texts = scratch.keep(texts if docs_unique(docs, scratch) else texts.groupBy("doc_id").agg(F.first("text").alias("text")))
-    wide = pairs.join(texts.select(F.col("doc_id").alias("member"), F.col("text").alias("a")), "member")
-    wide = wide.join(texts.select(F.col("doc_id").alias("leader"), F.col("text").alias("b")), "leader")
+    texts = scratch.keep(docs.select("doc_id", F.lower("text").alias("text")).join(wanted, "doc_id", "left_semi"))
+    most = max(SPREAD_ROWS, n_pairs // 1000)
+    hot = scratch.keep(pairs.groupBy("leader").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > most).select("leader", F.ceil(F.col("n") / most).cast("int").alias("parts")))
+    parts = F.coalesce("parts", F.lit(1))
+    dealt = pairs.join(F.broadcast(hot), "leader", "left").select("member", "leader", F.pmod(F.xxhash64("member"), parts).cast("int").alias("part"))
+    heads = texts.select(F.col("doc_id").alias("leader"), F.col("text").alias("b")).join(F.broadcast(hot), "leader", "left")
+    heads = heads.select("leader", "b", F.explode(F.sequence(F.lit(0), parts - 1)).alias("part"))
+    wide = dealt.join(texts.select(F.col("doc_id").alias("member"), F.col("text").alias("a")), "member").join(heads, ["leader", "part"])
     out = scratch.keep(wide.select("member", "leader", "a", "b").mapInArrow(_verify(threshold), "member long, leader long, alike boolean"))
     scratch.drop(texts)
     return out
 
 
-def docs_unique(docs: DataFrame, scratch: Scratch) -> bool:
-    """Whether no doc_id repeats, counted once a run."""
-    if not hasattr(scratch, "unique_ids"):
-        scratch.unique_ids = docs.groupBy("doc_id").count().where("count > 1").isEmpty()
-    return scratch.unique_ids
-
-
 def _shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for first, end, data, offsets in blocks(batch.column(1)):
@@ -265,8 +278,7 @@ def _links_of_cell(threshold: float):
 
 def _shingles_of(docs: DataFrame, ids: DataFrame, n: int, scratch: Scratch) -> DataFrame:
     """(node, shingles) of the n nodes of ids."""
-    texts = docs.select("doc_id", F.lower(F.coalesce("text", F.lit(""))).alias("text")).join(F.broadcast(ids) if small_enough(n, 16) else ids, "doc_id", "left_semi")
-    texts = texts if docs_unique(docs, scratch) else texts.groupBy("doc_id").agg(F.first("text").alias("text"))
+    texts = docs.select("doc_id", F.lower("text").alias("text")).join(F.broadcast(ids) if small_enough(n, 16) else ids, "doc_id", "left_semi")
     return scratch.keep(texts.mapInArrow(_shingle_sets, "node long, shingles binary"))
 
 
@@ -386,10 +398,11 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     ``n_links`` counts the verified links that were needed to join the document's shingle set to others.
     """
     scratch = Scratch(docs.sparkSession, "near-dedup")
-    made = scratch.keep(signed(docs))
-    reps = scratch.keep(made.groupBy("shape").agg(F.min("doc_id").alias("node"), F.countDistinct("doc_id").alias("same")))
+    texts = plain_texts(docs, scratch)
+    made = scratch.keep(signed(texts))
+    reps = scratch.keep(made.groupBy("shape").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("same")))
     nodes = made.join(reps.select("shape", F.col("node").alias("doc_id")), ["shape", "doc_id"], "left_semi").where("not bare").select(F.col("doc_id").alias("node"), "bands", "registers")
-    edges = scratch.keep(links(docs, nodes, scratch, threshold).distinct())
+    edges = scratch.keep(links(texts, nodes, scratch, threshold).distinct())
     classes = components(edges, scratch)
     degree = edges.select(F.explode(F.array("member", "leader")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("n_links"))
     per_shape = reps.join(classes.withColumnRenamed("class", "c"), "node", "left").join(degree, "node", "left")
@@ -398,14 +411,27 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     info = scratch.keep(per_shape.join(sizes, "class_id").drop("same"))
     if small_enough(scratch.rows(info), 40):
         info = F.broadcast(info)
-    out = made.select("doc_id", "shape").join(info, "shape", "left")
-    return out.select("doc_id", "class_id", "n_links", "class_size", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
+    told = made.select("doc_id", "shape").join(info, "shape", "left").select("doc_id", "class_id", "n_links", "class_size")
+    if scratch.rows(made) != docs.count():
+        told = docs.select("doc_id").join(told, "doc_id", "left")
+    alone = F.col("doc_id").isNull()
+    none = F.lit(None).cast("long")
+    return told.select("doc_id", F.when(alone, none).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("class_size", F.lit(1)).cast("long").alias("class_size"), F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
 
 
 def drop_near_copies(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The documents that stay, one of each class, with all their columns. Rows of a null doc_id stay."""
+    """The documents that stay, one of each class, with all their columns. Rows of a null doc_id stay.
+
+    Of repeated rows of a kept doc_id one with the greatest text stays, whichever.
+    """
     scratch = Scratch(docs.sparkSession, "near-dedup")
-    marked = scratch.keep(near_duplicates(docs, threshold).where("not kept and doc_id is not null").select("doc_id").distinct())
+    marked = scratch.keep(near_duplicates(docs, threshold).where("not kept").select(F.col("doc_id").alias("gone")).distinct())
     drop = F.broadcast(marked) if small_enough(scratch.rows(marked), 16) else marked
-    left = docs.join(drop, "doc_id", "left_anti").select(*docs.columns)
-    return left if docs_unique(docs, scratch) else left.where("doc_id is null").unionByName(left.where("doc_id is not null").dropDuplicates(["doc_id"]))
+    rows = docs.select("doc_id", "text", packed(docs).alias("own")).join(drop, F.col("doc_id") == F.col("gone"), "left_anti")
+    again = scratch.keep(docs.where("doc_id is not null").groupBy(F.col("doc_id").alias("twice")).count().where("count > 1").select("twice"))
+    if scratch.rows(again):
+        here = F.col("doc_id") == F.col("twice")
+        most = Window.partitionBy("doc_id").orderBy(F.col("text").desc_nulls_last())
+        one = rows.join(again, here, "left_semi").withColumn("at", F.row_number().over(most)).where("at = 1").drop("at")
+        rows = rows.join(again, here, "left_anti").unionByName(one)
+    return unpacked(rows, "own", docs.columns)
