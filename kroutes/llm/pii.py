@@ -23,10 +23,12 @@ get the same spans.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from kroutes.llm.fingerprints import let
+from kroutes.llm.arrays import between, chunked, let, packed, scan
 from kroutes.plans.lineage import Scratch, small_enough
 
 KINDS = ("email", "ip", "card", "phone")
@@ -34,7 +36,7 @@ KINDS = ("email", "ip", "card", "phone")
 PATTERNS = {
     "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
     "ip": r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
-    "card": r"[0-9](?:[\x20-]?[0-9])++",
+    "card": r"[0-9](?:[\x20-]?[0-9]){13}(?:[\x20-]?[0-9])*+",  # shorter runs hold too few digits
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 GATES = {"email": "@", "phone": "+"}
@@ -60,15 +62,15 @@ def _valid(kind: str, m: Column) -> Column:
 
 def located(text: Column, pattern: str | Column) -> Column:
     """All matches of a pattern as (value, start), from the matches and the pieces between them."""
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<value:string,start:int>>").alias("found"))
+    none = F.array().cast("array<struct<value:string,start:int>>")
 
-    def walk(matches: Column) -> Column:
-        def step(acc: Column, pair: Column) -> Column:
-            here = acc["at"] + F.length(pair["p"])
-            return F.struct((here + F.length(pair["m"])).alias("at"), F.array_append(acc["found"], F.struct(pair["m"].alias("value"), here.alias("start"))).alias("found"))
+    def placed(pairs: Column) -> Column:
+        before = scan(F.transform(pairs, lambda x: F.length(x["p"]) + F.length(x["m"])), 0, lambda a, b: a + b)
+        return F.zip_with(pairs, before, lambda x, at: F.struct(x["m"].alias("value"), (at + F.length(x["p"])).cast("int").alias("start")))
 
+    def walk(matches: Column) -> Column:
         pairs = F.zip_with(matches, F.slice(F.split(text, pattern, -1), F.lit(1), F.size(matches)), lambda m, p: F.struct(m.alias("m"), p.alias("p")))
-        return F.when(F.size(matches) > 0, F.aggregate(pairs, start, step)["found"]).otherwise(F.array().cast("array<struct<value:string,start:int>>"))
+        return F.when(F.size(matches) > 0, let(pairs, placed)).otherwise(none)
 
     return let(F.regexp_extract_all(text, pattern if isinstance(pattern, Column) else F.lit(pattern), F.lit(0)), walk)
 
@@ -92,16 +94,21 @@ def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", text.alias("text"), F.xxhash64(text).alias("text_key"))
 
 
-def masked(text: Column, spans: Column) -> Column:
-    """The text with blanks for its spans: places stay, and no word reaches into a span."""
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+def rewritten(text: Column, spans: Column, put: Callable[[Column, Column], Column]) -> Column:
+    """The text with ``put(span, reach)`` for every span; ``reach`` is how far the spans before it go, and text below it is not repeated."""
 
-    def step(acc: Column, s: Column) -> Column:
-        blank = F.repeat(F.lit(" "), F.greatest(s["end"] - F.greatest(acc["at"], s["start"]), F.lit(0)))
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], F.substring(text, acc["at"] + 1, s["start"] - acc["at"]), blank).alias("out"))
+    def pieces(chunks: Column) -> Column:
+        reach = scan(F.transform(spans, lambda s: s["end"]), 0, lambda a, b: F.greatest(a, b))
+        parts = F.zip_with(spans, reach, lambda s, at: F.concat(between(chunks, at, F.greatest(at, s["start"])), put(s, at)))
+        tail = between(chunks, F.array_max(F.transform(spans, lambda s: s["end"])).cast("bigint"), F.length(text))
+        return F.concat(F.array_join(parts, ""), tail)
 
-    blanked = let(F.aggregate(spans, zero, step), lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
-    return F.when(F.size(spans) > 0, blanked).otherwise(text)
+    return F.when(F.size(spans) > 0, let(chunked(text), pieces)).otherwise(text)
+
+
+def masked(text: Column, spans: Column) -> Column:
+    """The text with blanks for its spans: places stay, and no word reaches into a span."""
+    return rewritten(text, spans, lambda s, at: F.repeat(F.lit(" "), F.greatest(s["end"] - F.greatest(at, s["start"]), F.lit(0)).cast("int")))
 
 
 def _forms(text: Column, spans: Column) -> Column:
@@ -132,7 +139,7 @@ def disclosing(keyed: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame
     # entities that one text alone holds have the same counts: one stands for all of them
     fact = F.struct("entity", "de")
     own = each.join(entity, "entity").groupBy("doc_id", "text_key").agg(F.collect_list(F.when(F.col("de") > 1, fact)).alias("shared"), F.min(F.when(F.col("de") == 1, fact)).alias("single"))
-    own = own.select(F.col("doc_id").alias("_d"), F.col("text_key").alias("_k"), F.filter(F.array_append("shared", F.col("single")), lambda e: e.isNotNull()).alias("facts"))
+    own = own.select(F.col("doc_id").alias("own_id"), F.col("text_key").alias("own_key"), F.filter(F.array_append("shared", F.col("single")), lambda e: e.isNotNull()).alias("facts"))
     n = float(max(keyed.count(), 2))
     # joint is at most de, so a term of greater df cannot be over the threshold
     most = lambda de: (n + 1) * F.pow(de / F.lit(n), F.lit(DISCLOSURE)) - 1 + 1e-6
@@ -141,7 +148,7 @@ def disclosing(keyed: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame
     common = scratch.keep(df.where(F.col("df") > max(bound, n / 100)).select("term"))
     words = _words(held, "doc_id", "text_key").join(F.broadcast(common) if small_enough(scratch.rows(common), 32) else common, "term", "left_anti")
     words = words.join(df.where(F.col("df") <= bound), "term")
-    owned = words.join(own, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_key") == F.col("_k"))).select("term", "df", F.explode("facts").alias("f"))
+    owned = words.join(own, F.col("doc_id").eqNullSafe(F.col("own_id")) & (F.col("text_key") == F.col("own_key"))).select("term", "df", F.explode("facts").alias("f"))
     owned = owned.select("term", "df", "f.entity", "f.de").where((F.col("de") < n) & (F.col("df") <= most(F.col("de"))))
     joint = owned.groupBy("entity", "term", "df", "de").agg(F.count(F.lit(1)).alias("joint"))
     score = F.log((F.col("joint") * n / F.col("de") + 1) / (F.col("df") + 1)) / F.log(n / F.col("de"))
@@ -177,14 +184,14 @@ def term_spans(text: Column, base: Column) -> Column:
 
 
 def _with_spans(rows: DataFrame, forms: DataFrame | None, n: int) -> DataFrame:
-    """rows, which have text and text_key, with base and terms (null if none)."""
+    """rows (doc_id, text, text_key and one struct) with base and terms (null if none)."""
     rows = rows.withColumn("base", base_spans(F.col("text")))
     if forms is None:
         return rows.withColumn("terms", F.lit(None).cast(SPAN))
-    side = forms.select(F.col("doc_id").alias("_d"), F.col("text_key").alias("_k"), "stemmed", "removed")
+    side = forms.select(F.col("doc_id").alias("side_id"), F.col("text_key").alias("side_key"), "stemmed", "removed")
     side = F.broadcast(side) if small_enough(n, 256) else side
-    found = rows.join(side, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("text_key") == F.col("_k")), "left").drop("_d", "_k")
-    return found.withColumn("terms", term_spans(F.col("text"), F.col("base"))).drop("stemmed", "removed")
+    found = rows.join(side, F.col("doc_id").eqNullSafe(F.col("side_id")) & (F.col("text_key") == F.col("side_key")), "left")
+    return found.withColumn("terms", term_spans(F.col("text"), F.col("base")))
 
 
 def personal_spans(docs: DataFrame) -> DataFrame:
@@ -200,28 +207,19 @@ def written(spans: Column) -> Column:
 
 def sanitised(text: Column, spans: Column) -> Column:
     """Replace spans: base ones by [KIND], terms by their generalisation or nothing. Overlaps are merged into the first."""
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-
-    def step(acc: Column, s: Column) -> Column:
-        label = F.when(s["kind"] == "term", s["value"]).otherwise(F.concat(F.lit("["), F.upper(s["kind"]), F.lit("]")))
-        fresh = F.concat(acc["out"], F.substring(text, acc["at"] + 1, s["start"] - acc["at"]), label)
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(s["start"] >= acc["at"], fresh).otherwise(acc["out"]).alias("out"))
-
-    return let(F.aggregate(spans, zero, step), lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
+    label = lambda s: F.when(s["kind"] == "term", s["value"]).otherwise(F.concat(F.lit("["), F.upper(s["kind"]), F.lit("]")))
+    return rewritten(text, spans, lambda s, at: F.when(s["start"] >= at, label(s)).otherwise(F.lit("")))
 
 
 def sanitise(docs: DataFrame) -> DataFrame:
-    """Docs with personal data replaced; other columns stay, null texts stay null."""
-    used = ("base", "terms", "text_key", "stemmed", "removed", "_d", "_k")
-    if any(c in docs.columns for c in used):
-        clash = {c: f"{c}__own" for c in used if c in docs.columns}
-        return sanitise(docs.withColumnsRenamed(clash)).withColumnsRenamed({v: k for k, v in clash.items()})
+    """Docs with personal data replaced; other columns of any name stay, null texts stay null."""
     scratch = Scratch(docs.sparkSession, "pii")
     forms = marked_forms(docs, scratch)
-    rows = docs.withColumn("text_key", F.xxhash64(F.coalesce("text", F.lit(""))))
+    rows = docs.select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_key"), packed(docs).alias("own"))
     found = _with_spans(rows, forms, 0 if forms is None else scratch.rows(forms))
     spans = F.array_sort(F.concat("base", F.coalesce("terms", F.array().cast(SPAN))))
-    return found.withColumn("text", let(spans, lambda s: F.when(F.size(s) > 0, sanitised(F.col("text"), s)).otherwise(F.col("text")))).select(*docs.columns)
+    clean = found.select("own", let(spans, lambda s: F.when(F.size(s) > 0, sanitised(F.col("text"), s)).otherwise(F.col("text"))).alias("clean"))
+    return clean.select(*(F.col("clean").alias("text") if c.lower() == "text" else F.col("own").getField(c).alias(c) for c in docs.columns))
 
 
 def span_digests(docs: DataFrame) -> DataFrame:
