@@ -12,7 +12,9 @@ broken by a backslash; dropping each escaping backslash restores the text.
 Roles are percent-encoded. The loss mask is a list of code-point ranges
 of the formatted text, one for each assistant text.
 
-Null texts and roles count as empty. Rows of one conversation are ordered by
+A node whose parent is missing is a root. In a cycle of parents the least node
+loses its parent and becomes a root. Rows of one node id are one message, the
+least by (parent, role, text, score). Null texts and roles count as empty. Rows of one conversation are ordered by
 turn, then role, then text, so ties and repeated rows keep their place; null
 turns come first. A null conv_id is a conversation of its own. Empty tables
 give empty results; extra columns are ignored.
@@ -23,6 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from kroutes.llm.arrays import between, chunked, let, scan
 from kroutes.plans.lineage import Scratch
 
 OPEN, CLOSE = "### ", "</turn>"
@@ -47,33 +50,64 @@ def thread(conversations: DataFrame) -> DataFrame:
     return placed.select(F.col("conv_id").alias("root"), node(F.col("at")).alias("node"), F.when(F.col("at") > 1, node(F.col("at") - 1)).alias("parent"), "role", "text", F.length("text").cast("double").alias("score"))
 
 
-def paths(nodes: DataFrame, scratch: Scratch) -> DataFrame:
-    """(leaf, node, back): every node on the way from each leaf to its root, ``back`` steps above the leaf.
+def ancestry(nodes: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame | None]:
+    """((leaf, node, back) of every node on the way from each leaf to its root, None), or (those, nodes on cycles).
 
-    Joins on null-free ids only; nodes whose parent is missing are roots.
+    Reach doubles with each join. A way that goes on after as many steps as there are nodes runs in a cycle.
     """
     known = nodes.select("node", "parent")
+    most = scratch.rows(nodes)
     jump = scratch.keep(known.where("parent is not null").join(known.select(F.col("node").alias("parent")), "parent", "left_semi").select("node", F.col("parent").alias("up")))
     leaves = known.select("node").join(jump.select(F.col("up").alias("node")).distinct(), "node", "left_anti")
     seen = scratch.keep(leaves.select(F.col("node").alias("leaf"), "node", F.lit(0).cast("long").alias("back")))
     reach = 1
-    while scratch.rows(jump):
+    while scratch.rows(jump) and reach <= most:
         onward = seen.join(jump, "node").select("leaf", F.col("up").alias("node"), (F.col("back") + reach).alias("back"))
         seen_next = scratch.keep(seen.unionByName(onward))
         jump_next = scratch.keep(jump.join(jump.select(F.col("node").alias("up"), F.col("up").alias("far")), "up").select("node", F.col("far").alias("up")))
         scratch.drop(seen, jump)
         seen, jump, reach = seen_next, jump_next, 2 * reach
-    return seen
+    return seen, jump.select(F.col("up").alias("node")).distinct() if scratch.rows(jump) else None
+
+
+def cut_cycles(nodes: DataFrame, rings: DataFrame, scratch: Scratch) -> DataFrame:
+    """nodes (node, parent) with the least node of each cycle made a root. ``rings``: the nodes that lie on cycles."""
+    state = scratch.keep(nodes.join(rings, "node", "left_semi").select("node", F.col("parent").alias("up"), F.col("node").alias("low")))
+    reach, most = 1, scratch.rows(state)
+    while reach <= most:
+        far = state.select(F.col("node").alias("up"), F.col("up").alias("far"), F.col("low").alias("other"))
+        following = scratch.keep(state.join(far, "up").select("node", F.col("far").alias("up"), F.least("low", "other").alias("low")))
+        scratch.drop(state)
+        state, reach = following, 2 * reach
+    roots = state.where("node = low").select("node", F.lit(True).alias("cut"))
+    return scratch.keep(nodes.join(roots, "node", "left").select("node", F.when(F.col("cut").isNull(), F.col("parent")).alias("parent")))
+
+
+def paths(nodes: DataFrame, scratch: Scratch) -> DataFrame:
+    """(leaf, node, back): every node on the way from each leaf to its root, ``back`` steps above the leaf.
+
+    ``nodes`` (node, parent) has each node once.
+    """
+    nodes = scratch.keep(nodes.select("node", "parent"))
+    found, rings = ancestry(nodes, scratch)
+    return found if rings is None else ancestry(cut_cycles(nodes, rings, scratch), scratch)[0]
+
 
+def best_paths(nodes: DataFrame, branches: int = 1, distinct: bool = False) -> DataFrame:
+    """(root, leaf, branch, turns): the ``branches`` best paths of each root by mean score, turns in order.
 
-def best_paths(nodes: DataFrame, branches: int = 1) -> DataFrame:
-    """(root, leaf, branch, turns): the ``branches`` best paths of each root by mean score, turns in order."""
+    ``root`` of a path is the one of its topmost node. ``distinct`` promises that no node id repeats.
+    """
     scratch = Scratch(nodes.sparkSession, "reply-trees")
+    if not distinct:
+        row = F.struct("parent", "role", "text", "score", "root")
+        nodes = nodes.groupBy("node").agg(F.min(row).alias("m")).select("node", "m.*")
     nodes = scratch.keep(nodes)
-    steps = scratch.keep(paths(nodes.select("node", "parent"), scratch))
-    scored = steps.join(nodes.select("node", "root", "score"), "node").groupBy("root", "leaf").agg(F.avg("score").alias("score"), F.max("back").alias("depth"))
+    steps = scratch.keep(paths(nodes, scratch))
+    top = F.max_by("root", "back")
+    scored = steps.join(nodes.select("node", "root", "score"), "node").groupBy("leaf").agg(top.alias("root"), F.avg("score").alias("score"), F.max("back").alias("depth"))
     ranked = scored.withColumn("branch", F.row_number().over(Window.partitionBy("root").orderBy(F.col("score").desc_nulls_last(), "leaf"))).where(F.col("branch") <= branches)
-    chosen = steps.join(ranked.select("leaf", "depth", "branch"), "leaf").join(nodes.select("node", "root", "role", "text"), "node")
+    chosen = steps.join(ranked.select("leaf", "depth", "branch", "root"), "leaf").join(nodes.select("node", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")), "node")
     turns = F.array_sort(F.collect_list(F.struct((F.col("depth") - F.col("back")).alias("at"), "role", "text")))
     return chosen.groupBy("root", "leaf", "branch").agg(turns.alias("turns"))
 
@@ -82,15 +116,15 @@ def formatted(chosen: DataFrame) -> DataFrame:
     """Add ``formatted`` and ``loss`` (start and length in code points of every assistant text)."""
     head = lambda t: F.concat(F.lit(OPEN), F.url_encode(t["role"]), F.lit(":\n"))
     render = lambda t: F.concat(head(t), escape(t["text"]), F.lit(FOOT))
-    start = F.struct(F.lit(1).cast("long").alias("at"), F.array().cast("array<struct<start:bigint,length:bigint>>").alias("spans"))
+    taken = lambda t: (F.length(head(t)) + F.length(escape(t["text"])) + len(FOOT)).cast("bigint")
 
-    def step(acc: Column, t: Column) -> Column:
-        body = F.length(escape(t["text"])).cast("long")
-        here = acc["at"] + F.length(head(t))
-        span = F.struct(here.alias("start"), body.alias("length"))
-        return F.struct((here + body + len(FOOT)).alias("at"), F.when(t["role"] == "assistant", F.array_append(acc["spans"], span)).otherwise(acc["spans"]).alias("spans"))
+    def spans(turns: Column) -> Column:
+        before = scan(F.transform(turns, taken), 0, lambda a, b: a + b)
+        here = lambda t, at: F.struct((at + 1 + F.length(head(t))).alias("start"), F.length(escape(t["text"])).cast("bigint").alias("length"), (t["role"] == "assistant").alias("learn"))
+        learned = F.filter(F.zip_with(turns, before, here), lambda s: s["learn"])
+        return F.transform(learned, lambda s: F.struct(s["start"].alias("start"), s["length"].alias("length")))
 
-    return chosen.withColumn("formatted", F.array_join(F.transform("turns", render), "")).withColumn("loss", F.aggregate("turns", start, step)["spans"])
+    return chosen.withColumn("formatted", F.array_join(F.transform("turns", render), "")).withColumn("loss", spans(F.col("turns")))
 
 
 def parsed(text: Column) -> Column:
@@ -106,7 +140,8 @@ def parsed(text: Column) -> Column:
 
 def conversation_digests(conversations: DataFrame) -> DataFrame:
     """Format every conversation and read it back: counts and digests of turns and of text under the loss mask."""
-    made = formatted(best_paths(thread(conversations)))
-    read = made.select(F.col("root").alias("conv_id"), "formatted", parsed(F.col("formatted")).alias("turns"), F.array_join(F.transform("loss", lambda s: unescape(F.substring(F.col("formatted"), s["start"].cast("int"), s["length"].cast("int")))), "").alias("learned"))
+    learned = let(chunked(F.col("formatted")), lambda c: F.array_join(F.transform("loss", lambda s: unescape(between(c, s["start"] - 1, s["start"] - 1 + s["length"]))), ""))
+    made = formatted(best_paths(thread(conversations), distinct=True))
+    read = made.select(F.col("root").alias("conv_id"), "formatted", parsed(F.col("formatted")).alias("turns"), learned.alias("learned"))
     text = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     return read.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(text, 256).alias("turns_sha256"), F.length("learned").cast("long").alias("loss_chars"), F.sha2("learned", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))

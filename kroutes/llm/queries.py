@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from kroutes.llm import bpe, chat, exact_dedup, fingerprints, langid, near_dedup, packing, pii, quality, url_filters
 
@@ -45,7 +46,7 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     told = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
-    probe = spark.createDataFrame([(*row, PROBE_TEXT) for row in PROBE], told.schema)
+    probe = spark.range(1).select(F.inline(F.array(*(F.struct(*(F.lit(x).cast(f.dataType).alias(f.name) for x, f in zip((*row, PROBE_TEXT), told.schema, strict=True))) for row in PROBE))))
     return chat.conversation_digests(told.unionByName(probe))
 
 
