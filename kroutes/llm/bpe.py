@@ -1,25 +1,31 @@
 """BPE encoding and decoding with content-defined chunk reuse.
 
-A text is cut where a rolling hash of its last bytes hits a mask, moved to the
-next blank before a letter. Equal passages of different documents so give
-equal chunks, which are encoded once and then taken from a store. The store
-lives in the Python worker, is shared by all documents of all tasks that the
-worker runs, and is bounded by ``STORE_BYTES`` (two generations). Each join of
-two chunks is checked by encoding the words on both sides of it together; if
-that does not agree with what the chunks gave, the two chunks are encoded as
-one, until all joins agree exactly.
+A text is cut where a rolling hash of its last bytes hits a mask, be it inside a
+word. Equal passages of different documents so give equal chunks, which are
+encoded once and then taken from a store. The store lives in the Python worker, is
+shared by all documents of all tasks that the worker runs, and is bounded by
+``STORE_BYTES`` (two generations).
+
+A blank before an ASCII letter always begins a new word of the vocabulary's split
+pattern, whatever stands around it. The ids between the first and the last such
+place of a chunk are therefore the same in every text. What lies between the last
+one of a chunk and the first one of a later chunk is a join: its parts were encoded
+apart, and if encoding it whole gives other ids, it is repaired by these. A join
+grows until both its ends are such places, so every join agrees exactly with the
+text as a whole.
 
 The result is the one of the tokenizers library for the same vocabulary. The
 rank file of the vocabulary is used, with the special token recognised in
 texts, as that library does by default. Null counts as empty (no ids). Texts
-of any length are encoded whole. An empty table gives an empty result.
+of any length are encoded whole. Repeated rows and rows of a null key are each
+encoded; other columns are ignored. An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -37,7 +43,7 @@ LETTER[[*range(65, 91), *range(97, 123)]] = True
 
 
 def cuts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Chunk boundaries inside ``data``: blanks before a letter that follow a rolling-hash hit."""
+    """Chunk boundaries inside ``data``: the first character boundary at or after each rolling-hash hit."""
     if len(data) <= WINDOW + 1:
         return np.zeros(0, np.int64)
     up, down = Powers.upto(len(data) + 1)
@@ -45,31 +51,49 @@ def cuts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[:-1], out=sums[1:])
     rolling = mix((sums[WINDOW:] - sums[:-WINDOW]) * down[: len(data) + 1 - WINDOW])
     hits = np.flatnonzero((rolling & np.uint64(MASK)) == 0) + WINDOW
-    blanks = np.flatnonzero((data[:-1] == 32) & LETTER[data[1:]])
-    if not len(blanks) or not len(hits):
-        return np.zeros(0, np.int64)
-    at = np.searchsorted(blanks, hits)
-    found = np.unique(blanks[at[at < len(blanks)]])
+    heads = np.flatnonzero((data & 0xC0) != 0x80)
+    at = np.searchsorted(heads, hits)
+    found = np.unique(heads[at[at < len(heads)]])
     return found[~np.isin(found, offsets)]
 
 
+def word_starts(data: np.ndarray) -> np.ndarray:
+    """Places where a word begins in any context: blanks before an ASCII letter."""
+    return np.flatnonzero((data[:-1] == 32) & LETTER[data[1:]])
+
+
+class Chunk:
+    """Ids of a chunk: those before its first sure word start (head), after its last one (tail), and between.
+
+    A chunk without such a place is all head. ``text`` and ids of head and tail are what joins are made of.
+    """
+
+    __slots__ = ("head", "head_ids", "core_ids", "tail", "tail_ids")
+
+    def __init__(self, head: bytes, head_ids: list[int], core_ids: list[int] | None, tail: bytes, tail_ids: list[int]):
+        self.head, self.head_ids, self.core_ids, self.tail, self.tail_ids = head, head_ids, core_ids, tail, tail_ids
+
+    def __len__(self) -> int:
+        return len(self.head_ids) + len(self.core_ids or ()) + len(self.tail_ids)
+
+
 class Store:
     """Chunk -> value, bounded: when the young generation is full, the old one goes."""
 
     def __init__(self, most: int):
         self.most, self.size, self.young, self.old = most, 0, {}, {}
 
-    def get(self, key: str):
+    def get(self, key: bytes):
         found = self.young.get(key)
         if found is None and (found := self.old.get(key)) is not None:
             self.put(key, found)
         return found
 
-    def put(self, key: str, value: list[int]) -> None:
+    def put(self, key: bytes, value: list[int] | Chunk) -> None:
         if self.size > self.most // 2:
             self.old, self.young, self.size = self.young, {}, 0
         self.young[key] = value
-        self.size += 120 + len(key) + 8 * len(value)
+        self.size += 400 + 2 * len(key) + 8 * len(value)
 
 
 class Codec:
@@ -80,59 +104,68 @@ class Codec:
         with open(ranks_path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.raw = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={SPECIAL: len(ranks)})
-        self.store = Store(STORE_BYTES)
-        self.joins: dict[tuple[str, str], bool] = {}
-        self.encoded_chars = self.reused_chars = self.repairs = 0
+        self.store, self.joined = Store(STORE_BYTES), Store(STORE_BYTES // 4)
+        self.encoded_bytes = self.reused_bytes = self.joins = self.repairs = 0
 
     def plain(self, text: str) -> list[int]:
         return self.raw.encode(text, allowed_special="all")
 
-    def chunk(self, text: str) -> list[int]:
-        ids = self.store.get(text)
-        if ids is None:
-            self.encoded_chars += len(text)
-            ids = self.plain(text)
-            self.store.put(text, ids)
+    def chunk(self, raw: bytes, first: int, last: int) -> Chunk:
+        """The chunk's ids; its sure word starts lie from ``first`` to ``last`` (first < 0: it has none)."""
+        found = self.store.get(raw)
+        if found is not None:
+            self.reused_bytes += len(raw)
+            return found
+        self.encoded_bytes += len(raw)
+        if first < 0:
+            found = Chunk(raw, self.plain(raw.decode()), None, b"", [])
         else:
-            self.reused_chars += len(text)
+            head, tail = raw[:first], raw[last:]
+            found = Chunk(head, self.plain(head.decode()) if head else [], self.plain(raw[first:last].decode()) if last > first else [], tail, self.plain(tail.decode()))
+        self.store.put(raw, found)
+        return found
+
+    def join(self, parts: list[tuple[bytes, list[int]]]) -> list[int]:
+        """Ids of parts that stand side by side between two sure word starts."""
+        parts = [p for p in parts if p[0]]
+        if len(parts) < 2:
+            return parts[0][1] if parts else []
+        self.joins += 1
+        whole = b"".join(p[0] for p in parts)
+        ids = self.joined.get(whole)
+        if ids is None:
+            ids = self.plain(whole.decode())
+            self.joined.put(whole, ids)
+        if ids != [i for p in parts for i in p[1]]:
+            self.repairs += 1
         return ids
 
-    def agrees(self, left: str, right: str) -> bool:
-        """Whether the words beside a join encode together as they do apart."""
-        a = left[left.rfind(" ", 0, len(left) - 1) + 1 :][-64:]
-        stop = right.find(" ", 1)
-        b = (right if stop < 0 else right[:stop])[:64]
-        seen = self.joins.get((a, b))
-        if seen is None:
-            if len(self.joins) > 200_000:
-                self.joins.clear()
-            seen = self.joins[a, b] = self.plain(a + b) == self.plain(a) + self.plain(b)
-        return seen
-
-    def join(self, chunks: list[str]) -> list[int]:
-        """Ids of the concatenated chunks; chunks whose join disagrees are encoded as one."""
-        whole = chunks[:1]
-        for right in chunks[1:]:
-            if self.agrees(whole[-1], right):
-                whole.append(right)
-            else:
-                self.repairs += 1
-                whole[-1] += right
+    def stitch(self, chunks: Iterable[Chunk]) -> list[int]:
+        """Ids of the concatenated chunks."""
         ids: list[int] = []
-        for c in whole:
-            ids += self.chunk(c)
-        return ids
+        open_parts: list[tuple[bytes, list[int]]] = []
+        for c in chunks:
+            open_parts.append((c.head, c.head_ids))
+            if c.core_ids is not None:
+                ids += self.join(open_parts)
+                ids += c.core_ids
+                open_parts = [(c.tail, c.tail_ids)]
+        return ids + self.join(open_parts)
 
     def encode(self, column: pa.Array) -> Iterator[tuple[int, list[int]]]:
         """(row, ids) of a string column."""
         for first, end, data, offsets in blocks(column):
-            places = cuts(data, offsets)
-            raw = data.tobytes()
-            at = np.searchsorted(places, offsets)
+            raw, starts = data.tobytes(), word_starts(data)
+            bounds = np.unique(np.concatenate([offsets, cuts(data, offsets)]))
+            # the first and last sure word start of every chunk, both bytes of which lie inside
+            low = np.searchsorted(starts, bounds[:-1])
+            high = np.searchsorted(starts, bounds[1:] - 1) - 1
+            some = low <= high
+            begin = np.where(some, starts[np.minimum(low, len(starts) - 1)] - bounds[:-1], -1).tolist() if len(starts) else [-1] * (len(bounds) - 1)
+            stop = np.where(some, starts[np.maximum(high, 0)] - bounds[:-1], -1).tolist() if len(starts) else begin
+            at, bounds = np.searchsorted(bounds, offsets).tolist(), bounds.tolist()
             for i in range(end - first):
-                bounds = [int(offsets[i]), *places[at[i] : at[i + 1]].tolist(), int(offsets[i + 1])]
-                pieces = [raw[a:b].decode() for a, b in zip(bounds, bounds[1:], strict=False) if b > a]
-                yield first + i, self.join(pieces) if pieces else []
+                yield first + i, self.stitch(self.chunk(raw[bounds[j] : bounds[j + 1]], begin[j], stop[j]) for j in range(at[i], at[i + 1]))
 
     def decode(self, ids: list[int]) -> bytes:
         return self.raw.decode_bytes(ids)
@@ -184,3 +217,20 @@ def round_trip_digests(docs: DataFrame, ranks_path: str) -> DataFrame:
 
     bounded_batches(docs.sparkSession)
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+
+
+def reuse(docs: DataFrame, ranks_path: str) -> DataFrame:
+    """One row: bytes encoded and taken from stores, joins of chunks and how many of them were repaired."""
+    names = ("encoded_bytes", "reused_bytes", "joins", "repairs")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = codec(ranks_path)
+        before = [getattr(own, n) for n in names]
+        for batch in batches:
+            for _ in own.encode(batch.column(0)):
+                pass
+        yield pa.RecordBatch.from_arrays([pa.array([getattr(own, n) - b], pa.int64()) for n, b in zip(names, before, strict=True)], list(names))
+
+    bounded_batches(docs.sparkSession)
+    each = docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, ", ".join(f"{n} long" for n in names))
+    return each.agg(*(F.sum(n).alias(n) for n in names))
