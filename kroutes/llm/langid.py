@@ -4,7 +4,8 @@ A text is lower-cased and reduced to runs of letters. Its byte n-grams (a blank
 at word edges) are hashed to buckets; the mean of the buckets' embeddings goes
 through a linear softmax. Embeddings and weights are trained by stochastic
 gradient descent in numpy on a bounded sample of labelled rows
-(``TRAIN_ROWS``, a documented limit; drawn by a hash of the text). A
+(about ``TRAIN_ROWS`` texts of at most ``TRAIN_BYTES`` each, documented limits of the
+training alone; drawn by a hash of id and text). A
 temperature is fitted on a held-out fifth of the sample; a text is rejected if
 its calibrated probability is below the threshold, which is set so that at
 most one in a thousand correct held-out predictions would be lost.
@@ -24,9 +25,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from kroutes.llm.arrays import quoted
 from kroutes.llm.textkit import bounded_batches, blocks, gram_sums, grams
 
-BITS, DIM, SIZES, TRAIN_ROWS, UNKNOWN = 15, 16, (3, 4), 4000, "und"
+BITS, DIM, SIZES, TRAIN_ROWS, TRAIN_BYTES, UNKNOWN = 15, 16, (3, 4), 4000, 32 << 10, "und"
 #: ASCII that is not a letter becomes a blank; bytes of non-ASCII characters stay.
 FOLD = np.full(256, 32, np.uint8)
 FOLD[97:123] = np.arange(97, 123)
@@ -105,17 +107,21 @@ def fit(texts: list[str], langs: list[str], epochs: int = 12, rate: float = 0.5,
         model.temperature = float(min(np.geomspace(0.2, 5, 41), key=loss))
         p = softmax(z / model.temperature)
         right = p.max(1)[p.argmax(1) == truth]
+        # the strictest threshold that keeps 999 of 1,000 right predictions
         model.threshold = float(min(0.5, np.quantile(right, 0.001))) if len(right) else 0.0
     return model
 
 
 def train(docs: DataFrame, rows: int = TRAIN_ROWS) -> Model:
-    """Fit on about ``rows`` rows that have a text and a label, drawn by a hash of doc_id. ``docs``: the rows that may be learned from."""
-    labelled = docs.where("lang is not null and text is not null").select("doc_id", "text", "lang")
+    """Fit on about ``rows`` rows that have a text and a label. ``docs``: the rows that may be learned from.
+
+    The driver receives 2 * rows texts of TRAIN_BYTES at most, the same ones at every run.
+    """
+    labelled = docs.where(F.col("lang").isNotNull() & (F.octet_length("text") <= TRAIN_BYTES)).select("doc_id", "text", "lang")
     n = labelled.count()
-    sample = labelled.where(F.pmod(F.xxhash64("doc_id"), F.lit(max(1, n // rows))) == 0).select("text", "lang").limit(2 * rows).collect()
-    if not sample and n:
-        sample = labelled.select("text", "lang").limit(rows).collect()
+    draw = F.xxhash64("doc_id", "text")
+    drawn = labelled.where(F.pmod(draw, F.lit(max(1, n // rows))) == 0) if n >= 2 * rows else labelled
+    sample = drawn.select("text", "lang").orderBy(draw, "text", "lang").limit(2 * rows).collect()
     sample.sort(key=lambda r: (r["text"], r["lang"]))
     return fit([r["text"] for r in sample], [r["lang"] for r in sample])
 
@@ -137,7 +143,7 @@ def predict(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
 
     bounded_batches(docs.sparkSession)
     letter = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
-    frame = docs.select(F.lower(F.coalesce("text", F.lit(""))).alias("folded"), letter.alias("letter"), *(F.col(f"`{c}`").alias(x) for c, x in zip(keep, names, strict=True)))
+    frame = docs.select(F.lower(F.coalesce("text", F.lit(""))).alias("folded"), letter.alias("letter"), *(F.col(quoted(c)).alias(x) for c, x in zip(keep, names, strict=True)))
     schema = T.StructType([*frame.schema.fields[2:], T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("rejected", T.BooleanType())])
     return frame.mapInArrow(run, schema)
 

@@ -6,8 +6,8 @@ Documents are tokenized, closed with an end id and cut into pieces of at most
 each into the first bin with room. A tournament tree over the bins' free room
 finds that bin in O(log bins). Only piece sizes are shuffled, never texts.
 
-Null counts as empty (one piece with the end id alone). Repeated rows are
-packed each. An empty table gives an empty result. A sequence is padded to
+Null counts as empty (one piece with the end id alone). Repeated rows and rows of
+a null doc_id are packed each. Other columns are ignored. An empty table gives an empty result. A sequence is padded to
 ``CAPACITY`` unless its length is a power of two.
 """
 
@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kroutes.llm.textkit import bounded_batches
+from kroutes.plans.lineage import Scratch
 
 CAPACITY, END_ID, GROUP = 4096, 2, 8192
 #: Characters on which lower-casing, composition and the split pattern act on each word alone.
@@ -160,7 +161,12 @@ def _pack(capacity: int):
 
 
 def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID, group: int = GROUP) -> DataFrame:
-    """Pieces with their place: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
-    groups = max(1, -(-docs.count() // group))
-    dealt = pieces(docs, path, capacity, end_id).withColumn("bin_group", F.pmod(F.xxhash64("doc_id", "start", "salt"), F.lit(groups)))
+    """Pieces with their place: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
+
+    Pieces are written once and counted, so a group holds about ``group`` pieces however long the texts are.
+    """
+    scratch = Scratch(docs.sparkSession, "packing")
+    made = scratch.keep(pieces(docs, path, capacity, end_id))
+    groups = max(1, -(-scratch.rows(made) // group))
+    dealt = made.withColumn("bin_group", F.pmod(F.xxhash64("doc_id", "start", "salt"), F.lit(groups)))
     return dealt.drop("salt").groupBy("bin_group").applyInPandas(_pack(capacity), "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")

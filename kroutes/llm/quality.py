@@ -5,11 +5,11 @@ counted by pattern over all documents (at most 3**7 rows), and expectation
 maximisation on the counts estimates the class prior and each labeller's
 accuracy; nothing is labelled by hand. The posterior of a document's pattern is its soft
 label. A linear scorer over hashed byte n-grams learns the posteriors of a
-bounded sample (``TRAIN_ROWS``, a documented limit; drawn by a hash of doc_id)
-and scores every whole text.
+bounded sample (about ``TRAIN_ROWS`` texts of at most ``TRAIN_BYTES`` each, documented
+limits of the training alone; drawn by a hash of id and text) and scores every whole text.
 
 Null counts as empty; a text without words gets score 0. Repeated rows get the
-same score. If one class is missing, all documents share the other's score.
+same score; columns other than doc_id and text are ignored. If one class is missing, all documents share the other's score.
 """
 
 from __future__ import annotations
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from kroutes.llm.textkit import bounded_batches, blocks, gram_sums, grams
 
-BITS, SIZES, TRAIN_ROWS = 16, (1, 2, 3), 6000
+BITS, SIZES, TRAIN_ROWS, TRAIN_BYTES = 16, (1, 2, 3), 6000, 32 << 10
 LABELLERS = ("symbols", "capitals", "bars", "repeats", "stops", "word_length", "length")
 MARKS = "#$%&*|<>{}[]^~=_\\"
 CAPITALS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -130,9 +130,12 @@ def fit_scorer(texts: list[str], target: np.ndarray, epochs: int = 8, rate: floa
 
 
 def train_scorer(docs: DataFrame, model: LabelModel, rows: int = TRAIN_ROWS) -> Scorer:
-    n = docs.count()
-    part = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(max(1, n // rows))) == 0)
-    sample = part.select(F.coalesce("text", F.lit("")).alias("text"), votes(F.col("text")).alias("v")).limit(2 * rows).collect()
+    """Fit on the label model's posteriors; the driver receives 2 * rows texts of TRAIN_BYTES at most."""
+    plain = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where(F.octet_length("text") <= TRAIN_BYTES)
+    n = plain.count()
+    draw = F.xxhash64("doc_id", "text")
+    part = plain.where(F.pmod(draw, F.lit(max(1, n // rows))) == 0) if n >= 2 * rows else plain
+    sample = part.select("text", votes(F.col("text")).alias("v")).orderBy(draw, "text").limit(2 * rows).collect()
     sample.sort(key=lambda r: r["text"])
     target = model.posterior(np.array([list(r["v"]) for r in sample])) if sample else np.zeros(0)
     return fit_scorer([r["text"] for r in sample], target)
