@@ -273,8 +273,31 @@ def test_bpe_reuses_and_repairs(rows):
     texts = pa.array([f"{i} start {passage} end {i}" for i in range(20)])
     ids = [x for _, x in own.encode(texts)]
     assert ids == [own.plain(t) for t in texts.to_pylist()]
-    assert own.reused_chars > 10 * own.encoded_chars
-    assert own.join(["hel", "lo wor", "ld"]) == own.plain("hello world") and own.repairs == 2
+    assert own.reused_bytes > 10 * own.encoded_bytes
+    assert own.repairs > 0.1 * own.joins > 10
+
+
+def test_bpe_joins_of_real_and_hard_texts(rows):
+    own, t = bpe.Codec(queries.tokenizer_file("byte_bpe_50k.tiktoken")), library("byte_bpe_50k.json")
+    rng = random.Random(8)
+    bits = [" ", "  ", "\n", "'", "'ll", "'re", "s", "ab", "Zw", "9", "é", "漢", "\u00a0", "\u3000", "<|endoftext|>", "<|endof", ".", "!?", "\x1c", "\u0085", "\u200b", "😀"]
+    texts = [x or "" for _, x in rows] + ["".join(rng.choice(bits) for _ in range(rng.randint(0, 400))) for _ in range(600)]
+    assert [x for _, x in own.encode(pa.array(texts))] == [e.ids for e in t.encode_batch(texts, add_special_tokens=False)]
+    assert own.repairs > 100
+
+
+def test_bpe_chunks_cut_anywhere_agree(rows, monkeypatch):
+    monkeypatch.setattr(bpe, "MASK", 7)
+    own = bpe.Codec(queries.tokenizer_file("byte_bpe_50k.tiktoken"))
+    texts = [x or "" for _, x in rows][:60] + ODD[4:]
+    assert [x for _, x in own.encode(pa.array(texts))] == [own.plain(x) for x in texts]
+    assert own.repairs > 1000
+
+
+def test_bpe_reuse_report(spark, docs):
+    r = bpe.reuse(docs, queries.tokenizer_file("byte_bpe_50k.tiktoken")).first()
+    assert r["encoded_bytes"] + r["reused_bytes"] == docs.agg(F.sum(F.octet_length("text"))).first()[0]
+    assert r["repairs"] > 0
 
 
 def test_bpe_general_forms(spark):
