@@ -1,20 +1,20 @@
 """Personal data: pattern spans and information-theoretic sanitisation, in DataFrame functions only.
 
 Base spans are e-mail addresses, IPv4 addresses, card numbers (Luhn) and phone
-numbers. Each distinct base value is a protected entity. The corpus tells how
-strongly a term (a word outside all base spans) reveals an entity: with
-``joint`` documents that have the term and the entity, ``df`` documents that
-have the term, ``de`` that have the entity and N documents, the chance of the
-entity given the term is estimated as (joint + de / N) / (df + 1), one document
-at the entity's own rate besides those seen. The disclosure is the pointwise
-mutual information over the entity's information content,
-
-    log((joint * N / de + 1) / (df + 1)) / log(N / de).
-
-A term is disclosing if that is ``DISCLOSURE`` or more, however few texts hold
-the entity. It is then generalised to its first three letters, unless these
-disclose as much, in which case it is removed, at every place in every text, for
-it tells of the entity where the entity is absent, too. Statistics cover all
+numbers. Each distinct base value is a protected entity, and so is its coarser
+form: the mail domain, the network of an address, the issuer of a card, the area of a phone number.
+The corpus tells how strongly a term (a word outside all base spans) reveals an entity. Whoever reads a
+sanitised text knows the others, so the estimate leaves the text itself out: with ``joint`` different texts that have the
+term and the entity, ``de`` that have the entity, ``df`` documents that have the term and N documents, the
+chance of the entity given the term is (joint - 1 + de / N) / df. The disclosure is the
+pointwise mutual information over the entity's information content,
+
+    log((joint - 1 + de / N) / df * N / de) / log(N / de).
+
+A term is disclosing if that is ``DISCLOSURE`` or more. A word that stood beside an entity
+in one text only, copies of it included, tells nothing about the entity and stays. A disclosing term is generalised to
+its first three letters, unless these disclose as much, in which case it is removed, at every place in
+every text, for it tells of the entity where the entity is absent, too. Statistics cover all
 documents and whole texts.
 
 Null counts as empty. Positions are code points, ends exclusive. Repeated rows
@@ -126,32 +126,39 @@ def _words(docs: DataFrame, *keys: str) -> DataFrame:
     return docs.select(*keys, F.explode(let(lower, lambda w: F.concat(w, F.array_distinct(F.transform(w, _stem))))).alias("term"))
 
 
+def _entities(spans: Column) -> Column:
+    """The distinct values of spans and their coarser forms."""
+    value = lambda s: F.concat_ws(":", s["kind"], F.lower(s["value"]))
+    head = lambda s: F.substring(_digits(s["value"]), 1, 6)
+    wide = lambda s: F.concat_ws(":", s["kind"], F.lit("in"), F.when(s["kind"] == "email", F.substring_index(F.lower(s["value"]), "@", -1)).when(s["kind"] == "ip", F.substring_index(s["value"], ".", 3)).otherwise(head(s)))
+    return F.array_distinct(F.concat(F.transform(spans, value), F.transform(spans, wide)))
+
+
 def disclosing(keyed: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame] | None:
-    """(term, removed) of the terms over the threshold, and (term) of those too frequent for it; None without entities."""
+    """(term, removed) of the terms over the threshold, and (term) of those too frequent for it; None without entities in two texts."""
     spanned = keyed.withColumn("spans", base_spans(F.col("text")))
-    hits = spanned.where(F.size("spans") > 0).withColumn("entities", F.array_distinct(F.transform("spans", lambda s: F.concat_ws(":", s["kind"], F.lower(s["value"])))))
-    held = hits.groupBy("doc_id", "text_key").agg(*(F.first(c).alias(c) for c in ("text", "spans", "entities")))
-    held = scratch.keep(held)
-    if not scratch.rows(held):
+    hits = spanned.where(F.size("spans") > 0).withColumn("entities", _entities(F.col("spans")))
+    # copies are one text
+    held = scratch.keep(hits.groupBy("text_key").agg(*(F.first(c).alias(c) for c in ("text", "spans", "entities"))))
+    each = held.select("text_key", F.explode("entities").alias("entity"))
+    entity = scratch.keep(each.groupBy("entity").agg(F.count(F.lit(1)).alias("de")).where("de > 1"))
+    if not scratch.rows(entity):
         return None
-    each = held.select("doc_id", "text_key", F.explode("entities").alias("entity"))
-    entity = scratch.keep(each.groupBy("entity").agg(F.count(F.lit(1)).alias("de")))
-    # entities that one text alone holds have the same counts: one stands for all of them
-    fact = F.struct("entity", "de")
-    own = each.join(entity, "entity").groupBy("doc_id", "text_key").agg(F.collect_list(F.when(F.col("de") > 1, fact)).alias("shared"), F.min(F.when(F.col("de") == 1, fact)).alias("single"))
-    own = own.select(F.col("doc_id").alias("own_id"), F.col("text_key").alias("own_key"), F.filter(F.array_append("shared", F.col("single")), lambda e: e.isNotNull()).alias("facts"))
+    own = scratch.keep(each.join(scratch.side(entity, 64), "entity").groupBy("text_key").agg(F.collect_list(F.struct("entity", "de")).alias("facts")))
     n = float(max(keyed.count(), 2))
     # joint is at most de, so a term of greater df cannot be over the threshold
-    most = lambda de: (n + 1) * F.pow(de / F.lit(n), F.lit(DISCLOSURE)) - 1 + 1e-6
+    most = lambda de: de * F.pow(F.lit(n) / de, F.lit(1 - DISCLOSURE)) + 1e-6
     bound = entity.where(F.col("de") < n).agg(F.max(most(F.col("de")))).first()[0] or 0.0
     df = scratch.keep(_words(spanned).groupBy("term").agg(F.count(F.lit(1)).alias("df")))
     common = scratch.keep(df.where(F.col("df") > max(bound, n / 100)).select("term"))
-    words = _words(held, "doc_id", "text_key").join(F.broadcast(common) if small_enough(scratch.rows(common), 32) else common, "term", "left_anti")
-    words = words.join(df.where(F.col("df") <= bound), "term")
-    owned = words.join(own, F.col("doc_id").eqNullSafe(F.col("own_id")) & (F.col("text_key") == F.col("own_key"))).select("term", "df", F.explode("facts").alias("f"))
+    # texts without an entity of another text have no term to look at
+    words = _words(held.join(own.select("text_key"), "text_key", "left_semi"), "text_key").join(F.broadcast(common) if small_enough(scratch.rows(common), 32) else common, "term", "left_anti")
+    words = words.join(df.where(F.col("df").between(2, bound)), "term")
+    owned = words.join(own.select(F.col("text_key").alias("own_key"), "facts"), F.col("text_key") == F.col("own_key")).select("term", "df", F.explode("facts").alias("f"))
     owned = owned.select("term", "df", "f.entity", "f.de").where((F.col("de") < n) & (F.col("df") <= most(F.col("de"))))
-    joint = owned.groupBy("entity", "term", "df", "de").agg(F.count(F.lit(1)).alias("joint"))
-    score = F.log((F.col("joint") * n / F.col("de") + 1) / (F.col("df") + 1)) / F.log(n / F.col("de"))
+    joint = owned.groupBy("entity", "term", "df", "de").agg(F.count(F.lit(1)).alias("joint")).where("joint > 1")
+    chance = (F.col("joint") - 1 + F.col("de") / n) / F.col("df")
+    score = F.log(chance * n / F.col("de")) / F.log(n / F.col("de"))
     scored = scratch.keep(joint.where(score >= DISCLOSURE).select("entity", "term"))
     stems = scored.where(F.col("term").endswith("*")).select(F.col("entity").alias("e"), F.col("term").alias("stem"))
     plain = scored.where(~F.col("term").endswith("*"))
