@@ -1,6 +1,7 @@
 """The corpus operators against brute force, exact round trips and held-out accuracy, on small fixtures."""
 
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -372,17 +373,48 @@ def test_pii_terms_that_reveal_an_entity(spark):
     assert [texts[i] for i in range(60)] == filler
 
 
-def test_pii_one_text_is_enough_and_terms_go_everywhere(spark):
+def test_pii_terms_go_everywhere_and_one_text_is_no_evidence(spark):
     filler = [f"plain words of other topics number{chr(97 + i % 26)}" for i in range(60)]
-    far = "Quillfeather wrote plain words. " + "of other topics " * 30 + "from me@corp.example.com and quillfeather"
+    far = ["Quillfeather wrote plain words. " + f"of other topics {c} " * 30 + "from me@corp.example.com and quillfeather" for c in "xyz"]
     absent = "plain words of quillfeather and other topics"
-    table = frame(spark, [*filler * 6, far, absent])
+    lone = "zanzibarian words of you@else.example.net and zanzibarian topics"
+    clean = "plain words of zanzibarian topics"
+    table = frame(spark, [*filler * 6, *far, absent, lone, lone, clean])
     texts = {r["doc_id"]: r["text"] for r in pii.sanitise(table).collect()}
-    assert "quillfeather" not in texts[360].lower() and "[EMAIL]" in texts[360] and "plain words" in texts[360]
-    assert "quillfeather" not in texts[361] and "plain words of " in texts[361]
+    assert all("quillfeather" not in texts[360 + i].lower() and "[EMAIL]" in texts[360 + i] and "plain words" in texts[360 + i] for i in range(3))
+    assert "quillfeather" not in texts[363] and "plain words of " in texts[363]
+    assert texts[364] == texts[365] == lone.replace("you@else.example.net", "[EMAIL]") and texts[366] == clean
     assert [texts[i] for i in range(360)] == filler * 6
     spans = {r["doc_id"]: r["spans"] for r in pii.span_digests(table).collect()}
-    assert "term:0:12" in spans[360].split(",") and "term:15:27" in spans[361].split(",")
+    assert "term:0:12" in spans[360].split(",") and "term:15:27" in spans[363].split(",")
+
+
+def test_pii_terms_equal_brute_force(spark):
+    rng = random.Random(3)
+    vocabulary = [f"w{chr(97 + i % 26)}{chr(97 + i // 26)}ord" for i in range(150)]
+    mails = ["a@one.org", "b@one.org", "c@two.org", "d@two.org"]
+    tied = {"a@one.org": "alphaterm", "c@two.org": "gammaterm", "d@two.org": "gammaterm"}
+    texts = []
+    for i in range(260):
+        w = [rng.choice(vocabulary) for _ in range(12)]
+        if i % 13 == 0:
+            m = rng.choice(mails)
+            w += [m, *([tied[m]] if m in tied else [])]
+        texts.append(" ".join(w))
+    texts += texts[::65]
+    found = {}
+    for t in texts:
+        spans = [m[0] for m in re.finditer(r"[a-z]+@[a-z]+\.org", t)]
+        words = set(re.findall(r"[a-z]{3,}", re.sub(r"[a-z]+@[a-z]+\.org", " ", t)))
+        words |= {x[:3] + "*" for x in words}
+        found.setdefault(t, (words, {*spans, *(x.split("@")[1] for x in spans)}))
+    n, df = len(texts), Counter(x for t in texts for x in found[t][0])
+    de = Counter(e for _, es in found.values() for e in es)
+    joint = Counter((x, e) for ws, es in found.values() for e in es for x in ws)
+    over = {(x, e) for (x, e), j in joint.items() if j > 1 and math.log((j - 1 + de[e] / n) / df[x] * n / de[e]) / math.log(n / de[e]) >= pii.DISCLOSURE}
+    want = {x: any((x[:3] + "*", e) in over for y, e in over if y == x) for x, _ in over if not x.endswith("*")}
+    terms, _ = pii.disclosing(pii._keyed(frame(spark, texts)), Scratch(spark, "terms"))
+    assert {r["term"]: r["removed"] for r in terms.collect()} == want and "gammaterm" in want
 
 
 def test_pii_edges(spark):
