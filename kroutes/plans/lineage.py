@@ -11,12 +11,15 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of this session; a temporary one only where none is set (tests)."""
+    """The shared folder of this session. Where none is set, a temporary one in local mode; a cluster must name one."""
     named = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         named = tempfile.mkdtemp(prefix="kroutes-")
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
@@ -29,29 +32,40 @@ class Scratch:
         self.spark = spark
         self.root = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
         self._n = 0
-        self._paths: dict[int, str] = {}
-        self._rows: dict[int, int] = {}
 
     def keep(self, df: DataFrame, partitions: int | None = None) -> DataFrame:
         self._n += 1
         path = f"{self.root}/t{self._n}"
         (df.coalesce(partitions) if partitions else df).write.parquet(path)
         back = self.spark.read.schema(df.schema).parquet(path)
-        self._paths[id(back)] = path
-        back._scratch_owner = self  # keeps the id alive as long as the frame
+        back._scratch = {"path": path}  # lives and dies with the frame
         return back
 
     def rows(self, kept: DataFrame) -> int:
         """Row count of a kept table (answered from Parquet footers)."""
-        if id(kept) not in self._rows:
-            self._rows[id(kept)] = kept.count()
-        return self._rows[id(kept)]
+        about = vars(kept).get("_scratch")
+        if about is None:
+            return kept.count()
+        if "rows" not in about:
+            about["rows"] = kept.count()
+        return about["rows"]
+
+    def side(self, df: DataFrame, bytes_per_row: int) -> DataFrame:
+        """The frame for one side of a join: kept, counted, and marked for broadcast if its size allows."""
+        kept = df if "_scratch" in vars(df) else self.keep(df)
+        return F.broadcast(kept) if small_enough(self.rows(kept), bytes_per_row) else kept
+
+    def written(self) -> int:
+        """Bytes below this run's folder that have not been dropped."""
+        where = self.spark._jvm.org.apache.hadoop.fs.Path(self.root)
+        files = where.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        return files.getContentSummary(where).getLength() if files.exists(where) else 0
 
     def drop(self, *frames: DataFrame | None) -> None:
         for df in frames:
-            path = self._paths.pop(id(df), None) if df is not None else None
-            if path:
-                where = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+            about = vars(df).pop("_scratch", None) if df is not None else None
+            if about:
+                where = self.spark._jvm.org.apache.hadoop.fs.Path(about["path"])
                 where.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
