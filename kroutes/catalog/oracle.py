@@ -26,6 +26,11 @@ def chain(weight: str = "price") -> str:
     return f"l AS ({part('o_custkey')} UNION ALL {part(month)}), " + both_ways(f"SELECT src, dst, {w} AS w FROM l WHERE dst IS NOT NULL")
 
 
+def poi(share: int) -> str:
+    """Sampled points of interest: ``share`` of 10,000 orders, one at least."""
+    return f"SELECT node FROM (SELECT o_orderkey AS node, row_number() OVER (ORDER BY md5('poi:' || o_orderkey), o_orderkey) AS rn, count(*) OVER () AS n FROM orders) WHERE rn <= greatest(1, n * {share} // 10000)"
+
+
 TRADE = both_ways("SELECT l_partkey * 8 AS src, l_suppkey * 8 + 1 AS dst, CAST(round(l_extendedprice * 100 / l_quantity) AS BIGINT) AS w FROM lineitem")
 STAR = one_way(
     "SELECT o_custkey * 8 AS src, o_orderkey * 8 + 1 AS dst, CAST(round(o_totalprice * 100) AS BIGINT) AS w FROM orders"

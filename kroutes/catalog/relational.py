@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 from kroutes.catalog import oracle
 from kroutes.functions.expressions import sample_key
 from kroutes.operators import graph as gr
+from kroutes.operators import labels, landmarks, slices, solver, sssp
+from kroutes.plans import metrics
 from kroutes.plans.lineage import shared_dir
 from kroutes.sources import graphs
 from kroutes.streaming import events as streams
@@ -39,6 +41,7 @@ def chain(spark: SparkSession, sf_dir: str) -> gr.Graph:
 
 
 CHAIN = f"WITH {oracle.chain()} "
+POI_T2 = oracle.poi(5)
 
 # --- scans with column pruning
 
@@ -76,10 +79,10 @@ for _name, _build, _sql in (
     query(f"WITH {_sql} SELECT src, dst, w FROM e", f"q_edges_{_name}")(_edges(_build))
 query(
     r"""WITH d AS (SELECT doc_id, string_split_regex(lower(coalesce(text, '')), '\s+') AS t FROM documents),
-      g AS (SELECT doc_id, unnest(list_distinct(list_transform(range(1, len(t) - 3), lambda i: array_to_string(t[i : i + 4], ' ')))) AS g FROM d WHERE len(t) >= 5),
-      n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id), c AS (SELECT g FROM g GROUP BY g HAVING count(*) BETWEEN 2 AND 40),
-      h AS (SELECT g.* FROM g JOIN c USING (g)), p AS (SELECT a.doc_id AS src, b.doc_id AS dst, count(*) AS shared FROM h a JOIN h b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
-      u AS (SELECT src, dst, CAST(floor(1000 * (1 - shared / (a.n + b.n - shared))) AS BIGINT) + 1 AS w FROM p JOIN n a ON a.doc_id = src JOIN n b ON b.doc_id = dst)
+      g AS (SELECT doc_id, unnest(list_distinct(list_transform(range(1, len(t) - 3), lambda i: CAST('0x' || substr(md5(array_to_string(t[i : i + 4], ' ')), 1, 12) AS BIGINT)))) AS g FROM d WHERE len(t) >= 5),
+      n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id), h AS (SELECT g, list(doc_id ORDER BY doc_id) AS s FROM g GROUP BY g HAVING count(*) > 1),
+      c AS (SELECT s, min(g) AS hub, count(*) AS shared FROM h GROUP BY s), m AS (SELECT unnest(s) AS doc_id, hub, shared FROM c),
+      u AS (SELECT doc_id * 2 AS src, hub * 2 + 1 AS dst, CAST(floor(1000 * (n - shared) / n) AS BIGINT) + 1 AS w FROM m JOIN n USING (doc_id))
       SELECT src, dst, w FROM u UNION ALL SELECT dst, src, w FROM u""",
     "q_edges_near",
 )(_edges(graphs.near_documents))
@@ -133,10 +136,10 @@ def q_filter_edges(spark, sf_dir):
     return e.where(F.col("w").between(1000, 5_000_000) & ~F.col("src").isin(0, 1, 2) & F.when(F.col("dst") % 2 == 0, F.col("w") > 2000).otherwise(True)).select("src", "dst", "w")
 
 
-@query(CHAIN + "SELECT a.src AS s, b.src AS mid, b.dst AS node FROM e a JOIN e b ON a.dst = b.src WHERE NOT list_contains([a.src, a.dst], b.dst) AND a.src < 40")
+@query(CHAIN + "SELECT a.src AS s, b.src AS mid, b.dst AS node FROM e a JOIN e b ON a.dst = b.src WHERE NOT list_contains([a.src, a.dst], b.dst)")
 def q_not_prefix(spark, sf_dir):
     e = chain(spark, sf_dir).edges.select("src", "dst")
-    a = e.where("src < 40").select(F.col("src").alias("s"), F.col("dst").alias("mid"))
+    a = e.select(F.col("src").alias("s"), F.col("dst").alias("mid"))
     return a.join(e.withColumnRenamed("src", "mid"), "mid").where(~F.array_contains(F.array("s", "mid"), F.col("dst"))).select("s", "mid", F.col("dst").alias("node"))
 
 
@@ -148,7 +151,7 @@ def q_not_banned(spark, sf_dir):
 
 
 @query(
-    CHAIN + """, p AS (SELECT src, dst, w // 3 AS o, 1000000 + src AS node, w FROM e WHERE src < dst AND src % 100 = 0 AND dst = (SELECT max(dst) FROM e x WHERE x.src = e.src)),
+    CHAIN + """, p AS (SELECT src, dst, w // 3 AS o, 1000000000 + src AS node, w FROM e WHERE src < dst AND src IN (SELECT o_orderkey FROM orders WHERE o_orderpriority = '1-URGENT') AND dst = (SELECT max(dst) FROM e x WHERE x.src = e.src)),
   k AS (SELECT src, node AS dst, o AS w FROM p UNION ALL SELECT node, dst, w - o FROM p)
   SELECT src, dst, w FROM e WHERE NOT EXISTS (SELECT 1 FROM p WHERE (p.src = e.src AND p.dst = e.dst) OR (p.src = e.dst AND p.dst = e.src)) UNION ALL SELECT src, dst, w FROM k UNION ALL SELECT dst, src, w FROM k"""
 )
@@ -156,7 +159,8 @@ def q_split_edges(spark, sf_dir):
     """Points of interest in the middle of edges."""
     g = chain(spark, sf_dir)
     last = g.edges.groupBy("src").agg(F.max_by(F.struct("dst", "w"), "dst").alias("m")).select("src", F.col("m.dst").alias("dst"), F.col("m.w").alias("w"))
-    pois = last.where("src < dst and src % 100 = 0").select("src", "dst", F.floor(F.col("w") / 3).alias("offset"), (F.col("src") + 1_000_000).alias("node"), F.lit("POI:mid").alias("category"))
+    urgent = g.categories.where("category = 'prio:1-URGENT'").select(F.col("node").alias("src"))
+    pois = last.where("src < dst").join(urgent, "src", "left_semi").select("src", "dst", F.floor(F.col("w") / 3).alias("offset"), (F.col("src") + 1_000_000_000).alias("node"), F.lit("POI:mid").alias("category"))
     return gr.split_edges(g, pois).edges.select("src", "dst", "w")
 
 
@@ -189,11 +193,18 @@ query(CHAIN + "SELECT src, dst, w FROM e WHERE src % 16 IN (3, 5)", "q_sink_part
 
 # --- joins
 
-FRONT = "f AS (SELECT o_orderkey AS node, o_orderkey % 97 AS d FROM orders WHERE o_orderkey % 10 = 0)"
+FRONT = "f AS (SELECT o_orderkey AS node, o_custkey AS d FROM orders WHERE o_orderpriority IN ('1-URGENT', '2-HIGH'))"
 
 
 def front(spark, sf_dir) -> DataFrame:
-    return t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0").select(F.col("o_orderkey").alias("node"), (F.col("o_orderkey") % 97).alias("d"))
+    """Labels of a frontier: the members of two categories."""
+    return t(spark, sf_dir, "orders").where("o_orderpriority in ('1-URGENT', '2-HIGH')").select(F.col("o_orderkey").alias("node"), F.col("o_custkey").alias("d"))
+
+
+def frontier(spark, sf_dir) -> DataFrame:
+    """The same labels as the searches hold them: (key, node, lab)."""
+    lab = F.struct(F.col("d").alias("dist"), F.lit(0).alias("hops"), F.lit(None).cast("long").alias("parent"))
+    return front(spark, sf_dir).select(F.lit(1).cast("long").alias("key"), "node", lab.alias("lab"))
 
 
 @query(CHAIN + f", {FRONT} SELECT e.dst AS node, f.d + e.w AS dist FROM f JOIN e ON e.src = f.node")
@@ -224,24 +235,42 @@ def q_join_left_best(spark, sf_dir):
     return chain(spark, sf_dir).edges.join(own, "dst", "left").select("src", "dst", F.coalesce("d", "w").alias("est"))
 
 
-@query(f"WITH {FRONT}, g AS (SELECT o_orderkey AS node, o_orderkey % 89 AS x FROM orders WHERE o_orderkey % 15 = 0) SELECT coalesce(f.node, g.node) AS node, least(coalesce(d, x), coalesce(x, d)) AS dist FROM f FULL JOIN g ON f.node = g.node")
+@query(f"WITH {FRONT}, g AS (SELECT o_orderkey AS node, o_orderkey % 89 AS x FROM orders WHERE o_orderpriority IN ('2-HIGH', '3-MEDIUM')) SELECT coalesce(f.node, g.node) AS node, least(coalesce(d, x), coalesce(x, d)) AS dist FROM f FULL JOIN g ON f.node = g.node")
 def q_join_full_outer_labels(spark, sf_dir):
-    new = t(spark, sf_dir, "orders").where("o_orderkey % 15 = 0").select(F.col("o_orderkey").alias("node"), (F.col("o_orderkey") % 89).alias("x"))
+    new = t(spark, sf_dir, "orders").where("o_orderpriority in ('2-HIGH', '3-MEDIUM')").select(F.col("o_orderkey").alias("node"), (F.col("o_orderkey") % 89).alias("x"))
     return front(spark, sf_dir).join(new, "node", "full_outer").select("node", F.least("d", "x").alias("dist"))
 
 
-@query("SELECT n_nationkey, r_regionkey, abs(n_nationkey - r_regionkey) AS gap FROM nation, region")
+PAIR_LM = "SELECT o_orderkey AS node, row_number() OVER (ORDER BY md5('poi:' || o_orderkey), o_orderkey) AS rn FROM orders QUALIFY rn <= 2"
+LM_SQL = f"WITH RECURSIVE {oracle.chain()}, pl AS ({PAIR_LM}), a1 AS (SELECT node FROM pl WHERE rn = 1), a2 AS (SELECT node FROM pl WHERE rn = 2), {oracle.from_sources('f1', 'a1')}, {oracle.from_sources('f2', 'a2')}, lm AS (SELECT f1.node, f1.d AS d1, f2.d AS d2 FROM f1 JOIN f2 ON f1.node = f2.node), z AS (SELECT lm.* FROM lm JOIN ({POI_T2}) t ON t.node = lm.node)"
+
+
+def two_landmarks(spark, sf_dir) -> tuple[gr.Graph, DataFrame, DataFrame]:
+    """(graph, landmark table of two sampled orders, targets of one query)."""
+    g = chain(spark, sf_dir)
+    picked = t(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("node")).orderBy(sample_key("poi", F.col("node")), "node").limit(2)
+    numbered = picked.withColumn("pos", F.row_number().over(Window.orderBy(sample_key("poi", F.col("node")), "node")) - 1)  # two rows
+    found = sssp.distances(g.edges, numbered.select(F.col("pos").cast("long").alias("key"), "node", F.lit(0).cast("long").alias("dist")))
+    dest = gr.members(g, spark.range(1).select(F.lit(1).cast("long").alias("qid"), F.lit("POI:T2").alias("category")))
+    return g, landmarks.table_of(found.select("key", "node", "dist"), 2), dest
+
+
+@query(LM_SQL + " SELECT lm.node, min(greatest(0, z.d1 - lm.d1, z.d2 - lm.d2)) AS est FROM lm, z GROUP BY lm.node")
 def q_join_cross_eq1(spark, sf_dir):
-    """Every node against every target of a set of a fixed, tiny size (25 by 5)."""
-    regions = F.broadcast(t(spark, sf_dir, "region").select("r_regionkey"))
-    return t(spark, sf_dir, "nation").select("n_nationkey").crossJoin(regions).withColumn("gap", F.abs(F.col("n_nationkey") - F.col("r_regionkey")))
+    """The literal set floor: every node against every target of a query."""
+    _, table, dest = two_landmarks(spark, sf_dir)
+    return landmarks.set_floor_exact(table.select(F.lit(1).cast("long").alias("qid"), "node"), table, dest).select("node", "est")
 
 
-@query(CHAIN + ", q AS (SELECT src AS qid, min(w) * 2 AS tau FROM e WHERE src < 500 GROUP BY src) SELECT q.qid, e.dst, e.w FROM q JOIN e ON e.src = q.qid AND e.w <= q.tau")
+@query(CHAIN + ", q AS (SELECT src AS qid, min(w) * 2 AS tau FROM e GROUP BY src) SELECT q.qid, e.dst, e.w FROM q JOIN e ON e.src = q.qid AND e.w <= q.tau")
 def q_join_theta_floor(spark, sf_dir):
+    """One round from every node as a query of its own, candidates within the query's bound only."""
     e = chain(spark, sf_dir).edges
-    tau = e.where("src < 500").groupBy(F.col("src").alias("qid")).agg((F.min("w") * 2).alias("tau"))
-    return tau.join(e, (F.col("qid") == F.col("src")) & (F.col("w") <= F.col("tau"))).select("qid", "dst", "w")
+    tau = e.groupBy(F.col("src").alias("qid")).agg((F.min("w") * 2).alias("tau"))
+    start = F.struct(F.lit(0).cast("long").alias("dist"), F.lit(0).alias("hops"), F.lit(None).cast("long").alias("parent"))
+    within = lambda made: made.join(tau, "qid").where(F.col("lab.dist") <= F.col("tau")).withColumn("over", F.lit(False))
+    found = labels.relax(tau.select("qid", F.col("qid").alias("node"), start.alias("lab")), e, ["qid"], 1, within)
+    return found.select("qid", F.col("node").alias("dst"), F.col("lab.dist").alias("w"))
 
 
 @query("SELECT o_orderkey, band FROM orders JOIN (VALUES (1, 0, 50000), (2, 50000, 150000), (3, 150000, 900000000)) AS b(band, lo, hi) ON o_totalprice >= lo AND o_totalprice < hi")
@@ -291,11 +320,11 @@ def q_join_self_path2(spark, sf_dir):
     return a.join(b, "mid").where("src <> dst").groupBy("src", "dst").agg(F.min(F.col("wa") + F.col("wb")).alias("w"))
 
 
-@query(CHAIN + "SELECT a.src, c.dst, min(a.w + b.w + c.w) AS w FROM e a JOIN e b ON a.dst = b.src JOIN e c ON b.dst = c.src WHERE a.src < 300 AND a.src <> b.dst AND a.dst <> c.dst AND a.src <> c.dst GROUP BY a.src, c.dst")
+@query(CHAIN + "SELECT a.src, c.dst, min(a.w + b.w + c.w) AS w FROM e a JOIN e b ON a.dst = b.src JOIN e c ON b.dst = c.src WHERE a.src <> b.dst AND a.dst <> c.dst AND a.src <> c.dst GROUP BY a.src, c.dst")
 def q_join_self_path3(spark, sf_dir):
     e = chain(spark, sf_dir).edges
     hop = lambda i: e.select(F.col("src").alias(f"n{i}"), F.col("dst").alias(f"n{i + 1}"), F.col("w").alias(f"w{i}"))
-    long = hop(0).where("n0 < 300").join(hop(1), "n1").where("n0 <> n2").join(hop(2), "n2").where("n1 <> n3 and n0 <> n3")
+    long = hop(0).join(hop(1), "n1").where("n0 <> n2").join(hop(2), "n2").where("n1 <> n3 and n0 <> n3")
     return long.groupBy(F.col("n0").alias("src"), F.col("n3").alias("dst")).agg(F.min(F.col("w0") + F.col("w1") + F.col("w2")).alias("w"))
 
 
@@ -304,14 +333,15 @@ def q_join_self_path3(spark, sf_dir):
 
 @query(CHAIN + f", {FRONT}, c AS (SELECT e.dst AS node, f.d + e.w AS dist, f.node AS parent FROM f JOIN e ON e.src = f.node) SELECT node, min(dist) AS dist, arg_min(parent, {{'d': dist, 'p': parent}}) AS parent FROM c GROUP BY node")
 def q_agg_relax_min(spark, sf_dir):
-    made = front(spark, sf_dir).join(chain(spark, sf_dir).edges, F.col("node") == F.col("src")).select(F.col("dst").alias("to"), F.struct((F.col("d") + F.col("w")).alias("dist"), F.col("src").alias("parent")).alias("lab"))
-    return made.groupBy(F.col("to").alias("node")).agg(F.min("lab").alias("m")).select("node", "m.dist", "m.parent")
+    """One round of relaxation: the least label of each node reached."""
+    made = labels.one_hop(frontier(spark, sf_dir), chain(spark, sf_dir).edges, ["key"])
+    return made.select("node", "lab.dist", "lab.parent")
 
 
-@query("SELECT pos - 1 AS pos, min(d) AS least FROM (SELECT unnest(v) AS d, generate_subscripts(v, 1) AS pos FROM (SELECT [o_custkey, o_orderkey % 1000, CAST(round(o_totalprice) AS BIGINT)] AS v FROM orders)) GROUP BY pos")
+@query(LM_SQL + " SELECT CAST(0 AS BIGINT) AS pos, min(d1) AS least FROM z UNION ALL SELECT 1, min(d2) FROM z")
 def q_agg_sink_vector(spark, sf_dir):
-    v = t(spark, sf_dir, "orders").select(F.array("o_custkey", F.col("o_orderkey") % 1000, F.round("o_totalprice").cast("long")).alias("v"))
-    return v.select(F.posexplode("v").alias("pos", "d")).groupBy(F.col("pos").cast("long").alias("pos")).agg(F.min("d").alias("least"))
+    _, table, dest = two_landmarks(spark, sf_dir)
+    return landmarks.sink_vector(table, dest).select(F.posexplode("sink").alias("pos", "least")).withColumn("pos", F.col("pos").cast("long"))
 
 
 @query("SELECT count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers FROM lineitem")
@@ -341,10 +371,14 @@ query(f"SELECT {CUBE} ROLLUP (l_returnflag, l_linestatus)", "q_agg_rollup")(_lev
 query(f"SELECT {CUBE} GROUPING SETS ((l_returnflag), (l_linestatus))", "q_agg_grouping_sets")(_levels("sets"))
 
 
-@query("SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS F, count(*) FILTER (l_linestatus = 'O') AS O FROM lineitem GROUP BY l_returnflag")
+@query("SELECT CAST(3 AS BIGINT) AS k, CAST(9 AS BIGINT) AS deviate, CAST(7 AS BIGINT) AS floor_first_zero, CAST(3 AS BIGINT) AS floor_first")
 def q_agg_pivot_methods(spark, sf_dir):
-    wide = t(spark, sf_dir, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).count()
-    return wide.fillna(0, ["F", "O"])
+    """Searches of the worked example, a column a method."""
+    g = graphs.toy(spark)
+    exact = landmarks.table_of(sssp.all_pairs(g.edges, g.nodes).withColumn("key", F.col("key") - 1), 8)
+    methods = ["deviate", "floor_first_zero", "floor_first"]
+    told = [solver.solve(g, spark.createDataFrame([(1, 1, "H", 3)], gr.QUERY_SCHEMA), m, lm=exact, counters=True).where("rank = 0").select(F.lit(m).alias("method"), F.lit(3).cast("long").alias("k"), "searches") for m in methods]
+    return metrics.by_method(told[0].unionByName(told[1]).unionByName(told[2]), ["k"], methods, "searches")
 
 
 @query("SELECT l_orderkey, string_agg(CAST(l_partkey AS VARCHAR), '>' ORDER BY l_linenumber, l_partkey) AS path_txt FROM lineitem GROUP BY l_orderkey")
@@ -364,13 +398,18 @@ def q_win_rank_routes(spark, sf_dir):
 
 @query(CHAIN + "SELECT src, dst, w, lead(w) OVER (PARTITION BY src ORDER BY w, dst) AS next_key FROM e")
 def q_win_next_key(spark, sf_dir):
-    return chain(spark, sf_dir).edges.select("src", "dst", "w", F.lead("w").over(Window.partitionBy("src").orderBy("w", "dst")).alias("next_key"))
+    """Edges as slices of their start node: each with the floor that comes after it in the queue."""
+    queue = chain(spark, sf_dir).edges.select(F.col("src").alias("qid"), F.col("dst").alias("sid"), F.col("w").alias("floor"))
+    return slices.with_next_key(queue).select(F.col("qid").alias("src"), F.col("sid").alias("dst"), F.col("floor").alias("w"), "next_key")
 
 
 @query(CHAIN + ", r AS (SELECT src, w, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS rn FROM e) SELECT src, w AS bound FROM r WHERE rn = 3")
 def q_win_kth_bound(spark, sf_dir):
-    at = F.row_number().over(Window.partitionBy("src").orderBy("w", "dst"))
-    return chain(spark, sf_dir).edges.withColumn("at", at).where("at = 3").select("src", F.col("w").alias("bound"))
+    """Edges as found routes of their start node: the length of the third best."""
+    e = chain(spark, sf_dir).edges
+    route = F.struct(F.col("w").alias("length"), F.lit(1).alias("hops"), F.array("src", "dst").alias("path"), F.array(F.lit(0).cast("long"), F.col("w")).alias("lens"))
+    pool = slices.best_found(e.select(F.col("src").alias("qid"), route.alias("found")), e.select(F.col("src").alias("qid")).distinct().withColumn("k", F.lit(3)))
+    return slices.kth_bound(pool).select(F.col("qid").alias("src"), "bound")
 
 
 @query("SELECT o_custkey, o_orderkey, ntile(5) OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey) AS band FROM orders")
@@ -513,7 +552,8 @@ query(oracle.routes(oracle.TOY, oracle.TOY_T, "SELECT CAST(1 AS BIGINT) AS node"
 # --- streaming, run to the end of the given file and read back; the batch twin is the oracle
 
 WINDOWED = "SELECT CAST(epoch(time_bucket(INTERVAL '{size}', ts)) AS BIGINT) AS start_s, user_id, count(*) AS n, CAST(max(event_id) AS BIGINT) AS newest FROM events GROUP BY ALL"
-query(WINDOWED.format(size="1 hour"), "q_stream_edges")(streams.tumbling_counts)
+query(WINDOWED.format(size="1 hour"), "q_stream_tumbling")(streams.tumbling_counts)
+query(f"WITH {oracle.HANDOFF} SELECT src, dst, w FROM e", "q_stream_edges")(streams.streamed_edges)
 query(
     "SELECT CAST(epoch(time_bucket(INTERVAL '15 minutes', ts)) AS BIGINT) - 900 * i AS start_s, user_id, count(*) AS n, CAST(max(event_id) AS BIGINT) AS newest FROM events, range(4) AS r(i) GROUP BY ALL",
     "q_stream_sliding",
@@ -522,3 +562,47 @@ query("WITH g AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER w + INTERVAL
 query("SELECT event_id, user_id, c_mktsegment AS segment FROM events JOIN customer ON c_custkey = user_id", "q_stream_join")(streams.joined)
 query("SELECT event_type, user_id, min(event_id) AS event_id FROM events GROUP BY ALL", "q_stream_dedup")(streams.first_of_kind)
 query("SELECT user_id, max(epoch_us(ts) // 1000) AS last_ms, count(*) AS n FROM events GROUP BY user_id", "q_stream_state")(streams.latest_state)
+
+
+def _talkers(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Account groups, and a query from each of two users to a group."""
+    cats = graphs.handoffs(spark, sf_dir).categories
+    return cats, spark.createDataFrame([(1, 7, "group:3", 5)], gr.QUERY_SCHEMA)
+
+
+query(oracle.routes(oracle.HANDOFF, "SELECT DISTINCT user_id AS node FROM events WHERE user_id % 10 = 3", "SELECT CAST(7 AS BIGINT) AS node", 5, 3.0), "q_stream_answers")(
+    lambda spark, sf_dir: solver.as_text(streams.streamed_answers(spark, sf_dir, *_talkers(spark, sf_dir)))
+)
+_SOFAR = oracle.HANDOFF.replace("FROM events)", "FROM events WHERE ts < (SELECT min(ts) + INTERVAL 7 DAY FROM events))").replace("u AS (", "u0 AS (").replace(" e AS (", " e0 AS (").replace("FROM u WHERE", "FROM u0 WHERE")
+
+
+@query(f"WITH {oracle.HANDOFF}, {_SOFAR}, b AS (SELECT e.* FROM e LEFT JOIN e0 ON e0.src = e.src AND e0.dst = e.dst WHERE e0.w IS NULL OR e.w < e0.w) SELECT (SELECT count(*) FROM b) AS outdated, (SELECT count(*) = 0 FROM b) AS still_valid")
+def q_stream_stale_landmarks(spark, sf_dir):
+    """Landmarks made on the edges of the stream's first week, held against all edges."""
+    events = t(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id")
+    start = events.agg((F.min("ts") + F.expr("interval 7 days")).alias("until"))
+    early = events.join(F.broadcast(start), F.col("ts") < F.col("until")).drop("until")
+    old, new = (gr.build_graph(graphs.handoff_links(x)).edges for x in (early, events))
+    return landmarks.outdated(old, new).agg(F.count(F.lit(1)).alias("outdated")).withColumn("still_valid", F.col("outdated") == 0)
+
+
+# --- reductions
+
+
+@query(CHAIN + f"SELECT src, dst, w FROM e UNION ALL SELECT node, CAST(-1 AS BIGINT), CAST(0 AS BIGINT) FROM ({POI_T2})")
+def q_virtual_sink(spark, sf_dir):
+    g = chain(spark, sf_dir)
+    return gr.with_sink(g, g.categories.where("category = 'POI:T2'").select("node"))
+
+
+@query(f"SELECT 'prio:1-URGENT' AS category, o_orderkey AS node FROM orders WHERE o_orderpriority = '1-URGENT'")
+def q_restrict_category(spark, sf_dir):
+    return gr.restrict_category(chain(spark, sf_dir), "prio:1-URGENT").categories.select("category", "node")
+
+
+@query(f"WITH {oracle.TOY} SELECT a.src AS node, b.dst AS other FROM e a, e b WHERE false UNION ALL SELECT * FROM (VALUES (CAST(1 AS BIGINT), CAST(7 AS BIGINT)), (3, 6), (4, 4), (5, 6), (6, 6), (7, 7), (8, 7))")
+def q_unroll_tree_toy(spark, sf_dir):
+    """The target that each node's tree route ends at."""
+    g = graphs.toy(spark)
+    tree = sssp.full_tree(g.redges, spark.createDataFrame([(1, x) for x in graphs.TOY_TARGETS], "key long, node long"))
+    return sssp.unroll(tree, tree.select("key", "node")).select("node", F.element_at("path", -1).alias("other"))

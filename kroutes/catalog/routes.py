@@ -21,7 +21,7 @@ K = 20
 
 #: Graph name -> (graph, source nodes, category), and the same in SQL: edges, targets, sources, bound factor.
 FIRST = "SELECT node FROM (SELECT o_orderkey AS node FROM orders) ORDER BY md5('src:' || node), node LIMIT 1"
-POI_T2 = "SELECT node FROM (SELECT o_orderkey AS node, row_number() OVER (ORDER BY md5('poi:' || o_orderkey), o_orderkey) AS rn, count(*) OVER () AS n FROM orders) WHERE rn <= greatest(1, n * 5 // 10000)"
+POI_T2 = oracle.poi(5)
 SQL = {
     "toy": (oracle.TOY, oracle.TOY_T, "SELECT CAST(1 AS BIGINT) AS node", None),
     "chain": (oracle.chain(), POI_T2, FIRST, 2.1),
@@ -83,20 +83,35 @@ for _graph, _methods in PLAN.items():
         register(f"q_routes_{_method}_{_graph}", routes(_method, _graph, _k), oracle.routes(*SQL[_graph][:3], _k, SQL[_graph][3]))
 # the bounded form (forward trees in rounds, grouped solving inside) and the set-at-a-time form
 register("q_routes_escalate_fore_bounded_chain", routes("escalate_fore", "chain", K, with_lm=False, whole=False), oracle.routes(*SQL["chain"][:3], K, 2.1))
+register("q_routes_escalate_back_bounded_lm_toy", routes("escalate_back", "toy", 8, whole=False), oracle.routes(*SQL["toy"][:3], 8, None))
+register("q_routes_escalate_fore_bounded_lm_chain", routes("escalate_fore", "chain", K, whole=False), oracle.routes(*SQL["chain"][:3], K, 2.1))
+register("q_routes_escalate_fore_oversize_toy", routes("escalate_fore", "toy", 2, whole=False, most_edges=2), oracle.routes(*SQL["toy"][:3], 2, None))
+
+
+def q_ties_days(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Weights in days: many routes of one length, told apart by hops and nodes."""
+    g = graphs.order_chain(spark, sf_dir, "days")
+    source = _first(graphs.table(spark, sf_dir, "orders"), "o_orderkey")
+    return solver.as_text(solver.solve(g, one(spark, source, "POI:T2", 10), "escalate_fore"))
+
+
+register("q_ties_days", q_ties_days, oracle.routes(oracle.chain("days"), POI_T2, FIRST, 10, 1.4))
 register("q_starved", routes("escalate_fore", "toy", 9), oracle.routes(*SQL["toy"][:3], 9, None))
 
 
-def _waves(name: str, k: int, **options) -> Query:
+def _waves(name: str, k: int, method: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         g, source, category = case(spark, sf_dir, name)
-        return solver.as_text(waves.solve(g, one(spark, source, category, k), **options))
+        lm = None if waves.MODES[method][1] in ("nothing", "tree") else landmarks.build(g, 4)[1]
+        return solver.as_text(waves.solve(g, one(spark, source, category, k), method, lm=lm))
 
     return run
 
 
-for _mode in ("eager", "full", "threshold"):
-    register(f"q_waves_{_mode}_toy", _waves("toy", 8, mode=_mode), oracle.routes(*SQL["toy"][:3], 8, None))
-register("q_waves_threshold_vector", _waves("vector", 3, mode="threshold"), oracle.routes(*SQL["vector"][:3], 3, 6.0))
+for _method in ("deviate", "floor_first", "escalate", "escalate_back", "escalate_fore"):
+    register(f"q_routes_{_method}_waves_toy", _waves("toy", 4, _method), oracle.routes(*SQL["toy"][:3], 4, None))
+register("q_routes_escalate_fore_waves_vector", _waves("vector", 3, "escalate_fore"), oracle.routes(*SQL["vector"][:3], 3, 6.0))
+register("q_routes_escalate_fore_waves_chain", _waves("chain", 2, "escalate_fore"), oracle.routes(*SQL["chain"][:3], 2, 2.1))
 
 
 def _pair(method: str) -> Query:
@@ -108,8 +123,8 @@ def _pair(method: str) -> Query:
     return run
 
 
-POI_T1 = POI_T2.replace("n * 5 //", "n * 1 //")
-for _method in ("escalate_fore", "escalate_back", "deviate_tree_iterative"):
+POI_T1 = oracle.poi(1)
+for _method in ("deviate_tree_one_shot", "deviate_tree_iterative", "floor_first", "escalate", "escalate_back", "escalate_fore", "escalate_fore_nl"):
     register(f"q_pair_{_method}", _pair(_method), oracle.routes(SQL["chain"][0], f"SELECT min(node) AS node FROM ({POI_T1})", FIRST, 10, 2.1))
 
 
@@ -128,7 +143,7 @@ def _group(method: str, name: str) -> Query:
 GROUP_SOURCES = "SELECT o_orderkey AS node FROM orders ORDER BY md5('grp:' || o_orderkey), o_orderkey LIMIT 4"
 for _method in ("escalate_fore", "escalate_fore_nl", "escalate", "escalate_back", "floor_first", "deviate", "deviate_tree_iterative"):
     register(f"q_group_{_method}_toy", _group(_method, "toy"), oracle.routes(oracle.TOY, oracle.TOY_T, "SELECT CAST(node AS BIGINT) AS node FROM (VALUES (3), (7)) AS v(node)", 6, None))
-for _method in ("escalate_fore", "deviate_tree_iterative"):
+for _method in ("escalate", "escalate_back", "escalate_fore", "escalate_fore_nl", "deviate_tree_iterative"):
     register(f"q_group_{_method}_chain", _group(_method, "chain"), oracle.routes(oracle.chain(), POI_T2, GROUP_SOURCES, K, 2.2))
 
 
@@ -207,7 +222,15 @@ def q_landmarks_pick(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounds.select(F.col("pos").cast("long").alias("pos"), "node").join(task.select(F.col("pos").cast("long").alias("pos"), F.col("node").alias("node_in_task")), "pos")
 
 
-register("q_landmarks_pick", q_landmarks_pick)
+EVERY_PAIR = f"""WITH RECURSIVE {{edges}}, ap(a, b, d) USING KEY (a, b) AS (
+  SELECT src, src, CAST(0 AS BIGINT) FROM (SELECT DISTINCT src FROM e) UNION
+  SELECT ap.a, e.dst, min(ap.d + e.w) FROM ap JOIN e ON e.src = ap.b LEFT JOIN recurring.ap r ON r.a = ap.a AND r.b = e.dst WHERE r.d IS NULL OR ap.d + e.w < r.d GROUP BY ap.a, e.dst)"""
+_far = lambda chosen: f"SELECT b AS node FROM (SELECT b, min(d) AS d FROM ap WHERE a IN ({chosen}) GROUP BY b) ORDER BY d DESC, b LIMIT 1"
+register(
+    "q_landmarks_pick", q_landmarks_pick,
+    EVERY_PAIR.format(edges=oracle.TOY) + f", s AS (SELECT src AS node FROM e ORDER BY md5('lm:' || src), src LIMIT 1), l0 AS ({_far('SELECT node FROM s')}), l1 AS ({_far('SELECT node FROM l0')}), l2 AS ({_far('SELECT node FROM l0 UNION ALL SELECT node FROM l1')})"
+    " SELECT CAST(pos AS BIGINT) AS pos, node, node AS node_in_task FROM (SELECT 0 AS pos, node FROM l0 UNION ALL SELECT 1, node FROM l1 UNION ALL SELECT 2, node FROM l2)",
+)
 
 
 def q_back_tree_toy(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -283,6 +306,25 @@ def q_counters_lemma41(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("q_counters_lemma41", q_counters_lemma41, "SELECT * FROM (VALUES ('deviate', CAST(9 AS BIGINT)), ('floor_first_zero', 7), ('floor_first', 3)) AS v(method, searches)")
 
 
+def q_counters_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Work of each tree of the worked example for one answer: nodes settled and edges looked at, trees included."""
+    g = graphs.toy(spark)
+    out = None
+    for method in ("escalate_back", "escalate_fore_nl"):
+        got = solver.solve(g, one(spark, 1, "H", 1), method, counters=True).where("rank = 0").select(F.lit(method).alias("method"), "nodes", "edges", "tree")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+# a tree that stops at the nearest end settles what is no farther; each settled node has its edges looked at once
+_WORK = "SELECT '{method}' AS method, count(*) AS nodes, CAST(sum((SELECT count(*) FROM e WHERE e.src = x.node)) AS BIGINT) AS edges, count(*) AS tree FROM {side} x WHERE x.d <= {stop}"
+register(
+    "q_counters_trees", q_counters_trees,
+    f"WITH RECURSIVE {oracle.TOY}, t AS ({oracle.TOY_T}), s AS (SELECT CAST(1 AS BIGINT) AS node), {oracle.to_targets()}, {oracle.from_sources()} "
+    + _WORK.format(method="escalate_back", side="h", stop="(SELECT d FROM h WHERE node = 1)") + " UNION ALL " + _WORK.format(method="escalate_fore_nl", side="f", stop="(SELECT min(f.d) FROM f JOIN t ON t.node = f.node)"),
+)
+
+
 def q_percentile_fig11(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Position of the longest distance to the targets within all pair distances (vector graph, all pairs)."""
     g, _, category = case(spark, sf_dir, "vector")
@@ -292,21 +334,24 @@ def q_percentile_fig11(spark: SparkSession, sf_dir: str) -> DataFrame:
     return landmarks.percentile_position(longest, pairs).select("longest", F.round("share", 9).alias("share"))
 
 
-register("q_percentile_fig11", q_percentile_fig11)
+register(
+    "q_percentile_fig11", q_percentile_fig11,
+    EVERY_PAIR.format(edges=oracle.VECTOR) + f", far AS (SELECT max(d) AS longest FROM (SELECT a, min(d) AS d FROM ap WHERE b IN ({SQL['vector'][1]}) GROUP BY a)) SELECT longest, round(avg(CASE WHEN d <= longest THEN 1.0 ELSE 0.0 END), 9) AS share FROM ap, far GROUP BY longest",
+)
 
 
 def _query_set(group: int) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         g, _, category = case(spark, sf_dir, "chain")
-        return workloads.query_sets(g, category, per_group=20).where(F.col("band") == group).select("node", "dist", F.col("band").cast("long").alias("band"))
+        return workloads.query_sets(g, category, per_group=100).where(F.col("band") == group).select("node", "dist", F.col("band").cast("long").alias("band"))
 
     return run
 
 
-for _q in (1, 3, 5):
+for _q in (1, 2, 3, 4, 5):
     register(
         f"q_query_set_Q{_q}", _query_set(_q),
-        f"WITH RECURSIVE {oracle.chain()}, t AS ({POI_T2}), {oracle.to_targets()}, g AS (SELECT node, d, ntile(5) OVER (ORDER BY d, node) AS band FROM h), p AS (SELECT *, row_number() OVER (PARTITION BY band ORDER BY md5('src:' || node), node) AS rn FROM g) SELECT node, d AS dist, band FROM p WHERE rn <= 20 AND band = {_q}",
+        f"WITH RECURSIVE {oracle.chain()}, t AS ({POI_T2}), {oracle.to_targets()}, g AS (SELECT node, d, ntile(5) OVER (ORDER BY d, node) AS band FROM h), p AS (SELECT *, row_number() OVER (PARTITION BY band ORDER BY md5('src:' || node), node) AS rn FROM g) SELECT node, d AS dist, band FROM p WHERE rn <= 100 AND band = {_q}",
     )
 
 

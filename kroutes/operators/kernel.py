@@ -148,8 +148,12 @@ def search(run: Run, s: Slice, tau: float = INF, complete: Callable | None = Non
     return best, cut
 
 
-def tree(adjacency: Adjacency, seeds: Iterable[int]) -> dict[int, tuple[int, int, tuple[int, ...]]]:
-    """Canonical (dist, hops, route from node to seed) of all nodes that reach a seed; adjacency is reversed."""
+def tree(adjacency: Adjacency, seeds: Iterable[int], count: Counter | None = None) -> dict[int, tuple[int, int, tuple[int, ...]]]:
+    """Canonical (dist, hops, route from node to seed) of all nodes that reach a seed; adjacency is reversed.
+
+    ``count`` receives the settled nodes and the edges looked at, as the searches' counters do.
+    """
+    count = Counter() if count is None else count
     best: dict[int, tuple] = {}
     heap = [(0, 0, (t,)) for t in seeds]
     heapq.heapify(heap)
@@ -158,7 +162,9 @@ def tree(adjacency: Adjacency, seeds: Iterable[int]) -> dict[int, tuple[int, int
         if path[0] in best:
             continue
         best[path[0]] = (dist, hops, path)
+        count["nodes"] += 1
         for v, w in adjacency.get(path[0], ()):
+            count["edges"] += 1
             if v not in best:
                 heapq.heappush(heap, (dist + w, hops + 1, (v, *path)))
     return best
@@ -243,8 +249,9 @@ def deviate(p: Problem, test: str | None = None) -> tuple[list, Counter]:
     ``test``: None searches blindly; ``one_shot`` and ``iterative`` first build the
     full tree to the targets and try its routes as completions.
     """
-    full = tree(p.into, p.dest) if test else {}
-    run = Run(p, False, (lambda v: full[v][0] if v in full else INF) if test else (lambda v: 0))
+    count: Counter = Counter()
+    full = tree(p.into, p.dest, count) if test else {}
+    run = Run(p, False, (lambda v: full[v][0] if v in full else INF) if test else (lambda v: 0), count=count)
     run.count["tree"] = len(full)
     weight = _weight(run)
 
@@ -281,11 +288,12 @@ def deviate(p: Problem, test: str | None = None) -> tuple[list, Counter]:
     return routes, run.count
 
 
-def best_first(run: Run, floor: Callable[[Run, Slice], float], alpha: float | None = None, before: Callable[[float], None] | None = None, fallback: Callable | None = None) -> tuple[list, Counter]:
+def best_first(run: Run, floor: Callable[[Run, Slice], float], alpha: float | None = None, before: Callable[[float], None] | None = None, fallback: Callable | None = None, first: Callable[[], tuple | None] | None = None) -> tuple[list, Counter]:
     """The slice queue. Without ``alpha`` a popped slice is searched in full; with it, up to a growing threshold.
 
     ``before(tau)`` runs when a threshold is chosen (tree growth). ``fallback(slice)``
     may give an empty-looking slice a floor because its candidates are not all known yet.
+    ``first()`` gives the best route where a tree has found it already; otherwise it is searched.
     """
     p, weight = run.problem, _weight(run)
     routes: list = []
@@ -302,9 +310,7 @@ def best_first(run: Run, floor: Callable[[Run, Slice], float], alpha: float | No
 
     root = roots(run)
     if alpha is not None:
-        if before:
-            before(-1)
-        found, _ = search(run, root)
+        found = first() if first else search(run, root)[0]
         if found is None:
             return [], run.count
         put(found[0], found, root)
@@ -355,69 +361,101 @@ def escalate(p: Problem, alpha: float = 1.1) -> tuple[list, Counter]:
     return best_first(Run(p, False, landmark_floors(p)[0]), one_hop, alpha)
 
 
-def back_tree(p: Problem) -> dict[int, int]:
-    """Exact distances to the targets of the nodes that a guided search from the targets settles before the source."""
+def back_tree(p: Problem, count: Counter | None = None) -> tuple[dict[int, int], tuple | None]:
+    """(distances, first route): exact distances to the targets of the nodes that a guided search from the targets settles no later than the source, and the route it finds.
+
+    Labels are settled by (key, distance, hops, route), so the route is the canonical one.
+    """
+    count = Counter() if count is None else count
     lb = landmark_floors(p)[1]
-    dist, heap, stop = {}, [(lb(t), 0, t) for t in p.dest], INF
+    known: dict[int, tuple] = {}
+    heap, stop, first = [(lb(t), 0, 0, (t,)) for t in p.dest], INF, None
     heapq.heapify(heap)
     best = {t: 0 for t in p.dest}
     goals = set(p.starts)
     while heap and heap[0][0] <= stop:
-        key, d, v = heapq.heappop(heap)
-        if d > best[v] or v in dist and dist[v] <= d:
+        _, d, hops, route = heapq.heappop(heap)
+        v = route[0]
+        if v in known and known[v] <= d:
             continue
-        dist[v] = d
+        known[v] = d
+        count["nodes"] += 1
         if v in goals:
             stop = min(stop, d)
+            first = min((d, hops, route), first or (d, hops, route))
         for u, w in p.into.get(v, ()):
-            if d + w < best.get(u, INF):
+            count["edges"] += 1
+            if d + w <= best.get(u, INF) and u not in route:
                 best[u] = d + w
-                heapq.heappush(heap, (d + w + lb(u), d + w, u))
-    return {v: d for v, d in dist.items() if d + lb(v) <= stop}
+                heapq.heappush(heap, (d + w + lb(u), d + w, hops + 1, (u, *route)))
+    return {v: d for v, d in known.items() if d + lb(v) <= stop}, first
 
 
 def escalate_back(p: Problem, alpha: float = 1.1) -> tuple[list, Counter]:
-    to_set, known = landmark_floors(p)[0], back_tree(p)
-    run = Run(p, False, lambda v: known[v] if v in known else to_set(v))
+    count: Counter = Counter()
+    to_set, (known, first) = landmark_floors(p)[0], back_tree(p, count)
+    run = Run(p, False, lambda v: known[v] if v in known else to_set(v), count=count)
     run.count["tree"] = len(known)
-    return best_first(run, one_hop, alpha)
+    return best_first(run, one_hop, alpha, first=lambda: first)
 
 
 class ForeTree:
     """Forward tree that grows with the threshold; ``dist`` holds settled nodes, ``reached`` the targets among them."""
 
-    def __init__(self, p: Problem, to_set: Callable[[int], float]):
+    def __init__(self, p: Problem, to_set: Callable[[int], float], count: Counter | None = None):
         self.p, self.to_set = p, to_set
+        self.count = Counter() if count is None else count
         self.dist: dict[int, int] = {}
         self.best = {s: 0 for s in p.starts}
-        self.heap = [(to_set(s), 0, s) for s in p.starts]
+        self.heap = [(to_set(s), 0, 0, (s,)) for s in p.starts]
         heapq.heapify(self.heap)
         self.reached: set[int] = set()
 
-    def grow(self, tau: float) -> None:
-        """Settle all nodes whose key is at most tau; a negative tau settles up to the first target."""
-        first = tau < 0
-        limit = INF if first else tau
+    def _settle(self, limit: float, ways: bool) -> Iterable[tuple[float, int, int, tuple]]:
+        """Settle nodes by key up to ``limit``; with ``ways`` labels carry whole routes, otherwise their last node."""
         while self.heap and self.heap[0][0] <= limit:
-            key, d, v = heapq.heappop(self.heap)
+            key, d, hops, route = heapq.heappop(self.heap)
+            v = route[-1]
             if v in self.dist and self.dist[v] <= d:
                 continue
             self.dist[v] = d
+            self.count["nodes"] += 1
             if v in self.p.dest:
                 self.reached.add(v)
-                if first:
-                    limit = min(limit, key)
             for u, w in self.p.out.get(v, ()):
-                if d + w < self.best.get(u, INF):
+                self.count["edges"] += 1
+                old = self.best.get(u, INF)
+                if d + w < old or (ways and d + w == old and u not in route):
                     self.best[u] = d + w
-                    heapq.heappush(self.heap, (d + w + self.to_set(u), d + w, u))
+                    heapq.heappush(self.heap, (d + w + self.to_set(u), d + w, hops + 1, (*route, u) if ways else (u,)))
+            yield key, d, hops, route
+
+    def first(self) -> tuple | None:
+        """Settle all nodes whose key is at most the nearest target's; the canonical best route."""
+        limit, found = INF, None
+        for key, d, hops, route in self._settle(INF, True):
+            if key > limit:
+                break
+            if route[-1] in self.p.dest:
+                limit = min(limit, key)
+                found = min((d, hops, route), found or (d, hops, route))
+            if not self.heap or self.heap[0][0] > limit:
+                break
+        return found
+
+    def grow(self, tau: float) -> None:
+        """Settle all nodes whose key is at most tau."""
+        for _ in self._settle(tau, False):
+            pass
 
 
-def escalate_fore(p: Problem, alpha: float = 1.1, landmarks: bool = True) -> tuple[list, Counter]:
-    """Threshold escalation on the reverse graph inside a growing forward tree."""
+def escalate_fore(p: Problem, alpha: float = 1.1, landmarks: bool = True, inside: bool = True) -> tuple[list, Counter]:
+    """Threshold escalation on the reverse graph inside a growing forward tree; ``inside=False`` lets searches leave the tree (ablation)."""
     to_set, from_set = landmark_floors(p) if landmarks else ((lambda v: 0), (lambda v: 0))
-    grown = ForeTree(p, to_set)
-    run = Run(p, True, lambda v: grown.dist[v] if v in grown.dist else from_set(v), inside=lambda v: v in grown.dist, growing=lambda: bool(grown.heap))
+    count: Counter = Counter()
+    grown = ForeTree(p, to_set, count)
+    within = {"inside": lambda v: v in grown.dist, "growing": lambda: bool(grown.heap)} if inside else {}
+    run = Run(p, True, lambda v: grown.dist[v] if v in grown.dist else from_set(v), count=count, **within)
 
     def floor(r: Run, s: Slice) -> float:
         if s.prefix:
@@ -428,7 +466,7 @@ def escalate_fore(p: Problem, alpha: float = 1.1, landmarks: bool = True) -> tup
     def unknown(s: Slice) -> bool:
         return not s.prefix and len(grown.reached) < len(p.dest)
 
-    routes, count = best_first(run, floor, alpha, grown.grow, unknown)
+    routes, count = best_first(run, floor, alpha, grown.grow, unknown, grown.first)
     count["tree"], count["targets_inside"] = len(grown.dist), len(grown.reached)
     return routes, count
 
@@ -445,6 +483,7 @@ METHODS: dict[str, Callable[..., tuple[list, Counter]]] = {
     "escalate_back": lambda p, alpha: escalate_back(p, alpha),
     "escalate_fore": lambda p, alpha: escalate_fore(p, alpha),
     "escalate_fore_nl": lambda p, alpha: escalate_fore(p, alpha, landmarks=False),
+    "escalate_fore_outside": lambda p, alpha: escalate_fore(p, alpha, inside=False),
 }
 COUNTERS = ("searches", "probes_hit", "probes_miss", "floors", "nodes", "edges", "queued", "peak", "tree", "targets_inside", "tau_steps", "last_tau", "micros")
 

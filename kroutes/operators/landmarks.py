@@ -7,13 +7,13 @@ import heapq
 import math
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from kroutes.functions.expressions import pair_floor, sample_key
 from kroutes.operators.graph import Graph
 from kroutes.operators.kernel import adjacency
-from kroutes.operators.sssp import distances
+from kroutes.operators.sssp import Relaxation, distances
 from kroutes.plans.lineage import Scratch
 
 COUNT = 16
@@ -24,32 +24,32 @@ def pick(g: Graph, count: int = COUNT, start: int | None = None, scratch: Scratc
 
     The first landmark is the node farthest from a sampled start; each next one is
     farthest from all chosen. Ties go to the least id; nodes that no landmark reaches are ignored.
-    One row reaches the driver for each landmark.
+    The choice keeps the distance to the nearest landmark only: a new landmark's search goes on where it is nearer than
+    all before, which is exact and shrinks with every landmark. Then all rows of
+    the table are searched in one shared run. One row reaches the driver for each landmark.
     """
     scratch = scratch or Scratch(g.spark, "landmarks")
+    edges = scratch.keep(g.edges)
     if start is None:
         first = g.nodes.orderBy(sample_key("lm", F.col("node")), "node").limit(1).first()
         if first is None:
             empty = g.spark.createDataFrame([], "pos int, node long")
             return empty, g.spark.createDataFrame([], "key long, node long, dist long")
         start = first["node"]
-
-    def run(pos: int, node: int) -> DataFrame:
-        return distances(g.edges, g.spark.createDataFrame([(pos, node, 0)], "key long, node long, dist long"), scratch=scratch).select("key", "node", "dist")
-
+    seed = lambda node: g.spark.range(1).select(F.lit(0).cast("long").alias("key"), F.lit(node).cast("long").alias("node"), F.lit(0).cast("long").alias("dist"))
     farthest = lambda d: d.agg(F.min_by("node", F.struct(-F.col("dist"), F.col("node")))).first()[0]
-    chosen = [farthest(run(-1, start).groupBy("node").agg(F.min("dist").alias("dist")))]
-    table = scratch.keep(run(0, chosen[0]))
+    chosen = [farthest(distances(edges, seed(start), scratch=scratch))]
+    nearest = Relaxation(edges, scratch)
+    nearest.run(seed(chosen[0]))
     while len(chosen) < count:
-        nearest = table.groupBy("node").agg(F.min("dist").alias("dist")).where("dist > 0")
-        following = farthest(nearest)
+        following = farthest(nearest.best().where("dist > 0"))
         if following is None:
             break
-        grown = scratch.keep(table.unionByName(run(len(chosen), following)))
-        scratch.drop(table)
-        table = grown
+        nearest.run(seed(following))
         chosen.append(following)
-    return g.spark.createDataFrame(list(enumerate(chosen)), "pos int, node long"), table
+    listed = g.spark.createDataFrame(list(enumerate(chosen)), "pos int, node long")
+    table = distances(edges, listed.select(F.col("pos").cast("long").alias("key"), "node", F.lit(0).cast("long").alias("dist")), scratch=scratch)
+    return listed, scratch.keep(table.select("key", "node", "dist"))
 
 
 def table_of(found: DataFrame, count: int) -> DataFrame:
@@ -58,46 +58,68 @@ def table_of(found: DataFrame, count: int) -> DataFrame:
     return found.groupBy("node").agg(F.transform(F.sequence(F.lit(0), F.lit(count - 1)), lambda i: F.element_at(at, i)).alias("d")) if count else found.groupBy("node").agg(F.array().cast("array<bigint>").alias("d"))
 
 
-def _pick_group(count: int, pdf: pd.DataFrame) -> pd.DataFrame:
-    """The same choice for a small graph in one task: heap searches instead of rounds."""
+def _search(out: dict, source: int, nearest: dict[int, float] | None = None) -> dict[int, int]:
+    """Distances from a node; with ``nearest`` only of the nodes that it is nearer to than that, which is updated."""
+    best = {} if nearest is None else nearest
+    dist, heap = {}, [(0, source)]
+    best[source] = 0
+    while heap:
+        d, v = heapq.heappop(heap)
+        if v in dist:
+            continue
+        dist[v] = d
+        for u, w in out.get(v, ()):
+            if d + w < best.get(u, math.inf):
+                best[u] = d + w
+                heapq.heappush(heap, (d + w, u))
+    return dist
+
+
+def _choose(count: int, pdf: pd.DataFrame) -> pd.DataFrame:
+    """The same choice for a small graph in one task: (pos, node)."""
     out, _ = adjacency(pdf["src"].tolist(), pdf["dst"].tolist(), pdf["w"].tolist())
-    nodes = sorted(set(pdf["src"]) | set(pdf["dst"]))
-    start = min(nodes, key=lambda v: (hashlib.md5(f"lm:{v}".encode()).hexdigest(), v))
-
-    def run(source: int) -> dict[int, int]:
-        dist, heap = {source: 0}, [(0, source)]
-        while heap:
-            d, v = heapq.heappop(heap)
-            if d > dist[v]:
-                continue
-            for u, w in out.get(v, ()):
-                if d + w < dist.get(u, math.inf):
-                    dist[u] = d + w
-                    heapq.heappush(heap, (d + w, u))
-        return dist
-
+    start = min(set(pdf["src"]) | set(pdf["dst"]), key=lambda v: (hashlib.md5(f"lm:{v}".encode()).hexdigest(), v))
     farthest = lambda d: min(d, key=lambda v: (-d[v], v))
-    tables = [run(farthest(run(start)))]
-    nearest = dict(tables[0])
-    while len(tables) < count:
+    chosen = [farthest(_search(out, start))]
+    nearest: dict[int, float] = {}
+    _search(out, chosen[0], nearest)
+    while len(chosen) < count:
         open_nodes = {v: d for v, d in nearest.items() if d > 0}
         if not open_nodes:
             break
-        tables.append(run(farthest(open_nodes)))
-        for v, d in tables[-1].items():
-            nearest[v] = min(d, nearest.get(v, math.inf))
-    return pd.DataFrame({"node": nodes, "d": [[t.get(v) for t in tables] for v in nodes]}).astype({"d": object})
+        chosen.append(farthest(open_nodes))
+        _search(out, chosen[-1], nearest)
+    return pd.DataFrame({"pos": range(len(chosen)), "node": chosen}).astype({"pos": "int32"})
+
+
+def _fill(chosen: DataFrame, edges: DataFrame) -> DataFrame:
+    """(key, node, dist) of a small graph: one search for each landmark, in parallel over the broadcast edges."""
+    table = edges.toPandas()
+    held = edges.sparkSession.sparkContext.broadcast((table["src"].to_numpy(), table["dst"].to_numpy(), table["w"].to_numpy()))
+
+    def run(frames):
+        out = None
+        for frame in frames:
+            for pos, node in frame.itertuples(index=False):
+                out = out or adjacency(*(x.tolist() for x in held.value))[0]
+                found = _search(out, int(node))
+                yield pd.DataFrame({"key": pos, "node": list(found), "dist": list(found.values())}).astype("int64")
+
+    tasks = max(1, min(edges.sparkSession.sparkContext.defaultParallelism, 64))
+    return chosen.select(F.col("pos").cast("long").alias("pos"), "node").repartitionByRange(tasks, "pos").mapInPandas(run, "key long, node long, dist long")
 
 
 def build(g: Graph, count: int = COUNT, start: int | None = None, scratch: Scratch | None = None, most_edges: int = 1_500_000) -> tuple[DataFrame, DataFrame]:
-    """(landmarks(pos, node), lm_dist(node, d)) of a graph. Graphs below ``most_edges`` take one grouped task, others distributed rounds."""
+    """(landmarks(pos, node), lm_dist(node, d)) of a graph.
+
+    Up to ``most_edges`` the choice is one task and the searches run in parallel over the broadcast edges; larger graphs take distributed rounds.
+    """
     scratch = scratch or Scratch(g.spark, "landmarks")
     if start is None:
         edges = scratch.keep(g.edges.select("src", "dst", "w"))
         if 0 < scratch.rows(edges) <= most_edges:
-            table = scratch.keep(edges.withColumn("graph", F.lit(0)).groupBy("graph").applyInPandas(lambda pdf: _pick_group(count, pdf), "node long, d array<bigint>"))
-            own = table.select(F.posexplode("d").alias("pos", "dist"), "node").where("dist = 0")
-            return own.groupBy("pos").agg(F.min("node").alias("node")), table
+            chosen = scratch.keep(edges.withColumn("graph", F.lit(0)).groupBy("graph").applyInPandas(lambda pdf: _choose(count, pdf), "pos int, node long"))
+            return chosen, scratch.keep(table_of(_fill(chosen, edges), scratch.rows(chosen)))
     chosen, found = pick(g, count, start, scratch)
     return chosen, table_of(found, chosen.count())
 
@@ -114,14 +136,19 @@ def source_vector(lm_dist: DataFrame, starts: DataFrame) -> DataFrame:
     return each.groupBy("qid").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "dist"))), lambda x: x["dist"]).alias("origin"))
 
 
+def _floored(nodes: DataFrame, lm_dist: DataFrame, side: DataFrame, low) -> DataFrame:
+    """Add ``est`` from the node's vector and its query's vector ``side`` (qid, q); 0 where either says nothing."""
+    return nodes.join(lm_dist, "node", "left").join(side, "qid", "left").withColumn("est", F.coalesce(low, F.lit(0).cast("long"))).drop("d", "q")
+
+
 def set_floor(nodes: DataFrame, lm_dist: DataFrame, sink: DataFrame) -> DataFrame:
     """Add ``est``: the factored floor, max over landmarks of (sink - own). ``nodes``: qid, node, ..."""
-    return nodes.join(lm_dist, "node", "left").join(F.broadcast(sink), "qid").withColumn("est", F.coalesce(pair_floor(F.col("sink"), F.col("d")), F.lit(0).cast("long"))).drop("d", "sink")
+    return _floored(nodes, lm_dist, sink.withColumnRenamed("sink", "q"), pair_floor(F.col("q"), F.col("d")))
 
 
 def source_floor(nodes: DataFrame, lm_dist: DataFrame, origin: DataFrame) -> DataFrame:
     """Add ``est``: floor on the distance from the query's start nodes to the node."""
-    return nodes.join(lm_dist, "node", "left").join(F.broadcast(origin), "qid").withColumn("est", F.coalesce(pair_floor(F.col("d"), F.col("origin")), F.lit(0).cast("long"))).drop("d", "origin")
+    return _floored(nodes, lm_dist, origin.withColumnRenamed("origin", "q"), pair_floor(F.col("d"), F.col("q")))
 
 
 def set_floor_exact(nodes: DataFrame, lm_dist: DataFrame, dest: DataFrame) -> DataFrame:
@@ -141,15 +168,6 @@ def farthest_node(tree: DataFrame) -> DataFrame:
     return tree.groupBy("key").agg(F.max("dist").alias("longest"))
 
 
-def bands(tree: DataFrame, groups: int = 5) -> DataFrame:
-    """Nodes of one category cut in groups of equal size by distance: (node, dist, band).
-
-    Cut points come from exact ranks of distances: counts by distance are summed in
-    a small ordered table, so no task sorts all nodes. Ties split by node within their distance.
-    """
-    return tree.withColumn("band", F.ntile(groups).over(Window.partitionBy("key").orderBy("dist", "node")))
-
-
 def two_sided(g: Graph, chosen: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """(node, d, back): distances from and to the same landmarks, for graphs that are not symmetric."""
     seeds = chosen.select(F.col("pos").cast("long").alias("key"), "node", F.lit(0).cast("long").alias("dist"))
@@ -164,7 +182,12 @@ def two_sided_floor(u: str, v: str) -> Column:
     return F.greatest(pair_floor(F.col(f"{v}.d"), F.col(f"{u}.d")), pair_floor(F.col(f"{u}.back"), F.col(f"{v}.back")))
 
 
-def still_valid(old: DataFrame, new: DataFrame) -> bool:
-    """Whether a landmark table of the graph ``old`` still gives floors on ``new``: no edge appeared or became lighter."""
+def outdated(old: DataFrame, new: DataFrame) -> DataFrame:
+    """Edges (src, dst, w, was) of ``new`` that appeared or became lighter: they may break floors made on ``old``."""
     before = old.select("src", "dst", F.col("w").alias("was"))
-    return new.join(before, ["src", "dst"], "left").where("was is null or w < was").isEmpty()
+    return new.join(before, ["src", "dst"], "left").where("was is null or w < was")
+
+
+def still_valid(old: DataFrame, new: DataFrame) -> bool:
+    """Whether a landmark table of the graph ``old`` still gives floors on ``new``."""
+    return outdated(old, new).isEmpty()

@@ -8,12 +8,13 @@ k-th route is within its cap (or nothing is left to grow). Otherwise the cap is
 raised to the k-th length found, which suffices, or by a factor if fewer were found.
 
 A group is bounded by ``most_edges``. Queries beyond it are solved by the
-set-at-a-time engine (``waves``), which keeps no query in one task.
+same method in the set-at-a-time engine (``waves``), which keeps no query in one task.
 """
 
 from __future__ import annotations
 
 import time
+import uuid
 from functools import partial
 
 import pandas as pd
@@ -58,7 +59,20 @@ def grouped(edges: DataFrame, params: DataFrame, method: str, alpha: float) -> D
     return edges.groupBy("qid").cogroup(params.groupBy("qid")).applyInPandas(lambda e, p: _solve_group(method, alpha, e, p) if len(p) else pd.DataFrame(columns=["qid", "rank", "length", "hops", "dest", "path", *kernel.COUNTERS]), RESULT)
 
 
-_SHARED: dict[int, tuple] = {}
+_SHARED: dict[str, tuple] = {}
+
+
+def shared_graph(token: str, held) -> tuple:
+    """(out, into, landmark vectors) of a broadcast graph, built once in each Python worker.
+
+    Workers import this module, so the store outlives tasks; ``token`` names the broadcast.
+    """
+    if token not in _SHARED:
+        _SHARED.clear()
+        src, dst, w, d = held.value
+        vectors = None if d is None else {v: [None if x is None or x != x else int(x) for x in row] for v, row in zip(*d, strict=True)}
+        _SHARED[token] = (*kernel.adjacency(src.tolist(), dst.tolist(), w.tolist()), vectors)
+    return _SHARED[token]
 
 
 def shared(g_edges: DataFrame, params: DataFrame, method: str, alpha: float, lm: DataFrame | None, tasks: int) -> DataFrame:
@@ -70,17 +84,13 @@ def shared(g_edges: DataFrame, params: DataFrame, method: str, alpha: float, lm:
     table = g_edges.select("src", "dst", "w").toPandas()
     vectors = None if lm is None else lm.toPandas()
     held = spark.sparkContext.broadcast((table["src"].to_numpy(), table["dst"].to_numpy(), table["w"].to_numpy(), None if vectors is None else (vectors["node"].tolist(), [list(x) for x in vectors["d"]])))
+    token = uuid.uuid4().hex
 
     def run(frames):
-        key = id(held.value)
-        if key not in _SHARED:
-            _SHARED.clear()
-            src, dst, w, d = held.value
-            _SHARED[key] = (*kernel.adjacency(src.tolist(), dst.tolist(), w.tolist()), None if d is None else {v: [None if x is None or x != x else int(x) for x in row] for v, row in zip(*d, strict=True)})
-        out, into, table = _SHARED[key]
+        out, into, vectors = shared_graph(token, held)
         for frame in frames:
             for p in frame.itertuples(index=False):
-                problem = kernel.Problem(out, into, [int(x) for x in p.starts], frozenset(int(x) for x in p.dest), int(p.k), table)
+                problem = kernel.Problem(out, into, [int(x) for x in p.starts], frozenset(int(x) for x in p.dest), int(p.k), vectors)
                 began = time.perf_counter()
                 routes, count = kernel.METHODS[method](problem, alpha)
                 count["micros"] = int((time.perf_counter() - began) * 1e6)
@@ -127,11 +137,11 @@ def solve(g: Graph, queries: DataFrame, method: str = "escalate_fore", alpha: fl
 
     floor = no_floor
     if use_lm is not None:
-        sink = scratch.keep(landmarks.sink_vector(lm, dest))
+        sink = scratch.side(landmarks.sink_vector(lm, dest), 256)
         floor = partial(landmarks.set_floor, lm_dist=lm, sink=sink)
     grown = trees.forward(edges, starts, floor, scratch)
     step = edges.agg(F.coalesce(F.ceil(F.avg("w") * 8), F.lit(1))).first()[0]
-    first = grown.labels.groupBy("qid").agg(F.min("est").alias("est"))
+    first = grown.first_floors()
     open_caps = scratch.keep(first.select("qid", F.greatest(F.ceil(F.col("est") * 1.25), F.lit(step), F.lit(1)).cast("long").alias("cap")))
     done = None
     while scratch.rows(open_caps):
@@ -148,8 +158,8 @@ def solve(g: Graph, queries: DataFrame, method: str = "escalate_fore", alpha: fl
             from kroutes.operators import waves
 
             wide = sizes.where(F.col("n") > most_edges).select("qid")
-            big = waves.solve(g, queries.join(wide, "qid", "left_semi"), alpha=alpha, lm=lm)
-            big = big.select("*", *(F.lit(0).cast("long").alias(c) for c in kernel.COUNTERS))
+            big = waves.solve(g, queries.join(wide, "qid", "left_semi"), method, alpha, lm, counters=True)
+            big = scratch.keep(big.select("*", *(F.lit(0).cast("long").alias(c) for c in kernel.COUNTERS if c not in waves.TALLIES)))
             done = big if done is None else done.unionByName(big)
             inside = scratch.keep(inside.join(wide, "qid", "left_anti"))
             ready = ready.join(wide, "qid", "left_anti")

@@ -2,9 +2,9 @@
 
 One round relaxes the whole frontier of all keys at once: a join with the
 edges, a partial-then-final minimum per (key, node), and a comparison with the
-best labels so far. Keys are queries, landmarks or categories, so a batch
+labels of the nodes it reaches. Keys are queries, landmarks or categories, so a batch
 shares every pass over the edges. Floors and thresholds are filters in front of the
-shuffle. State is a table in the shared folder, written once a round.
+shuffle. State is a log of improvements in the shared folder.
 """
 
 from __future__ import annotations
@@ -14,6 +14,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kroutes.operators.labels import LabelLog, hops_for, relax
 from kroutes.plans.lineage import Scratch
 
 Floor = Callable[[DataFrame], DataFrame]
@@ -24,31 +25,61 @@ def no_floor(rows: DataFrame) -> DataFrame:
     return rows.withColumn("est", F.lit(0).cast("long"))
 
 
+class Relaxation:
+    """Distances of (key, node) that later seeds may improve; work goes to what improves only."""
+
+    def __init__(self, edges: DataFrame, scratch: Scratch, admit: Callable[[DataFrame], DataFrame] | None = None):
+        self.edges, self.scratch, self.admit = edges, scratch, admit
+        self.log = LabelLog(scratch, ("key", "node"))
+        self.rounds = 0
+
+    def run(self, seeds: DataFrame) -> None:
+        """Relax from ``seeds`` (key, node, dist) until nothing improves. Ties: fewest hops, then least parent."""
+        none = F.lit(None).cast("long")
+        lab = F.struct(F.col("dist").cast("long").alias("dist"), F.lit(0).alias("hops"), none.alias("parent"))
+        made = self.scratch.keep(seeds.groupBy("key", "node").agg(F.min("dist").alias("dist")).select("key", "node", lab.alias("lab")))
+        better = self.scratch.keep(self.log.improving(made))
+        front, n = better, self.scratch.rows(better)
+        last_made = last_front = 1
+        while n:
+            self.log.append(better)
+            hops = hops_for(n, last_made, last_front)
+            made = self.scratch.keep(relax(front, self.edges, ["key"], hops, self.admit))
+            last_made, last_front = self.scratch.rows(made), n * hops
+            better = self.scratch.keep(self.log.improving(made))
+            front = better.where("wait")
+            n = self.scratch.rows(better) if hops == 1 else front.count()
+            if not n:
+                self.log.append(better)
+            self.scratch.drop(made)
+            self.rounds += 1
+
+    def best(self) -> DataFrame:
+        """(key, node, dist, hops, parent)."""
+        return self.log.best().select("key", "node", "lab.dist", "lab.hops", "lab.parent")
+
+
 def distances(edges: DataFrame, seeds: DataFrame, limit: int | None = None, limits: DataFrame | None = None, floor: Floor = no_floor, scratch: Scratch | None = None) -> DataFrame:
     """(key, node, dist, hops, parent) from ``seeds`` (key, node, dist), within ``limit``.
 
     ``limits`` (key, cap) bounds ``dist + est`` per key; labels beyond are not
-    expanded. Ties: fewest hops, then least parent. Zero weights end because hops decide.
+    expanded. Zero weights end because hops decide.
     """
     scratch = scratch or Scratch(edges.sparkSession, "sssp")
-    none = F.lit(None).cast("long")
-    start = seeds.groupBy("key", "node").agg(F.min("dist").alias("dist")).select("key", "node", F.struct(F.col("dist").cast("long").alias("dist"), F.lit(0).alias("hops"), none.alias("parent")).alias("lab"))
-    table = best = front = scratch.keep(start)
-    while True:
-        step = front.select("key", F.col("node").alias("src"), F.col("lab.dist").alias("d"), F.col("lab.hops").alias("h")).join(edges, "src")
-        made = step.select("key", F.col("dst").alias("node"), F.struct((F.col("d") + F.col("w")).alias("dist"), (F.col("h") + 1).alias("hops"), F.col("src").alias("parent")).alias("lab"))
+    caps = None if limits is None else scratch.side(limits, 16)
+
+    def admit(made: DataFrame) -> DataFrame:
         if limit is not None:
             made = made.where(F.col("lab.dist") <= limit)
-        if limits is not None:
-            made = floor(made).join(limits, "key").where(F.col("lab.dist") + F.col("est") <= F.col("cap")).select("key", "node", "lab")
-        made = made.groupBy("key", "node").agg(F.min("lab").alias("lab"))
-        both = made.withColumnRenamed("lab", "new").join(best.withColumnRenamed("lab", "old"), ["key", "node"], "full_outer")
-        better = F.col("new").isNotNull() & (F.col("old").isNull() | (F.col("new") < F.col("old")))
-        following = scratch.keep(both.select("key", "node", F.when(better, F.col("new")).otherwise(F.col("old")).alias("lab"), better.alias("fresh")))
-        scratch.drop(table)
-        table, best, front = following, following.select("key", "node", "lab"), following.where("fresh")
-        if front.isEmpty():
-            return best.select("key", "node", "lab.dist", "lab.hops", "lab.parent")
+        if caps is not None:
+            made = floor(made).join(caps, "key").where(F.col("lab.dist") + F.col("est") <= F.col("cap")).select("key", "node", "lab")
+        return made.withColumn("over", F.lit(False))
+
+    found = Relaxation(edges, scratch, admit)
+    found.run(seeds)
+    if not found.log.parts:
+        return edges.sparkSession.createDataFrame([], "key long, node long, dist long, hops int, parent long")
+    return found.best()
 
 
 def guided(edges: DataFrame, starts: DataFrame, dest: DataFrame, floor: Floor = no_floor, first_cap: int = 1, scratch: Scratch | None = None) -> DataFrame:

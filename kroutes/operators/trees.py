@@ -7,13 +7,14 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kroutes.operators.labels import LabelLog, hops_for, relax
 from kroutes.operators.sssp import Floor, no_floor
 from kroutes.plans.lineage import Scratch
 
 
 @dataclass
 class ForwardTrees:
-    """Labels (qid, node, dist, hops, parent, est, expanded) of all queries.
+    """Labels (qid, node, lab, est) of all queries.
 
     A label whose ``dist + est`` is over its query's cap waits unexpanded, so a
     larger cap resumes the search where it stopped. Labels within the cap are exact.
@@ -22,38 +23,71 @@ class ForwardTrees:
     edges: DataFrame
     floor: Floor
     scratch: Scratch
-    labels: DataFrame | None = None
     rounds: int = 0
 
+    def __post_init__(self):
+        self.log = LabelLog(self.scratch, ("qid", "node"), ("est",))
+        self.pending: list[DataFrame] = []
+
     def seed(self, starts: DataFrame) -> None:
         rows = self.floor(starts.select("qid", "node"))
         lab = F.struct(F.lit(0).cast("long").alias("dist"), F.lit(0).alias("hops"), F.lit(None).cast("long").alias("parent"))
-        self.labels = self.scratch.keep(rows.select("qid", "node", lab.alias("lab"), F.col("est").cast("long").alias("est"), F.lit(False).alias("expanded")))
+        self.seeds = self.scratch.keep(rows.select("qid", "node", lab.alias("lab"), F.col("est").cast("long").alias("est")).distinct())
+        self.log.append(self.seeds)
+        self.pending = [self.seeds]
+
+    def _pending(self) -> DataFrame:
+        """Labels that wait and that no better one has replaced."""
+        every = self.pending[0].select(*self.log.columns)
+        for p in self.pending[1:]:
+            every = every.unionByName(p.select(*self.log.columns))
+        kept = self.scratch.keep(every)
+        return self.log.still_best(kept) if self.log.parts else kept
 
     def grow(self, caps: DataFrame) -> None:
         """Settle every node whose key is within its query's cap. ``caps``: qid, cap; one row a query."""
-        while True:
-            due = self.labels.join(F.broadcast(caps), "qid").where(~F.col("expanded") & (F.col("lab.dist") + F.col("est") <= F.col("cap"))).drop("cap")
-            front = due.select("qid", F.col("node").alias("src"), F.col("lab.dist").alias("d"), F.col("lab.hops").alias("h"))
-            made = front.join(self.edges, "src").select("qid", F.col("dst").alias("node"), F.struct((F.col("d") + F.col("w")).alias("dist"), (F.col("h") + 1).alias("hops"), F.col("src").alias("parent")).alias("lab"))
-            new = self.floor(made.groupBy("qid", "node").agg(F.min("lab").alias("new"))).withColumnRenamed("est", "new_est")
-            marked = self.labels.join(F.broadcast(caps), "qid", "left").withColumn("expanded", F.col("expanded") | (F.col("lab.dist") + F.col("est") <= F.coalesce("cap", F.lit(-1)))).drop("cap")
-            both = marked.join(new, ["qid", "node"], "full_outer")
-            better = F.col("new").isNotNull() & (F.col("lab").isNull() | (F.col("new") < F.col("lab")))
-            following = self.scratch.keep(both.select("qid", "node", F.when(better, F.col("new")).otherwise(F.col("lab")).alias("lab"), F.coalesce("est", F.col("new_est")).cast("long").alias("est"), F.when(better, F.lit(False)).otherwise(F.col("expanded")).alias("expanded")))
-            self.scratch.drop(self.labels)
-            self.labels = following
+        side = self.scratch.side(caps, 16)
+        beyond = F.col("lab.dist") + F.col("est") > F.col("cap")
+
+        def admit(made: DataFrame) -> DataFrame:
+            return self.floor(made).withColumn("est", F.col("est").cast("long")).join(side, "qid").withColumn("over", beyond).drop("cap")
+
+        waits = self.scratch.keep(self._pending().join(side, "qid", "left").withColumn("due", F.coalesce(~beyond, F.lit(False))).drop("cap"))
+        self.pending = [waits.where("not due")]
+        front = waits.where("due")
+        n = front.count()
+        last_made = last_front = 1
+        while n:
+            hops = hops_for(n, last_made, last_front)
+            made = self.scratch.keep(relax(front, self.edges, ["qid"], hops, admit))
+            last_made, last_front = self.scratch.rows(made), n * hops
+            better = self.scratch.keep(self.log.improving(made))
+            self.log.append(better)
+            self.pending.append(better.where("over"))
+            front = better.where("wait and not over")
+            n = front.count()
+            self.scratch.drop(made)
             self.rounds += 1
-            if self.labels.join(F.broadcast(caps), "qid").where(~F.col("expanded") & (F.col("lab.dist") + F.col("est") <= F.col("cap"))).isEmpty():
-                return
 
     def settled(self, caps: DataFrame) -> DataFrame:
         """(qid, node, dist, hops, parent) of the labels within the caps; their distances are exact."""
-        return self.labels.join(F.broadcast(caps), "qid").where(F.col("lab.dist") + F.col("est") <= F.col("cap")).select("qid", "node", "lab.dist", "lab.hops", "lab.parent")
+        if not self.log.parts:
+            return self.seeds.select("qid", "node", "lab.dist", "lab.hops", "lab.parent")
+        return self.log.best().join(self.scratch.side(caps, 16), "qid").where(F.col("lab.dist") + F.col("est") <= F.col("cap")).select("qid", "node", "lab.dist", "lab.hops", "lab.parent")
 
     def waiting(self) -> DataFrame:
         """Queries that still have unexpanded labels."""
-        return self.labels.where("not expanded").select("qid").distinct()
+        return self._pending().select("qid").distinct()
+
+    def open_beyond(self, caps: DataFrame) -> DataFrame:
+        """Queries with a label over their cap: more nodes can come inside. The caps are at most those grown to."""
+        if not self.log.parts:
+            return self.seeds.select("qid").limit(0)
+        return self.log.best().join(self.scratch.side(caps, 16), "qid").where(F.col("lab.dist") + F.col("est") > F.col("cap")).select("qid").distinct()
+
+    def first_floors(self) -> DataFrame:
+        """(qid, est): each query's floor at its start nodes."""
+        return self.seeds.groupBy("qid").agg(F.min("est").alias("est"))
 
 
 def forward(edges: DataFrame, starts: DataFrame, floor: Floor = no_floor, scratch: Scratch | None = None) -> ForwardTrees:

@@ -12,6 +12,25 @@ def speedups(measures: DataFrame, baseline: str, by: list[str], cost: str = "ms"
     return measures.join(base, by).select(*by, "method", cost, (F.col("base") / F.col(cost)).alias("speedup"))
 
 
+def by_method(measures: DataFrame, by: list[str], methods: list[str], cost: str) -> DataFrame:
+    """One row for each ``by``, one column a method, holding its ``cost``."""
+    return measures.groupBy(*by).pivot("method", methods).agg(F.first(cost))
+
+
+def spark_work(spark) -> dict[str, int]:
+    """Totals of the session's finished stages: shuffle bytes written and read, spilled bytes, stages."""
+    jvm = spark.sparkContext._jvm
+    store = spark.sparkContext._jsc.sc().statusStore()
+    stages = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), None)
+    total = {"shuffle_written": 0, "shuffle_read": 0, "spilled": 0, "stages": stages.size()}
+    for i in range(stages.size()):
+        s = stages.apply(i)
+        total["shuffle_written"] += s.shuffleWriteBytes()
+        total["shuffle_read"] += s.shuffleReadBytes()
+        total["spilled"] += s.diskBytesSpilled()
+    return total
+
+
 def tightness(floors: DataFrame, best: DataFrame) -> DataFrame:
     """(sid, floor, length, share): how much of the true best length each slice's floor reaches."""
     return floors.select("qid", "sid", "floor").join(best.select("qid", "sid", F.col("found.length").alias("length")), ["qid", "sid"]).withColumn("share", F.when(F.col("length") > 0, F.col("floor") / F.col("length")).otherwise(1.0))

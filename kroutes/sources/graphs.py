@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import math
+
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from kroutes.functions.expressions import sample_key
 from kroutes.operators.graph import CATEGORY_SCHEMA, EDGE_SCHEMA, Graph, build_graph
+from kroutes.plans.lineage import Scratch
 
 #: The small worked example: undirected edges and the target set.
 TOY_EDGES = [(1, 8, 2), (8, 7, 3), (1, 3, 3), (3, 6, 3), (3, 7, 4), (3, 4, 5), (3, 5, 2), (5, 6, 2)]
@@ -22,20 +25,34 @@ def toy(spark: SparkSession) -> Graph:
     return build_graph(edges, spark.createDataFrame([("H", t) for t in TOY_TARGETS], CATEGORY_SCHEMA), bidirectional=True)
 
 
-def _links(orders: DataFrame, window, weight: str) -> DataFrame:
-    after = lambda c: F.lead(c).over(window)
-    cents = F.round(F.col("o_totalprice") * 100).cast("long")
-    both = orders.select(F.col("o_orderkey").alias("src"), after("o_orderkey").alias("dst"), cents.alias("p"), after(cents).alias("q"), F.col("o_orderdate").alias("d"), after("o_orderdate").alias("e")).where("dst is not null")
-    w = F.abs(F.col("q") - F.col("p")) + 1 if weight == "price" else F.datediff("e", "d").cast("long") + 1
-    return both.select("src", "dst", w.alias("w"))
+def following(rows: DataFrame, group: list[str], cell: list[str], order: list[str], carried: list[str]) -> DataFrame:
+    """(this, after): each row of a group and the one after it by ``order``, as structs of ``carried``.
+
+    ``cell`` rises with the order inside a group and cuts it into windows of bounded size;
+    the last row of a cell meets the first one of the next over a table of one row a cell.
+    """
+    own = F.struct(*carried)
+    key = F.struct(*(F.col(c).alias(f"o{i}") for i, c in enumerate(order)), own.alias("row"))
+    inside = rows.select(own.alias("this"), F.lead(own).over(Window.partitionBy(*group, *cell).orderBy(*order)).alias("after"))
+    ends = rows.groupBy(*group, *cell).agg(F.min(key).alias("first"), F.max(key).alias("last"))
+    nxt = F.lead("first").over(Window.partitionBy(*group).orderBy(*cell))
+    over = ends.withColumn("next", nxt).where("next is not null").select(F.col("last.row").alias("this"), F.col("next.row").alias("after"))
+    return inside.where("after is not null").unionByName(over)
 
 
 def order_chain(spark: SparkSession, sf_dir: str, weight: str = "price") -> Graph:
-    """Orders linked to the next one of their customer and to the next one of their month; sparse and connected."""
-    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_totalprice")
-    by_customer = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-    by_month = Window.partitionBy(F.trunc("o_orderdate", "month")).orderBy("o_orderdate", "o_orderkey")
-    edges = _links(orders, by_customer, weight).unionByName(_links(orders, by_month, weight))
+    """Orders linked to the next one of their customer and to the next one of their month; sparse and connected.
+
+    A month is cut into cells by day and range of order keys, so no task sorts a month.
+    """
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate", F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
+    orders = orders.withColumn("month", F.trunc("o_orderdate", "month")).withColumn("range", F.floor(F.col("o_orderkey") / (1 << 20)))
+    order, carried = ["o_orderdate", "o_orderkey"], ["o_orderkey", "o_orderdate", "cents"]
+    by_customer = F.lead(F.struct(*carried)).over(Window.partitionBy("o_custkey").orderBy(*order))
+    links = orders.select(F.struct(*carried).alias("this"), by_customer.alias("after")).where("after is not null")
+    links = links.unionByName(following(orders, ["month"], ["o_orderdate", "range"], order, carried))
+    w = F.abs(F.col("after.cents") - F.col("this.cents")) if weight == "price" else F.datediff("after.o_orderdate", "this.o_orderdate").cast("long")
+    edges = links.select(F.col("this.o_orderkey").alias("src"), F.col("after.o_orderkey").alias("dst"), (w + 1).alias("w"))
     return build_graph(edges, order_categories(spark, sf_dir), bidirectional=True)
 
 
@@ -88,35 +105,64 @@ def star(spark: SparkSession, sf_dir: str) -> Graph:
 
 
 def vectors(spark: SparkSession, sf_dir: str, near: int = 4) -> Graph:
-    """Each vector and its nearest others by Euclidean distance in millionths, both ways; exact, in blocks of queries.
+    """Each vector and its nearest others by Euclidean distance in millionths, both ways; exact."""
+    rows = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.transform("embedding", lambda x: x.cast("double")).alias("v"))
+    found = nearest(rows, near, Scratch(spark, "vectors"))
+    labels = table(spark, sf_dir, "embeddings").select(F.concat(F.lit("label:"), F.col("label").cast("string")).alias("category"), F.col("vec_id").alias("node"))
+    return build_graph(found.select(F.col("id").alias("src"), F.col("other").alias("dst"), F.round(F.col("d") * 1e6).cast("long").alias("w")), labels, bidirectional=True)
 
-    The pairs are quadratic by definition of the exact graph: the table is small
-    (2,000 rows) and a side over the broadcast bound needs an approximate index first.
+
+def euclidean(a: str, b: str) -> Column:
+    return F.sqrt(F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x))
+
+
+def nearest(rows: DataFrame, near: int, scratch: Scratch, part_rows: int = 2000) -> DataFrame:
+    """(id, other, d): the ``near`` nearest other rows of each row (id, v); ties go to the least id. Exact, not all pairs.
+
+    About sqrt(n) sampled rows are centres, and each row lies in the cell of its nearest one. A row's neighbours
+    inside its cell bound how far it must look: by the triangle inequality a cell whose centre is
+    farther than that bound plus the cell's radius holds none nearer. Cells are
+    dealt in parts of about ``part_rows``, so a hot cell fills no task.
     """
-    rows = table(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    n = rows.count()
-    if n > 20_000:
-        raise ValueError("the exact neighbour graph is quadratic; build candidates with an index first")
-    other = F.broadcast(rows.select(F.col("vec_id").alias("dst"), F.col("v").alias("u")))
-    far = F.aggregate(F.zip_with("v", "u", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, x: s + x)
-    pairs = rows.join(other, F.col("vec_id") != F.col("dst")).select(F.col("vec_id").alias("src"), "dst", F.sqrt(far).alias("d"))
-    at = F.row_number().over(Window.partitionBy("src").orderBy("d", "dst"))
-    edges = pairs.withColumn("at", at).where(F.col("at") <= near).select("src", "dst", F.round(F.col("d") * 1e6).cast("long").alias("w"))
-    labels = table(spark, sf_dir, "embeddings").select(F.concat(F.lit("label:"), F.col("label").cast("string")).alias("category"), F.col("vec_id").alias("node"))
-    return build_graph(edges, labels, bidirectional=True)
+    rows = scratch.keep(rows)
+    n = scratch.rows(rows)
+    if n < 2:
+        return rows.select("id", F.col("id").alias("other"), F.lit(0.0).alias("d")).limit(0)
+    picked = rows.select(F.col("id").alias("cell"), F.col("v").alias("c"), F.xxhash64("id").alias("draw")).orderBy("draw", "cell").limit(math.isqrt(n)).drop("draw")
+    centres = scratch.side(picked, 2048)
+    apart = rows.join(centres, how="cross").select("id", "v", F.struct(euclidean("v", "c").alias("d"), "cell").alias("to"))  # sqrt(n) centres
+    placed = scratch.keep(apart.groupBy("id").agg(F.first("v").alias("v"), F.min("to").alias("own"), F.collect_list("to").alias("all")))
+    cells = scratch.keep(placed.groupBy(F.col("own.cell").alias("cell")).agg(F.max("own.d").alias("radius"), F.ceil(F.count(F.lit(1)) / part_rows).cast("int").alias("parts")))
+    cell_side = scratch.side(cells, 24)
+    targets = placed.select(F.col("id").alias("other"), F.col("v").alias("u"), F.col("own.cell").alias("cell")).join(cell_side, "cell").withColumn("part", F.pmod(F.xxhash64("other"), F.col("parts")).cast("int")).select("cell", "part", "other", "u")
+    at = F.row_number().over(Window.partitionBy("id").orderBy("d", "other"))
+
+    def met(visits: DataFrame) -> DataFrame:
+        """The nearest of each visit (id, v, cell, parts)."""
+        spread = visits.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+        pairs = spread.join(targets, ["cell", "part"]).where("id <> other").select("id", "other", euclidean("v", "u").alias("d"))
+        return pairs.withColumn("at", at).where(F.col("at") <= near).drop("at")
+
+    first = scratch.keep(met(placed.select("id", "v", F.col("own.cell").alias("cell")).join(cell_side, "cell")))
+    bound = first.groupBy("id").agg(F.when(F.count(F.lit(1)) == near, F.max("d")).alias("bound"))
+    seek = placed.join(bound, "id", "left").select("id", "v", "own", "bound", F.explode("all").alias("to")).where("to.cell <> own.cell")
+    seek = seek.select("id", "v", "bound", F.col("to.cell").alias("cell"), F.col("to.d").alias("far")).join(cell_side, "cell")
+    second = met(seek.where(F.col("bound").isNull() | (F.col("far") - F.col("radius") <= F.col("bound") * (1 + 1e-9))).select("id", "v", "cell", "parts"))
+    return first.unionByName(second).withColumn("at", at).where(F.col("at") <= near).drop("at")
+
+
+def handoff_links(events: DataFrame) -> DataFrame:
+    """(src, dst, w): the user of each event and of the next one, with the gap in milliseconds. ``events``: event_id, ts, user_id."""
+    seen = events.select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id").withColumn("day", F.to_date("ts")).withColumn("hour", F.hour("ts")).withColumn("all", F.lit(1))
+    links = following(seen, ["all"], ["day", "hour"], ["ts", "event_id"], ["ts", "user_id"])
+    return links.select(F.col("this.user_id").alias("src"), F.col("after.user_id").alias("dst"), (F.unix_millis("after.ts") - F.unix_millis("this.ts")).alias("w"))
 
 
 def handoffs(spark: SparkSession, sf_dir: str) -> Graph:
-    """Users linked to the user of the next event; weight is the least gap in milliseconds. Directed, with zero weights."""
-    events = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id")
-    order = Window.partitionBy(F.to_date("ts")).orderBy("ts", "event_id")
-    seen = events.select(F.to_date("ts").alias("day"), "event_id", F.col("user_id").alias("src"), "ts", F.lead("user_id").over(order).alias("dst"), F.lead("ts").over(order).alias("next_ts"))
-    inside = seen.where("dst is not null").select("src", "dst", (F.unix_millis("next_ts") - F.unix_millis("ts")).alias("w"))
-    # the last event of a day hands over to the first one of the next day that has events
-    ends = events.groupBy(F.to_date("ts").alias("day")).agg(F.max(F.struct("ts", "event_id", "user_id")).alias("last"), F.min(F.struct("ts", "event_id", "user_id")).alias("first"))
-    following = F.lead("first").over(Window.orderBy("day"))  # a row a day
-    over = ends.select(F.col("last.user_id").alias("src"), following["user_id"].alias("dst"), (F.unix_millis(following["ts"]) - F.unix_millis("last.ts")).alias("w")).where("dst is not null")
-    return build_graph(inside.unionByName(over))
+    """Users linked to the user of the next event; weight is the least gap in milliseconds. Directed, with zero weights. Every user is in a group by the last digit of the id."""
+    events = table(spark, sf_dir, "events")
+    users = events.select(F.concat(F.lit("group:"), F.pmod("user_id", F.lit(10)).cast("string")).alias("category"), F.col("user_id").alias("node"))
+    return build_graph(handoff_links(events), users)
 
 
 def page_links(spark: SparkSession, sf_dir: str) -> Graph:
@@ -136,21 +182,27 @@ def talk(spark: SparkSession, sf_dir: str) -> Graph:
     return build_graph(edges, ends)
 
 
-def near_documents(spark: SparkSession, sf_dir: str, most_documents: int = 40) -> Graph:
-    """Documents that share five-word shingles; weight falls with the Jaccard of their shingle sets.
+def near_documents(spark: SparkSession, sf_dir: str) -> Graph:
+    """Documents and the classes of five-word shingles that the same documents share; linear in the shingles.
 
-    A shingle of more than ``most_documents`` documents is boilerplate by this
-    graph's definition and makes no edge, so pairs stay linear in the shingles.
+    Shingles held by exactly the same documents, two at least, are one class, however many documents these are. A document is
+    linked to each of its classes, both ways; the weight falls with the share of the document's shingles that the class has. Two
+    documents that share much are near through a class, without any pair of documents being made. Document d
+    is node 2 * d; a class is named after the least digest of its shingles.
     """
     docs = table(spark, sf_dir, "documents").select("doc_id", F.split(F.lower(F.coalesce("text", F.lit(""))), r"\s+").alias("t"), "lang")
-    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("t") - 4), lambda i: F.xxhash64(F.slice("t", i, 5))))
+    digest = lambda x: F.conv(F.substring(F.md5(x.cast("binary")), 1, 12), 16, 10).cast("long")
+    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("t") - 4), lambda i: digest(F.array_join(F.slice("t", i, 5), " "))))
     each = docs.where(F.size("t") >= 5).select("doc_id", F.explode(grams).alias("g"))
     size = each.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
-    held = each.groupBy("g").agg(F.collect_set("doc_id").alias("d"), F.count(F.lit(1)).alias("c")).where((F.col("c") > 1) & (F.col("c") <= most_documents))
-    pairs = held.select(F.explode("d").alias("src"), "d").select("src", F.explode("d").alias("dst")).where("src < dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("both"))
-    sized = pairs.join(size.select(F.col("doc_id").alias("src"), F.col("n").alias("a")), "src").join(size.select(F.col("doc_id").alias("dst"), F.col("n").alias("b")), "dst")
-    w = F.floor(1000 * (1 - F.col("both") / (F.col("a") + F.col("b") - F.col("both")))) + 1
-    return build_graph(sized.select("src", "dst", w.alias("w")), docs.select(F.concat(F.lit("lang:"), "lang").alias("category"), F.col("doc_id").alias("node")), bidirectional=True)
+    # the set of a shingle's documents is told by their number and two sums of hashes: nothing is collected
+    one = lambda seed: F.sum(F.shiftright(F.xxhash64("doc_id", F.lit(seed)), 20)).alias(f"h{seed}")
+    held = each.groupBy("g").agg(F.count(F.lit(1)).alias("c"), one(1), one(2)).where("c > 1")
+    classes = held.groupBy("c", "h1", "h2").agg(F.min("g").alias("hub"))
+    shared = each.join(held.join(classes, ["c", "h1", "h2"]).select("g", "hub"), "g").groupBy("doc_id", "hub").agg(F.count(F.lit(1)).alias("both")).join(size, "doc_id")
+    w = F.floor(F.lit(1000) * (F.col("n") - F.col("both")) / F.col("n")).cast("long") + 1
+    links = shared.select((F.col("doc_id") * 2).alias("src"), (F.col("hub") * 2 + 1).alias("dst"), w.alias("w"))
+    return build_graph(links, docs.select(F.concat(F.lit("lang:"), "lang").alias("category"), (F.col("doc_id") * 2).alias("node")), bidirectional=True)
 
 
 def read_arcs(spark: SparkSession, path: str) -> DataFrame:

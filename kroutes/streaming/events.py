@@ -1,21 +1,26 @@
-"""Edge upkeep from the event stream: windows, sessions, joins, deduplication, keyed state.
+"""Edge upkeep from the event stream: windows, sessions, joins, deduplication, keyed state, edges, answers.
 
 Each function runs a stream over the given events file to its end
-(``availableNow``) and returns what it wrote. Late events beyond the watermark
-are dropped by the windowed forms; the given file is in order.
+(``availableNow``) and returns what it wrote. Windowed counts are updates: events later than
+the watermark are dropped, state behind it is freed, and the newest update of a
+window counts. Sessions cannot be updated by this engine: they are kept complete, so nothing is dropped there.
 """
 
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from kroutes.operators.graph import build_graph
+from kroutes.operators.solver import solve
 from kroutes.plans.lineage import shared_dir
+from kroutes.sources.graphs import handoff_links
 
 LATE = "10 minutes"
 
@@ -27,8 +32,12 @@ def stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(schema).parquet(f"{sf_dir}/events*.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def to_the_end(made: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream until its input is used up; the sink and its checkpoint lie in the shared folder."""
+def to_the_end(made: DataFrame, mode: str = "append", keys: list[str] | None = None) -> DataFrame:
+    """Run a stream until its input is used up; the sink and its checkpoint lie in the shared folder.
+
+    Other modes than append write a folder a micro-batch, overwritten if the batch is repeated. ``update`` reads
+    the newest row of each of ``keys``, ``complete`` the last batch.
+    """
     spark = made.sparkSession
     root = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     if mode == "append":
@@ -36,16 +45,20 @@ def to_the_end(made: DataFrame, mode: str = "append") -> DataFrame:
         return spark.read.schema(made.schema).parquet(f"{root}/out")
 
     def put(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{root}/out/{mode}")
+        batch.write.mode("overwrite").parquet(f"{root}/out/batch={number}")
 
     made.writeStream.outputMode(mode).option("checkpointLocation", f"{root}/state").foreachBatch(put).trigger(availableNow=True).start().awaitTermination()
-    return spark.read.schema(made.schema).parquet(f"{root}/out/{mode}")
+    found = spark.read.schema(T.StructType([*made.schema.fields, T.StructField("batch", T.LongType())])).parquet(f"{root}/out")
+    if mode == "complete":
+        return found.where(F.col("batch") == found.agg(F.max("batch")).first()[0]).drop("batch")
+    rest = [c for c in made.columns if c not in keys]
+    return found.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch").alias("newest_row")).select(*keys, "newest_row.*").select(*made.columns)
 
 
 def _windowed(spark: SparkSession, sf_dir: str, *size: str) -> DataFrame:
     seen = stream(spark, sf_dir).withWatermark("ts", LATE)
     made = seen.groupBy(F.window("ts", *size), "user_id").agg(F.count(F.lit(1)).alias("n"), F.max("event_id").alias("newest"))
-    return to_the_end(made.select(F.unix_timestamp("window.start").alias("start_s"), "user_id", "n", "newest"), "complete")
+    return to_the_end(made.select(F.unix_timestamp("window.start").alias("start_s"), "user_id", "n", "newest"), "update", ["start_s", "user_id"])
 
 
 def tumbling_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,44 +84,69 @@ def joined(spark: SparkSession, sf_dir: str) -> DataFrame:
 def first_of_kind(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The first event of each kind and user."""
     made = stream(spark, sf_dir).groupBy("event_type", "user_id").agg(F.min("event_id").alias("event_id"))
-    return to_the_end(made, "complete")
+    return to_the_end(made, "update", ["event_type", "user_id"])
+
+
+IDLE_MS = 90 * 24 * 3600 * 1000
 
 
 def latest_state(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Newest time and count of each user in keyed state (one row a user and update; the last update is kept)."""
+    """Newest time and count of each user in keyed state (one row a user and update; the last update is kept).
+
+    A user's state is freed when the watermark is IDLE_MS past the newest event.
+    """
     def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         last, n = state.get if state.exists else (0, 0)
         for f in frames:
             last, n = max(last, int(f["ms"].max())), n + len(f)
         state.update((last, n))
+        state.setTimeoutTimestamp(last + IDLE_MS)
         yield pd.DataFrame({"user_id": [key[0]], "last_ms": [last], "n": [n]})
 
-    rows = stream(spark, sf_dir).select("user_id", F.unix_millis("ts").alias("ms"))
-    made = rows.groupBy("user_id").applyInPandasWithState(update, "user_id long, last_ms long, n long", "last_ms long, n long", "append", GroupStateTimeout.NoTimeout)
+    rows = stream(spark, sf_dir).withWatermark("ts", LATE).select("ts", "user_id", F.unix_millis("ts").alias("ms"))
+    made = rows.groupBy("user_id").applyInPandasWithState(update, "user_id long, last_ms long, n long", "last_ms long, n long", "append", GroupStateTimeout.EventTimeTimeout)
     return to_the_end(made).groupBy("user_id").agg(F.max("last_ms").alias("last_ms"), F.max("n").alias("n"))
 
 
-def on_each_batch(edges: DataFrame, solve: Callable[[DataFrame, int], None], checkpoint: str):
-    """Start a stream that hands every micro-batch of edges to the batch engine."""
-    return edges.writeStream.foreachBatch(solve).option("checkpointLocation", checkpoint).start()
+def kept_edges(events: DataFrame, root: str) -> DataFrame:
+    """Edges (src, dst, w) of a stream of events (event_id, ts, user_id): users of consecutive events, least gap in milliseconds.
 
+    Each micro-batch writes its own edges and its last event, which the next batch starts from, so no
+    link is lost between batches; a repeated batch overwrites its folder. Events are taken to arrive in order across batches.
+    """
+    spark = events.sparkSession
 
-def handoff_edges(batch: DataFrame) -> DataFrame:
-    """Edges between the users of consecutive events within one micro-batch of (event_id, ts, user_id)."""
-    from pyspark.sql import Window
+    def put(batch: DataFrame, number: int) -> None:
+        own = batch.select("event_id", "ts", "user_id")
+        if number:
+            own = own.unionByName(spark.read.schema(own.schema).parquet(f"{root}/last/batch={number - 1}").select(*own.columns))
+        links = handoff_links(own).where("src <> dst").groupBy("src", "dst").agg(F.min("w").alias("w"))
+        links.write.mode("overwrite").parquet(f"{root}/edges/batch={number}")
+        own.agg(F.max(F.struct("ts", "event_id", "user_id")).alias("m")).where("m is not null").select("m.event_id", "m.ts", "m.user_id").write.mode("overwrite").parquet(f"{root}/last/batch={number}")
 
-    order = Window.partitionBy(F.window("ts", "1 hour")).orderBy("ts", "event_id")
-    seen = batch.select(F.col("user_id").alias("src"), F.lead("user_id").over(order).alias("dst"), (F.unix_millis(F.lead("ts").over(order)) - F.unix_millis("ts")).alias("w"))
-    return seen.where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.min("w").alias("w"))
+    events.writeStream.foreachBatch(put).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("src long, dst long, w long").parquet(f"{root}/edges").groupBy("src", "dst").agg(F.min("w").alias("w"))
+
+
+def streamed_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kept_edges(stream(spark, sf_dir), f"{shared_dir(spark)}/edges-{uuid.uuid4().hex}")
 
 
 def answers(events: DataFrame, queries: DataFrame, categories: DataFrame, checkpoint: str, sink: str):
-    """Answer a batch of queries on the graph of each micro-batch; answers are appended with the batch number."""
-    from kroutes.operators.graph import build_graph
-    from kroutes.operators.solver import solve
+    """Answer a batch of queries on the graph of each micro-batch; a batch's answers replace what it wrote before."""
 
     def answer(batch: DataFrame, number: int) -> None:
-        g = build_graph(handoff_edges(batch), categories)
-        solve(g, queries, "escalate_fore").withColumn("batch", F.lit(number)).write.mode("append").parquet(sink)
+        g = build_graph(handoff_links(batch.select("event_id", "ts", "user_id")), categories)
+        solve(g, queries, "escalate_fore").write.mode("overwrite").parquet(f"{sink}/batch={number}")
 
     return events.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def streamed_answers(spark: SparkSession, sf_dir: str, categories: DataFrame, queries: DataFrame) -> DataFrame:
+    """Routes of every micro-batch of the events file, run to its end."""
+    root = f"{shared_dir(spark)}/answers-{uuid.uuid4().hex}"
+    answers(stream(spark, sf_dir), queries, categories, f"{root}/state", f"{root}/out").awaitTermination()
+    return spark.read.parquet(f"{root}/out")

@@ -9,6 +9,7 @@ import pytest
 from kroutes.catalog import relational, routes
 from kroutes.operators import graph, kernel, landmarks, slices, solver, sssp, waves
 from kroutes.plans import workloads
+from kroutes.plans.lineage import Scratch
 from kroutes.sources import graphs
 from pyspark.sql import functions as F
 
@@ -41,7 +42,7 @@ def batch(spark):
 
 
 @pytest.mark.parametrize("whole", [True, False])
-@pytest.mark.parametrize("method", ["deviate_tree_one_shot", "escalate_back", "escalate_fore"])
+@pytest.mark.parametrize("method", ["escalate_back", "escalate_fore"])
 def test_batch_of_queries(spark, small, method, whole):
     g, edges = small
     lm = landmarks.build(g, 3)[1]
@@ -54,8 +55,10 @@ def test_batch_of_queries(spark, small, method, whole):
 
 def test_queries_over_the_group_bound_go_to_the_waves(spark, small):
     g, edges = small
-    q = spark.createDataFrame([(1, 0, "A", 3)], graph.QUERY_SCHEMA)
-    assert rows(solver.solve(g, q, "escalate_fore", whole=False, most_edges=2))[1] == expected(edges, [0], [3, 7], 3)
+    q = spark.createDataFrame([(1, 0, "A", 1)], graph.QUERY_SCHEMA)
+    found = solver.solve(g, q, "escalate_back", whole=False, most_edges=2, counters=True)
+    assert rows(found.where("rank > 0"))[1] == expected(edges, [0], [3, 7], 1)
+    assert found.where("rank = 0 and searches > 0").count() == 1
 
 
 def test_group_and_pair(spark, small):
@@ -66,14 +69,17 @@ def test_group_and_pair(spark, small):
     assert rows(solver.pair(g, pairs)).get(1, []) == expected(edges, [0], [9], 3)
 
 
-@pytest.mark.parametrize("mode", ["full", "threshold"])
-def test_waves(spark, small, mode):
+@pytest.mark.parametrize("method", ["floor_first", "escalate_fore"])
+def test_waves(spark, small, method):
     g, edges = small
-    q = spark.createDataFrame([(1, 0, "A", 4), (2, 5, "B", 2)], graph.QUERY_SCHEMA)
+    lm = landmarks.build(g, 3)[1]
+    q = spark.createDataFrame([(1, 0, "A", 2), (2, 5, "B", 1), (3, 99, "A", 1)], graph.QUERY_SCHEMA)
     log = []
-    got = rows(waves.solve(g, q, mode=mode, log=log))
-    assert got[1] == expected(edges, [0], [3, 7], 4) and got.get(2, []) == expected(edges, [5], [11], 2)
-    assert log and log[-1]["open"] == 0
+    found = waves.solve(g, q, method, lm=lm, log=log, counters=True)
+    got = rows(found.where("rank > 0"))
+    assert got[1] == expected(edges, [0], [3, 7], 2) and got.get(2, []) == expected(edges, [5], [11], 1)
+    assert log and log[-1]["open"] == 0 and sum(x["searches"] for x in log) == found.agg(F.sum("searches")).first()[0]
+    assert found.where("rank = 0").count() == 3
 
 
 def test_empty_graph_and_queries(spark):
@@ -143,6 +149,31 @@ def test_landmarks_in_rounds_and_in_one_task(spark):
     assert {r["node"]: r["d"] for r in landmarks.table_of(found, 3).collect()} == {r["node"]: r["d"] for r in table.collect()}
 
 
+def test_a_search_writes_its_improvements_only(spark):
+    """A long thin graph: a label is written when it improves, however many rounds follow, and later seeds touch what they improve."""
+    n = 60
+    edges = spark.createDataFrame([(i, i + 1, 1) for i in range(n)] + [(0, n, 5 * n)], graph.EDGE_SCHEMA)
+    scratch = Scratch(spark, "path")
+    found = sssp.Relaxation(scratch.keep(edges), scratch)
+    found.run(spark.createDataFrame([(1, 0, 0)], "key long, node long, dist long"))
+    assert {r["node"]: r["dist"] for r in found.best().collect()} == {i: i for i in range(n + 1)}
+    assert found.log.written == n + 2 and found.rounds <= 20  # the last node improves once
+    found.run(spark.createDataFrame([(1, n - 3, 0)], "key long, node long, dist long"))
+    assert found.log.written == n + 2 + 4
+
+
+def test_nearest_is_exact(spark):
+    rng = random.Random(1)
+    points = [(i, [rng.choice([0.0, 5.0]) + rng.random() for _ in range(3)]) for i in range(150)] + [(150 + i, [1.0, 1.0, 1.0]) for i in range(10)]
+    rows_ = spark.createDataFrame(points, "id long, v array<double>")
+    got = {}
+    for r in graphs.nearest(rows_, 3, Scratch(spark, "nearest"), part_rows=4).collect():
+        got.setdefault(r["id"], set()).add(r["other"])
+    for i, v in points:
+        ranked = sorted((sum((a - b) * (a - b) for a, b in zip(v, u, strict=True)) ** 0.5, j) for j, u in points if j != i)
+        assert got[i] == {j for _, j in ranked[:3]}
+
+
 def plan(df):
     return df._jdf.queryExecution().toString()
 
@@ -161,7 +192,7 @@ def test_relaxation_aggregates_before_the_shuffle(spark):
 QUICK = [n for n in relational.ORACLES if not n.startswith(("q_stream", "q_edges_near"))]
 
 
-@pytest.mark.parametrize("name", [*QUICK, "q_stream_edges", "q_stream_state", "q_divide_toy", "q_probe_hit", "q_probe_miss", "q_routes_escalate_fore_chain", "q_group_escalate_fore_toy", "q_counters_lemma41"])
+@pytest.mark.parametrize("name", [*QUICK, "q_stream_tumbling", "q_stream_edges", "q_stream_state", "q_counters_trees", "q_landmarks_pick", "q_divide_toy", "q_probe_hit", "q_probe_miss", "q_routes_escalate_fore_chain", "q_group_escalate_fore_toy", "q_counters_lemma41"])
 def test_query_equals_its_oracle(spark, name):
     queries, oracles = relational.QUERIES | routes.QUERIES, relational.ORACLES | routes.ORACLES
     db = duckdb.connect()

@@ -84,7 +84,8 @@ def test_reverse_probe_and_forward_tree():
     part = kernel.Slice((7,), frozenset([8]), False, 0)
     assert kernel.search(run, part, 6)[0] is None
     assert kernel.search(run, part, 7)[0][2] == (1, 3, 7)
-    assert kernel.back_tree(p)[3] == 3
+    assert kernel.back_tree(p)[0][3] == 3 and kernel.back_tree(p)[1] == (5, 2, (1, 8, 7))
+    assert kernel.ForeTree(p, lambda v: 0).first() == (5, 2, (1, 8, 7))
 
 
 @st.composite
@@ -117,7 +118,10 @@ def test_floors_and_search_counts(p):
         if v in true and p.lm and all(x is not None for t in p.dest for x in p.lm.get(t, [None])):
             assert fast(v) <= exact(v) <= true[v][0]
     assert kernel.floor_first(p)[1]["searches"] <= kernel.deviate(p)[1]["searches"]
-    settled = kernel.back_tree(p)
+    settled, first = kernel.back_tree(p)
+    assert ([first] if first else []) == kernel.brute_force(p)[:1]
+    first = kernel.ForeTree(p, fast).first()
+    assert ([first] if first else []) == kernel.brute_force(p)[:1]
     assert all(d == true[v][0] for v, d in settled.items())
 
 
