@@ -132,7 +132,7 @@ def one_hop(slices: DataFrame, edges: DataFrame, tree: DataFrame | Estimate = ze
 
 
 #: Hops of one probe round while the frontier has at most so many rows.
-PROBE_HOPS, PROBE_FEW = 3, 4000
+PROBE_HOPS, PROBE_FEW = 1, 4000
 
 
 def probe(slices: DataFrame, edges: DataFrame, dest: DataFrame, estimate: Estimate = zero, starts: DataFrame | None = None, scratch: Scratch | None = None, back: bool = False, tally: list[DataFrame] | None = None) -> DataFrame:
