@@ -136,8 +136,8 @@ def eval5_group(b: Bench) -> list[dict]:
 
 
 def ablations(b: Bench) -> list[dict]:
-    """Floors off, naive, one-hop, literal; unbounded threshold; landmarks off; tree pruning off."""
-    runs = [b.run(m, what=m) for m in ("floor_first_zero", "floor_first_naive", "floor_first", "floor_first_exact", "escalate_back", "escalate_fore", "escalate_fore_nl")]
+    """Floors off, naive, one-hop, literal; unbounded threshold; landmarks off; searches that may leave the tree."""
+    runs = [b.run(m, what=m) for m in ("floor_first_zero", "floor_first_naive", "floor_first", "floor_first_exact", "escalate_back", "escalate_fore", "escalate_fore_nl", "escalate_fore_outside")]
     return [*runs, b.run("escalate", alpha=1e12, what="escalate, unbounded threshold"), b.run("escalate", what="escalate")]
 
 
