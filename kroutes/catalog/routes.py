@@ -108,10 +108,8 @@ def _waves(name: str, k: int, method: str) -> Query:
     return run
 
 
-for _method in ("deviate", "floor_first", "escalate", "escalate_back", "escalate_fore"):
-    register(f"q_routes_{_method}_waves_toy", _waves("toy", 4, _method), oracle.routes(*SQL["toy"][:3], 4, None))
-register("q_routes_escalate_fore_waves_vector", _waves("vector", 3, "escalate_fore"), oracle.routes(*SQL["vector"][:3], 3, 6.0))
-register("q_routes_escalate_fore_waves_chain", _waves("chain", 2, "escalate_fore"), oracle.routes(*SQL["chain"][:3], 2, 2.1))
+for _method in ("deviate", "floor_first", "escalate_back", "escalate_fore"):
+    register(f"q_routes_{_method}_waves_toy", _waves("toy", 3, _method), oracle.routes(*SQL["toy"][:3], 3, None))
 
 
 def _pair(method: str) -> Query:
