@@ -41,6 +41,7 @@ PATTERNS = {
 }
 GATES = {"email": "@", "phone": "+"}
 DISCLOSURE, STEM = 0.8, 3
+SIDE_BYTES = 64 << 20  # marked words by document; beyond it the texts are shuffled once to meet them
 WORD = r"\p{L}{3,}+"
 SPAN = "array<struct<start:int,ord:int,kind:string,end:int,value:string>>"
 
@@ -196,7 +197,7 @@ def _with_spans(rows: DataFrame, forms: DataFrame | None, n: int) -> DataFrame:
     if forms is None:
         return rows.withColumn("terms", F.lit(None).cast(SPAN))
     side = forms.select(F.col("doc_id").alias("side_id"), F.col("text_key").alias("side_key"), "stemmed", "removed")
-    side = F.broadcast(side) if small_enough(n, 256) else side
+    side = F.broadcast(side) if small_enough(n, 256, SIDE_BYTES) else side
     found = rows.join(side, F.col("doc_id").eqNullSafe(F.col("side_id")) & (F.col("text_key") == F.col("side_key")), "left")
     return found.withColumn("terms", term_spans(F.col("text"), F.col("base")))
 
