@@ -117,18 +117,25 @@ def kept_edges(events: DataFrame, root: str) -> DataFrame:
     Each micro-batch writes its own edges and its last event, which the next batch starts from, so no
     link is lost between batches; a repeated batch overwrites its folder. Events are taken to arrive in order across batches.
     """
-    spark = events.sparkSession
+    events.writeStream.foreachBatch(lambda batch, number: _keep_links(batch, number, root)).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start().awaitTermination()
+    return _links_upto(events.sparkSession, root)
 
-    def put(batch: DataFrame, number: int) -> None:
-        own = batch.select("event_id", "ts", "user_id")
-        if number:
-            own = own.unionByName(spark.read.schema(own.schema).parquet(f"{root}/last/batch={number - 1}").select(*own.columns))
-        links = handoff_links(own).where("src <> dst").groupBy("src", "dst").agg(F.min("w").alias("w"))
-        links.write.mode("overwrite").parquet(f"{root}/edges/batch={number}")
-        own.agg(F.max(F.struct("ts", "event_id", "user_id")).alias("m")).where("m is not null").select("m.event_id", "m.ts", "m.user_id").write.mode("overwrite").parquet(f"{root}/last/batch={number}")
 
-    events.writeStream.foreachBatch(put).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start().awaitTermination()
-    return spark.read.schema("src long, dst long, w long").parquet(f"{root}/edges").groupBy("src", "dst").agg(F.min("w").alias("w"))
+def _keep_links(batch: DataFrame, number: int, root: str) -> None:
+    """Write the edges and the last event of a micro-batch, which starts from the last event before it."""
+    spark = batch.sparkSession
+    own = batch.select("event_id", "ts", "user_id")
+    if number:
+        own = own.unionByName(spark.read.schema(own.schema).parquet(f"{root}/last/batch={number - 1}").select(*own.columns))
+    links = handoff_links(own).where("src <> dst").groupBy("src", "dst").agg(F.min("w").alias("w"))
+    links.write.mode("overwrite").parquet(f"{root}/edges/batch={number}")
+    own.agg(F.max(F.struct("ts", "event_id", "user_id")).alias("m")).where("m is not null").select("m.event_id", "m.ts", "m.user_id").write.mode("overwrite").parquet(f"{root}/last/batch={number}")
+
+
+def _links_upto(spark: SparkSession, root: str, number: int | None = None) -> DataFrame:
+    """Edges of all micro-batches, or of those up to a number."""
+    found = spark.read.schema("src long, dst long, w long, batch long").parquet(f"{root}/edges")
+    return (found if number is None else found.where(F.col("batch") <= number)).groupBy("src", "dst").agg(F.min("w").alias("w"))
 
 
 def streamed_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -136,17 +143,29 @@ def streamed_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def answers(events: DataFrame, queries: DataFrame, categories: DataFrame, checkpoint: str, sink: str):
-    """Answer a batch of queries on the graph of each micro-batch; a batch's answers replace what it wrote before."""
+    """Answer a batch of queries after each micro-batch on the graph of all events so far; a batch's answers replace what it wrote before.
+
+    The edges are kept below ``sink`` with ``-links`` behind it.
+    """
 
     def answer(batch: DataFrame, number: int) -> None:
-        g = build_graph(handoff_links(batch.select("event_id", "ts", "user_id")), categories)
+        _keep_links(batch, number, f"{sink}-links")
+        g = build_graph(_links_upto(batch.sparkSession, f"{sink}-links", number), categories)
         solve(g, queries, "escalate_fore").write.mode("overwrite").parquet(f"{sink}/batch={number}")
 
     return events.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 def streamed_answers(spark: SparkSession, sf_dir: str, categories: DataFrame, queries: DataFrame) -> DataFrame:
-    """Routes of every micro-batch of the events file, run to its end."""
+    """Routes after the last micro-batch of the events file, of all its events."""
+    return last_answers(stream(spark, sf_dir), queries, categories)
+
+
+def last_answers(events: DataFrame, queries: DataFrame, categories: DataFrame) -> DataFrame:
+    """Run ``answers`` to the stream's end; the last micro-batch's answers."""
+    spark = events.sparkSession
     root = f"{shared_dir(spark)}/answers-{uuid.uuid4().hex}"
-    answers(stream(spark, sf_dir), queries, categories, f"{root}/state", f"{root}/out").awaitTermination()
-    return spark.read.parquet(f"{root}/out")
+    answers(events, queries, categories, f"{root}/state", f"{root}/out").awaitTermination()
+    last = spark.read.schema("batch long").parquet(f"{root}/out-links/last").agg(F.max("batch")).first()[0]
+    made = "qid long, rank int, length long, hops int, dest long, path array<long>"
+    return spark.createDataFrame([], made) if last is None else spark.read.schema(made).parquet(f"{root}/out/batch={last}")

@@ -1,9 +1,11 @@
 """Walks, trie, ablation floors, measures, views, two-sided landmarks, streamed answers."""
 
 import heapq
+import os
 import uuid
 
 import pytest
+from kroutes.catalog import relational
 from kroutes.operators import graph, landmarks, slices, solver, sssp, trie, walks
 from kroutes.plans import metrics, views
 from kroutes.plans.lineage import shared_dir
@@ -104,6 +106,25 @@ def test_guided_search(spark, toy):
     assert [tuple(r) for r in sssp.guided(toy.edges, starts, dest).collect()] == [(1, 7, 5)]
 
 
+def test_answers_over_several_batches(spark, tmp_path):
+    """The last answers are those of all events, however the stream cuts them, with the link between two batches."""
+    seen = spark.createDataFrame([(1, 10, 7), (2, 12, 1), (3, 20, 5), (4, 21, 3)], "event_id long, s long, user_id long").select("event_id", F.timestamp_seconds("s").alias("ts"), "user_id")
+    for i, part in enumerate(("event_id <= 2", "event_id > 2")):
+        seen.where(part).coalesce(1).write.mode("append").parquet(str(tmp_path / "events"))
+        for f in (tmp_path / "events").glob("*.parquet"):
+            os.utime(f, (1_000_000 + i * 100 if f.stat().st_mtime > 2_000_000 else f.stat().st_mtime,) * 2)
+    cats = spark.createDataFrame([("C", 3)], graph.CATEGORY_SCHEMA)
+    q = spark.createDataFrame([(1, 7, "C", 2)], graph.QUERY_SCHEMA)
+    flow = spark.readStream.schema(seen.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "events"))
+    assert [(r["length"], r["path"]) for r in events.last_answers(flow, q, cats).collect()] == [(11000, [7, 1, 5, 3])]
+
+
+def test_streamed_answers_stay_within_the_bound_of_their_sql(spark):
+    """A best route of length 0 leaves no room for a longer one, as in the SQL."""
+    found = spark.createDataFrame([(1, 1, 0), (1, 2, 4), (2, 1, 5), (2, 2, 15), (2, 3, 16)], "qid long, rank int, length long")
+    assert sorted(map(tuple, relational._within(found, 3.0).collect())) == [(1, 1, 0), (2, 1, 5), (2, 2, 15)]
+
+
 def test_streamed_answers(spark):
     root = f"{shared_dir(spark)}/answers-{uuid.uuid4().hex}"
     cats = spark.createDataFrame([("C", u) for u in range(5)], graph.CATEGORY_SCHEMA)
