@@ -189,6 +189,18 @@ def test_relaxation_aggregates_before_the_shuffle(spark):
     assert "partial_min" in text
 
 
+ON_PARTS = [
+    "q_agg_set_floor_eq1", "q_agg_set_floor_eq2", "q_cte_recursive_reach", "q_cte_recursive_routes", "q_cte_recursive_sssp_bounded", "q_divide_toy", "q_floor_onehop", "q_group_deviate_toy",
+    "q_group_deviate_tree_iterative_toy", "q_group_escalate_back_toy", "q_group_escalate_fore_nl_toy", "q_group_escalate_fore_toy",
+]
+
+
+@pytest.mark.parametrize("name", ON_PARTS)
+def test_small_queries_read_the_parts(spark, tmp_path, name):
+    with pytest.raises(Exception, match="part.parquet"):
+        (relational.QUERIES | routes.QUERIES)[name](spark, str(tmp_path)).collect()
+
+
 QUICK = [n for n in relational.ORACLES if not n.startswith(("q_stream", "q_edges_near"))]
 
 
