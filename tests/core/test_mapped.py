@@ -62,3 +62,27 @@ def test_landmarks_over_arrays(spark, both):
     assert sorted(map(tuple, chosen.collect())) == sorted(map(tuple, task.collect()))
     assert {r["node"]: r["d"] for r in table.collect()} == {r["node"]: r["d"] for r in same.collect()}
     assert table.where(F.size("d") != 4).count() == 0
+
+
+@pytest.mark.parametrize("both", [True, False])
+def test_share_of_pairs_from_arrays(spark, monkeypatch, both):
+    """Pairs in several parts of a graph, counted over the arrays as over all rows of pairs; no row of a pair is made."""
+    g, _ = random_graph(spark, 17, 60, both)
+    g = graph.build_graph(g.edges.unionByName(spark.createDataFrame([(5000, 5001, 3), (5001, 5002, 0), (5002, 5001, 1)], graph.EDGE_SCHEMA)), bidirectional=both)
+    monkeypatch.setattr(mapped, "AT_ONCE", 7)
+    monkeypatch.setattr(mapped, "FRONT", 5)
+    pairs = landmarks.all_pairs(g.edges, g.nodes).cache()
+    with monkeypatch.context() as only:
+        only.setattr(landmarks, "all_pairs", None)
+        got = {x: landmarks.percentile(g, x).first() for x in (0, 25, 10**6)}
+    for x, r in got.items():
+        assert tuple(r) == tuple(landmarks.percentile_position(x, pairs).first())
+
+
+@pytest.mark.parametrize("method", ["deviate", "deviate_tree_one_shot"])
+def test_methods_that_search_in_full_get_the_bounded_subgraph(spark, monkeypatch, method):
+    g, (out, into) = random_graph(spark, 11, 14, True)
+    monkeypatch.setattr(solver, "FEW_EDGES", 3)
+    monkeypatch.setattr(solver, "shared", None)
+    q = spark.createDataFrame([(1, 0, "A", 7)], graph.QUERY_SCHEMA)
+    assert rows(solver.solve(g, q, method))[1] == kernel.brute_force(kernel.Problem(out, into, [0], frozenset([21, 70]), 7))
