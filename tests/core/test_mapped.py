@@ -86,3 +86,14 @@ def test_methods_that_search_in_full_get_the_bounded_subgraph(spark, monkeypatch
     monkeypatch.setattr(solver, "shared", None)
     q = spark.createDataFrame([(1, 0, "A", 7)], graph.QUERY_SCHEMA)
     assert rows(solver.solve(g, q, method))[1] == kernel.brute_force(kernel.Problem(out, into, [0], frozenset([21, 70]), 7))
+
+
+def test_other_categories_are_not_shuffled(spark, tmp_path):
+    """The category index is cut to the asked categories before its rows are made distinct."""
+    spark.createDataFrame([("A", 1), ("B", 2), ("B", 3)], graph.CATEGORY_SCHEMA).write.parquet(f"{tmp_path}/c")
+    g = graph.build_graph(spark.createDataFrame([(1, 2, 1)], graph.EDGE_SCHEMA), spark.read.parquet(f"{tmp_path}/c"))
+    for q, of in ((spark.createDataFrame([(1, 2, "A", 2)], graph.QUERY_SCHEMA), graph.members), (spark.createDataFrame([(1, "A", "B", 2)], graph.GROUP_QUERY_SCHEMA), graph.source_members)):
+        found = of(g, F.broadcast(q))
+        assert [tuple(r) for r in found.collect()] == [(1, 1)]
+        plan = found._jdf.queryExecution().optimizedPlan().toString()
+        assert 0 <= plan.find("Aggregate [category") < plan.find("Join LeftSemi")
