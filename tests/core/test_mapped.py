@@ -88,6 +88,31 @@ def test_methods_that_search_in_full_get_the_bounded_subgraph(spark, monkeypatch
     assert rows(solver.solve(g, q, method))[1] == kernel.brute_force(kernel.Problem(out, into, [0], frozenset([21, 70]), 7))
 
 
+def test_a_cap_does_not_let_in_most_of_a_graph_at_once(spark, monkeypatch):
+    """Dead ends take up the first cut, so it has too few routes; the next one must not hold all that is within a factor."""
+    from kroutes.operators import waves
+
+    monkeypatch.setattr(waves, "solve", None)
+    near = [(0, 100 + i, 1) for i in range(30)]  # dead ends: walks, but no routes
+    far = [(0, 1000 + i, 100 + i // 8) for i in range(480)]
+    rows_ = [(0, 1, 1000), (0, 2, 510), (2, 1, 510), *near, *far]
+    g = graph.build_graph(spark.createDataFrame(rows_, graph.EDGE_SCHEMA), spark.createDataFrame([("A", 1)], graph.CATEGORY_SCHEMA), bidirectional=True)
+    q = spark.createDataFrame([(1, 0, "A", 2)], graph.QUERY_SCHEMA)
+    got = rows(solver.solve(g, q, "escalate", whole=False, most_edges=300))
+    assert got[1] == [(1000, 1, (0, 1)), (1020, 2, (0, 2, 1))]
+
+
+def test_what_no_start_reaches_is_nothing_more(spark):
+    """Nodes that lead to the target but are reached from no start are no reason for a larger cap."""
+    edges = [(0, 1, 5), (7, 1, 1), (8, 7, 1)]
+    g = graph.build_graph(spark.createDataFrame(edges, graph.EDGE_SCHEMA), spark.createDataFrame([("A", 1)], graph.CATEGORY_SCHEMA))
+    asked = spark.createDataFrame([(1, 3, [0], [1], None)], "qid long, k int, starts array<long>, dest array<long>, cap long")
+    found = mapped.between(mapped.of(g.edges, False), mapped.of(g.redges, False), asked, 1).collect()
+    assert [(r["src"], r["dst"]) for r in found if r["dst"] is not None] == [(0, 1)]
+    head = next(r for r in found if r["src"] is None)
+    assert head["best"] == 5 and not head["more"]
+
+
 def test_other_categories_are_not_shuffled(spark, tmp_path):
     """The category index is cut to the asked categories before its rows are made distinct."""
     spark.createDataFrame([("A", 1), ("B", 2), ("B", 3)], graph.CATEGORY_SCHEMA).write.parquet(f"{tmp_path}/c")
