@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from kroutes.operators import graph, kernel, landmarks, mapped, solver
 from pyspark.sql import functions as F
@@ -122,3 +123,43 @@ def test_other_categories_are_not_shuffled(spark, tmp_path):
         assert [tuple(r) for r in found.collect()] == [(1, 1)]
         plan = found._jdf.queryExecution().optimizedPlan().toString()
         assert 0 <= plan.find("Aggregate [category") < plan.find("Join LeftSemi")
+
+
+@pytest.mark.parametrize("method", ["escalate", "escalate_back", "escalate_fore", "deviate_tree_one_shot"])
+def test_a_query_is_cut_and_solved_in_one_task(spark, monkeypatch, method):
+    """Without landmarks no subgraph leaves the task that cuts it, however many caps it takes."""
+    g, (out, into) = random_graph(spark, 11, 14, True)
+    monkeypatch.setattr(mapped, "between", None)
+    monkeypatch.setattr(solver, "grouped", None)
+    q = spark.createDataFrame([(1, 0, "A", 7), (2, 35, "B", 40), (3, 999, "A", 2), (4, 5, "A", 2)], graph.QUERY_SCHEMA)
+    got = rows(solver.solve(g, q, method, whole=False))
+    assert got[1] == kernel.brute_force(kernel.Problem(out, into, [0], frozenset([21, 70]), 7))
+    assert got.get(2, []) == kernel.brute_force(kernel.Problem(out, into, [35], frozenset([14]), 40))
+    assert got[3] == [(0, 0, (999,))] and 4 not in got
+    grp = spark.createDataFrame([(1, "S", "B", 9)], graph.GROUP_QUERY_SCHEMA)
+    assert rows(solver.group(g, grp, method, whole=False)).get(1, []) == kernel.brute_force(kernel.Problem(out, into, [0, 35], frozenset([14]), 9))
+
+
+def test_arrays_of_links_are_the_merged_edges(spark, monkeypatch):
+    """Links either way, parallel ones and loops give the arrays that the merged edges give."""
+    links = spark.createDataFrame([(1, 2, 5), (2, 1, 3), (1, 2, 9), (3, 3, 1), (2, 3, 0), (9, 1, 4), (None, 1, 1)], graph.EDGE_SCHEMA)
+    want = sorted(tuple(r) for r in graph.build_graph(links, bidirectional=True).edges.collect())
+    g = graph.build_graph(links, bidirectional=True, few_parallel=True)
+    with monkeypatch.context() as only:
+        only.setattr(graph.DataFrame, "sortWithinPartitions", None)  # the links are dealt once, and sorted in the tasks that write
+        m = mapped.of(g.edges, True)
+    assert sorted(tuple(r) for r in mapped.rows_of(spark, m).collect()) == want == sorted(tuple(r) for r in g.edges.collect())
+    assert (m.nodes, m.edges) == (4, len(want))
+    assert mapped.kept(g.edges).count() == len(want)
+
+
+def test_later_cuts_are_those_of_new_searches(spark):
+    """What a search has found serves the next caps, below it and by edges, with the subgraphs of a search of their own."""
+    g, _ = random_graph(spark, 3, 40, True)
+    v = mapped.View(mapped.of(g.edges, True))
+    starts, dest = np.array([0]), np.array([21])
+    kept = mapped.Cuts(v, v, starts, dest)
+    seen = lambda r: (sorted(r[0].tolist()), sorted(zip(*(x.tolist() for x in r[1]), strict=True)), r[3])
+    for cap, ask in ((None, 8), (None, 30), (25, None), (None, 60), (12, 4)):
+        again, new = kept.within(cap, ask), mapped.Cuts(v, v, starts, dest).within(cap, ask)
+        assert seen(again) == seen(new) and again[2:] == new[2:]
