@@ -5,6 +5,7 @@ import random
 import numpy as np
 import pytest
 from kroutes.operators import graph, kernel, landmarks, mapped, solver
+from kroutes.plans import lineage
 from pyspark.sql import functions as F
 
 
@@ -65,6 +66,28 @@ def test_landmarks_over_arrays(spark, both):
     assert table.where(F.size("d") != 4).count() == 0
 
 
+@pytest.mark.parametrize("few", [True, False])
+def test_a_landmark_table_is_not_broadcast(spark, monkeypatch, few):
+    """Spark knows the size of a table made from array files, and only a side that was counted is broadcast."""
+    line = spark.range(3000).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(2).alias("w"))
+    g = graph.build_graph(line.unionByName(spark.createDataFrame([(9000, 9001, 5)], graph.EDGE_SCHEMA)), bidirectional=True)
+    dest = spark.createDataFrame([(1, 70), (1, 30), (1, 5555), (2, 9001), (2, 2900), (3, 9000)], "qid long, node long")
+    if not few:
+        monkeypatch.setattr(lineage, "small_enough", lambda *_: False)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "16k")
+    spark.conf.set("spark.sql.adaptive.autoBroadcastJoinThreshold", "-1")
+    try:
+        table = landmarks.vectors(g, spark.createDataFrame([(0, 10), (1, 9001)], "pos int, node long"), 2)
+        assert table._jdf.queryExecution().optimizedPlan().stats().sizeInBytes() > table.count() == 3003
+        found = landmarks.sink_vector(table, dest)
+        assert {r["qid"]: r["sink"] for r in found.collect()} == {1: [40, None], 2: [5780, 0], 3: [None, 5]}
+        plan = found._jdf.queryExecution().executedPlan().toString()
+        assert ("BuildLeft" in plan and "BuildRight" not in plan) if few else ("SortMergeJoin" in plan and "Broadcast" not in plan)
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+        spark.conf.unset("spark.sql.adaptive.autoBroadcastJoinThreshold")
+
+
 @pytest.mark.parametrize("both", [True, False])
 def test_share_of_pairs_from_arrays(spark, monkeypatch, both):
     """Pairs in several parts of a graph, counted over the arrays as over all rows of pairs; no row of a pair is made."""
